@@ -9,8 +9,6 @@ the prediction, and that share its score.
 
 from __future__ import annotations
 
-import re
-import zlib
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -25,7 +23,6 @@ from sketchnn.llm.columns import crc32_remainder
 UNDETERMINED = "und"
 #: n-grams are hashed into so many counters for each language.
 BUCKETS = 1 << 16
-ORDERS = (1, 2, 3)
 #: Training reads about so many labelled documents of each language at most, drawn by hash.
 DOCS_PER_LANGUAGE = 4000
 #: The model is held by every task; more languages than this are refused.
@@ -36,25 +33,60 @@ GRAMS_COUNTED = 3.0
 ROUNDS = 12
 #: Each language after the first must raise the log-likelihood by this times log(words).
 PENALTY = 3.0
-_CACHED_WORDS = 400_000
-
-_LETTERS = re.compile(r"[^\W\d_]+")
+_CACHED_WORDS = 300_000
+_FRESH_WORDS = 50_000
 
 
 def has_letter(text: str) -> bool:
     return any(map(str.isalpha, text))
 
 
-def _grams(token: str) -> list[int]:
-    """Hashed n-grams of the letter runs of a lower-cased token; none if it has no letter."""
-    out = []
-    for run in _LETTERS.findall(token):
-        padded = f"_{run}_"
-        for n in ORDERS:
-            out += [zlib.crc32(padded[i : i + n].encode("utf-8", "surrogatepass")) % BUCKETS for i in range(len(padded) - n + 1)]
+_LETTER = np.frombuffer(bytes(chr(c).isalpha() for c in range(0xD800)), bool)
+
+
+def _letters(points: np.ndarray) -> np.ndarray:
+    """Which code points are letters."""
+    out = np.zeros(len(points), bool)
+    low = points < len(_LETTER)
+    out[low] = _LETTER[points[low]]
+    if not low.all():
+        out[~low] = [chr(c).isalpha() for c in points[~low]]
     return out
 
 
+def _grams(tokens: list[str]) -> tuple[np.ndarray, np.ndarray]:
+    """Buckets of the n-grams (n to 3) of the tokens' letter runs, each run with a mark on both sides, and each n-gram's token."""
+    sizes = np.fromiter(map(len, tokens), np.int64, len(tokens)) + 1
+    joined = " " + " ".join(tokens) + " "
+    points = np.frombuffer(joined.encode("utf-32-le", "surrogatepass"), np.uint32)
+    owner = np.concatenate(([0], np.repeat(np.arange(len(tokens)), sizes)))
+    letter = _letters(points)
+    c = np.where(letter, points, 0).astype(np.uint64)
+    mix = lambda x: ((x * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(48)).astype(np.int64)  # noqa: E731  the top 16 bits
+    one = np.flatnonzero(letter)
+    two = np.flatnonzero(letter[:-1] | letter[1:])
+    three = one[(one > 0) & (one < len(c) - 1)] - 1  # the middle is a letter
+    buckets = np.concatenate([
+        mix(c[one] + np.uint64(1 << 44)),
+        mix(((c[two] << np.uint64(21)) | c[two + 1]) + np.uint64(1 << 45)),
+        mix((c[three] << np.uint64(42)) ^ (c[three + 1] << np.uint64(21)) ^ c[three + 2]),
+    ])
+    return buckets, np.concatenate([owner[one], owner[np.where(letter[two], two, two + 1)], owner[three + 1]])
+
+
+class _Known(dict):
+    """Numbers tokens as they come; ``fresh`` lists those not yet worked on."""
+
+    def __init__(self):
+        super().__init__()
+        self.fresh: list[str] = []
+
+    def __missing__(self, token: str) -> int:
+        self[token] = at = len(self)
+        self.fresh.append(token)
+        return at
+
+
 @dataclass(frozen=True)
 class Model:
     """``log_p[bucket, language]``: smoothed log-probabilities of n-grams."""
@@ -82,20 +114,27 @@ def train(docs: DataFrame, docs_per_language: int = DOCS_PER_LANGUAGE) -> Model:
     drawn = labelled.filter(F.pmod(F.xxhash64("doc_id", F.lit(11)), F.lit(parts)) < share).select("lang", "text")
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known: dict[str, list[int]] = {}
         sums: dict[str, np.ndarray] = {}
         for b in batches:
-            for lang, text in zip(b.column(0).to_pylist(), b.column(1)):
-                into = sums.setdefault(lang, np.zeros(BUCKETS, np.int64))
-                for token, n in Counter((text.as_py() or "").lower().split()).items():
-                    if token not in known:
-                        if len(known) > _CACHED_WORDS:
-                            known.clear()
-                        known[token] = _grams(token)
-                    np.add.at(into, known[token], n)
+            for lang in set(langs := b.column(0).to_pylist()):
+                seen: Counter[str] = Counter()
+
+                def add() -> None:
+                    if seen:
+                        buckets, owner = _grams(list(seen))
+                        into = sums.setdefault(lang, np.zeros(BUCKETS))
+                        into += np.bincount(buckets, np.fromiter(seen.values(), np.float64, len(seen))[owner], BUCKETS)
+                        seen.clear()
+
+                for one, text in zip(langs, b.column(1)):
+                    if one == lang:
+                        seen.update((text.as_py() or "").lower().split())
+                        if len(seen) > _FRESH_WORDS:
+                            add()
+                add()
         for lang, into in sums.items():
             at = np.flatnonzero(into)
-            yield pa.RecordBatch.from_arrays([pa.array([lang] * len(at), pa.string()), pa.array(at.astype(np.int32)), pa.array(into[at])], names=["lang", "bucket", "n"])
+            yield pa.RecordBatch.from_arrays([pa.array([lang] * len(at), pa.string()), pa.array(at.astype(np.int32)), pa.array(into[at].astype(np.int64))], names=["lang", "bucket", "n"])
 
     counted = drawn.mapInArrow(count, "lang string, bucket int, n bigint").groupBy("lang", "bucket").agg(F.sum("n").alias("n"))
     table = counted.toArrow()
@@ -107,25 +146,27 @@ def train(docs: DataFrame, docs_per_language: int = DOCS_PER_LANGUAGE) -> Model:
     return Model(names, np.log(smooth / smooth.sum(axis=0)))
 
 
-class _Words(dict):
-    """Row of each lower-cased token in a growing table of its log-likelihoods by language."""
+class _Words:
+    """Log-likelihoods by language of lower-cased tokens, worked out once for each token while the table lasts."""
 
     def __init__(self, model: Model):
-        super().__init__()
-        self.model = model
-        self.rows = np.zeros((1 << 12, len(model.languages)))
-        self.lettered = np.zeros(1 << 12, bool)
-
-    def __missing__(self, token: str) -> int:
-        at = len(self)
-        if at == len(self.rows):
-            self.rows = np.concatenate([self.rows, np.zeros_like(self.rows)])
-            self.lettered = np.concatenate([self.lettered, np.zeros_like(self.lettered)])
-        grams = _grams(token)
-        self.lettered[at] = bool(grams)
-        self.rows[at] = self.model.log_p[grams].sum(axis=0) * min(1.0, GRAMS_COUNTED / len(grams)) if grams else 0.0
-        self[token] = at
-        return at
+        self.model, self.known = model, _Known()
+        self.rows = np.zeros((0, len(model.languages)))
+        self.lettered = np.zeros(0, bool)
+
+    def update(self) -> None:
+        """Fill in the rows of tokens that came since."""
+        parts = [self.rows]
+        fresh = self.known.fresh
+        for at in range(0, len(fresh), _FRESH_WORDS):
+            part = fresh[at : at + _FRESH_WORDS]
+            buckets, owner = _grams(part)
+            grams = np.bincount(owner, minlength=len(part)).astype(float)
+            sums = np.stack([np.bincount(owner, self.model.log_p[buckets, k], len(part)) for k in range(len(self.model.languages))], axis=1)
+            parts.append(sums * np.minimum(1.0, GRAMS_COUNTED / np.maximum(grams, 1))[:, None])
+            self.lettered = np.concatenate([self.lettered, grams > 0])
+        self.rows = np.concatenate(parts)
+        fresh.clear()
 
 
 def _mixtures(logs: np.ndarray, counts: np.ndarray, starts: np.ndarray, words: np.ndarray) -> np.ndarray:
@@ -187,22 +228,20 @@ def predict(df: DataFrame, model: Model, text: str = "text") -> DataFrame:
 
         def shares(texts: list[str]) -> np.ndarray:
             nonlocal known
-            if len(known) > _CACHED_WORDS:
+            if len(known.known) > _CACHED_WORDS:
                 known = _Words(shipped.value)
-            rows, counts, sizes = [], [], []
-            for t in texts:
-                seen = Counter(t.lower().split())
-                at = np.fromiter(map(known.__getitem__, seen), np.int64, len(seen))
-                n = np.fromiter(seen.values(), np.float64, len(seen))
-                ok = known.lettered[at]
-                rows.append(at[ok]), counts.append(n[ok]), sizes.append(int(ok.sum()))
-            starts = np.concatenate(([0], np.cumsum(sizes)[:-1])).astype(np.int64)
-            n = np.concatenate(counts)
-            return _mixtures(known.rows[np.concatenate(rows)], n, starts, np.add.reduceat(n, starts))
+            seen = [Counter(t.lower().split()) for t in texts]
+            number = known.known.__getitem__
+            at = [np.fromiter(map(number, s), np.int64, len(s)) for s in seen]
+            known.update()
+            ok = [known.lettered[a] for a in at]
+            starts = np.concatenate(([0], np.cumsum([int(o.sum()) for o in ok])[:-1])).astype(np.int64)
+            n = np.concatenate([np.fromiter(s.values(), np.float64, len(s))[o] for s, o in zip(seen, ok)])
+            return _mixtures(known.rows[np.concatenate([a[o] for a, o in zip(at, ok)])], n, starts, np.add.reduceat(n, starts))
 
         for b in batches:
             texts = b.column(b.schema.get_field_index(text)).to_pylist()
-            lettered = [i for i, t in enumerate(texts) if t and names and has_letter(t.lower()) and _LETTERS.search(t.lower())]
+            lettered = [i for i, t in enumerate(texts) if t and names and has_letter(t.lower())]
             predicted, score, mixtures = [UNDETERMINED] * len(texts), np.zeros(len(texts)), [[] for _ in texts]
             at = 0
             while at < len(lettered):  # about a megabyte of text at a time
