@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from sketchnn.llm import langid, mixing, quality, sharding, simhash
+from sketchnn.llm import decontam, langid, mixing, quality, sharding, simhash
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -21,6 +21,10 @@ def op4_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.quality_report(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
 
 
+def op5_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontam.contamination_report(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "benchmark"))
+
+
 def op6_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix_report(_table(spark, sf_dir, "documents"))
 
@@ -34,7 +38,7 @@ def op10_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op2_sharding": op2_sharding, "op4_quality": op4_quality, "op6_mixing": op6_mixing, "op7_langid": op7_langid, "op10_simhash": op10_simhash}
+    return {"op2_sharding": op2_sharding, "op4_quality": op4_quality, "op5_decontamination": op5_decontamination, "op6_mixing": op6_mixing, "op7_langid": op7_langid, "op10_simhash": op10_simhash}
 
 
 def oracle_sql() -> dict[str, str]:

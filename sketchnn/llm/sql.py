@@ -54,3 +54,22 @@ SELECT doc_id, size, text_crc32, 'key' AS law, at8::INT AS shard, at9::INT AS gr
   row_number() OVER (PARTITION BY at8 ORDER BY md5(coalesce(doc_id::VARCHAR, 'null') || ':' || size || ':' || coalesce(text_crc32::VARCHAR, 'null'))) - 1 AS slot
 FROM d JOIN crc USING (row) JOIN p USING (row)
 """
+
+ORACLES["op5_decontamination"] = r"""
+WITH d AS (
+  SELECT row_number() OVER () AS row, doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') AS w FROM documents
+), b AS (
+  SELECT item_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') AS w FROM benchmark
+), bw AS (
+  SELECT DISTINCT item_id, least(10, len(w)) AS n, array_to_string(w[i : i + least(10, len(w)) - 1], ' ') AS phrase
+  FROM (SELECT item_id, w, unnest(range(1, len(w) - least(10, len(w)) + 2)) AS i FROM b WHERE len(w) > 0)
+), dw AS (
+  SELECT row, i, n, array_to_string(w[i : i + n - 1], ' ') AS phrase
+  FROM (SELECT row, w, n, unnest(range(1, len(w) - n + 2)) AS i FROM d, (SELECT DISTINCT n FROM bw) WHERE len(w) >= n)
+), m AS (SELECT row, i, n, item_id FROM dw JOIN bw USING (n, phrase)
+), h AS (SELECT row, count(DISTINCT p) AS n_hit FROM (SELECT row, unnest(range(i, i + n)) AS p FROM m) GROUP BY row
+), t AS (SELECT row, count(*) AS n_items, string_agg(id, ',' ORDER BY id COLLATE "C") AS ids FROM (SELECT DISTINCT row, item_id::VARCHAR AS id FROM m) GROUP BY row)
+SELECT doc_id, len(w)::BIGINT AS n_words, coalesce(n_hit, 0)::BIGINT AS n_hit, coalesce(n_items, 0)::BIGINT AS n_items,
+  sha256(coalesce(ids, '')) AS items_sha256, coalesce(n_hit, 0) > 0 AS contaminated
+FROM d LEFT JOIN h USING (row) LEFT JOIN t USING (row)
+"""
