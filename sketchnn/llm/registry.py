@@ -6,17 +6,26 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from sketchnn.llm import decontam, langid, mixing, quality, sharding, simhash
+import corpus_pipeline
+from sketchnn.llm import decontam, langid, mixing, pii, quality, sharding, simhash, token_lengths, topk, warc
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op1_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return warc.archive_report(_table(spark, sf_dir, "pages"))
+
+
 def op2_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.shard_report(_table(spark, sf_dir, "documents"), 8)
 
 
+def op3_token_lengths(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return token_lengths.length_report(_table(spark, sf_dir, "documents"))
+
+
 def op4_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.quality_report(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
 
@@ -33,15 +42,26 @@ def op7_langid(spark: SparkSession, sf_dir: str) -> DataFrame:
     return langid.language_report(_table(spark, sf_dir, "documents"))
 
 
+def op8_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return topk.top_k_report(_table(spark, sf_dir, "embeddings"))
+
+
+def op9_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.pseudonym_report(_table(spark, sf_dir, "documents"))
+
+
 def op10_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.near_duplicate_report(_table(spark, sf_dir, "documents"))
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op2_sharding": op2_sharding, "op4_quality": op4_quality, "op5_decontamination": op5_decontamination, "op6_mixing": op6_mixing, "op7_langid": op7_langid, "op10_simhash": op10_simhash}
+    return {
+        "op1_warc": op1_warc, "op2_sharding": op2_sharding, "op3_token_lengths": op3_token_lengths, "op4_quality": op4_quality, "op5_decontamination": op5_decontamination, "op6_mixing": op6_mixing, "op7_langid": op7_langid, "op8_topk": op8_topk, "op9_pii": op9_pii, "op10_simhash": op10_simhash,
+        "pipeline": corpus_pipeline.run,
+    }
 
 
 def oracle_sql() -> dict[str, str]:
     from sketchnn.llm import sql
 
-    return sql.ORACLES
+    return sql.ORACLES | ({"pipeline": corpus_pipeline.ORACLE_SQL} if corpus_pipeline.ORACLE_SQL else {})

@@ -73,3 +73,31 @@ SELECT doc_id, len(w)::BIGINT AS n_words, coalesce(n_hit, 0)::BIGINT AS n_hit, c
   sha256(coalesce(ids, '')) AS items_sha256, coalesce(n_hit, 0) > 0 AS contaminated
 FROM d LEFT JOIN h USING (row) LEFT JOIN t USING (row)
 """
+
+ORACLES["op8_topk"] = r"""
+WITH v AS (
+  SELECT vec_id, list_transform(embedding, lambda x: floor(64 * x::DOUBLE)) AS e FROM embeddings
+  WHERE embedding IS NOT NULL AND vec_id IS NOT NULL AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0
+), s AS (
+  SELECT q.vec_id AS query_id, c.vec_id, list_inner_product(q.e, c.e)::BIGINT AS score
+  FROM v q JOIN v c ON q.vec_id <> c.vec_id WHERE q.vec_id % 20 = 0
+)
+SELECT query_id, (row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id))::INT AS rank, vec_id, score FROM s
+QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) <= 20
+"""
+
+ORACLES["op1_warc"] = r"""
+WITH p AS (SELECT page_id, url, coalesce(html, '') AS html FROM pages),
+s AS (SELECT html, max(page_id) AS keeper, sha1(html) AS hex FROM p GROUP BY html),
+b AS (
+  SELECT html, keeper, array_to_string(list_transform(range(32), lambda i:
+    substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567', (((('0x' || substr(hex, (i // 4) * 5 + 1, 5))::BIGINT >> (15 - 5 * (i % 4))) & 31) + 1)::BIGINT, 1)), '') AS digest FROM s
+)
+SELECT page_id, strlen(p.html)::BIGINT AS payload_bytes, digest AS payload_digest,
+  CASE WHEN page_id IS NOT DISTINCT FROM keeper THEN 'response' ELSE 'revisit' END AS record_type,
+  CASE WHEN page_id IS NOT DISTINCT FROM keeper THEN NULL ELSE keeper END AS refers_to,
+  CASE WHEN page_id IS DISTINCT FROM keeper THEN 1 ELSE greatest(1, (32767 + 87 + strlen(p.html) + CASE WHEN strlen(p.html) = 0 THEN 0 ELSE
+    (strlen(p.html) // 4096) * 8 + CASE WHEN strlen(p.html) % 4096 > 0 THEN 4 + length(to_hex(strlen(p.html) % 4096)) ELSE 0 END END + 5) // 32768) END::INT AS segments,
+  'ok' AS status
+FROM p JOIN b USING (html)
+"""
