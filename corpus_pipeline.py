@@ -13,17 +13,14 @@ from sketchnn.llm import decontam, langid, mixing, sharding, simhash
 from sketchnn.llm.columns import crc32_remainder
 from sketchnn.plans.storage import materialize
 
-#: A document of which no language makes up so much is rejected.
-LEAST_SHARE = 0.5
 SHARDS = 8
 
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents in which a known language prevails; those without letters, or a medley, go."""
+    """Documents with a language; those in which none can be told (no text, no letter) go."""
     model = langid.train(docs.filter(crc32_remainder(F.col("doc_id"), 4) != 2))
     found = langid.predict(docs, model)
-    kept = (F.col("lang_pred") != langid.UNDETERMINED) & (F.col("score") >= LEAST_SHARE)
-    return found.filter(kept).select(*docs.columns)
+    return found.filter(F.col("lang_pred") != langid.UNDETERMINED).select(*docs.columns)
 
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -228,7 +228,7 @@ def _search(phrases, kept: list[str], within: int | None):
     """Index rows to one row a document: spans of words hit, items found."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        p: Phrases = phrases.value
+        p = Phrases(*phrases.value)
         for b in batches:
             for i in range(b.num_rows):
                 one = {n: b.column(b.schema.get_field_index(n))[i] for n in (*kept, "block", "starts", "terms", "ends", "gaps")}
@@ -298,7 +298,7 @@ def find_phrases(index: DataFrame, items: DataFrame, item: str = "item_id", text
     elements = {f.name: f.dataType.elementType.simpleString() for f in index.schema if f.name in kept}
     fields = "".join(f"`{c}` {elements[c]}, " for c in kept)
     found = "block bigint, place bigint, n_words bigint, spans array<struct<start:bigint,end:bigint>>, items array<string>, near_items array<string>"
-    parts = [index.mapInArrow(_search(spark.sparkContext.broadcast(p), kept, within), fields + found) for p in _query_blocks(items, item, text, length)]
+    parts = [index.mapInArrow(_search(spark.sparkContext.broadcast((p.asked, p.items, p.windows, p.owners)), kept, within), fields + found) for p in _query_blocks(items, item, text, length)]
     if len(parts) == 1:
         return parts[0].drop("block", "place")
     # More than one block of items: a document has one row for each, and their spans may overlap.

@@ -221,15 +221,17 @@ def predict(df: DataFrame, model: Model, text: str = "text") -> DataFrame:
     """
     if clash := set(df.columns) & {"lang_pred", "score", "mixture"}:
         raise ValueError(f"columns {sorted(clash)} exist already")
-    shipped = df.sparkSession.sparkContext.broadcast(model)  # BUCKETS numbers for each of at most MAX_LANGUAGES
+    # BUCKETS numbers for each of at most MAX_LANGUAGES, as plain arrays: workers need not know this package.
+    shipped = df.sparkSession.sparkContext.broadcast((model.languages, model.log_p))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        names, known = shipped.value.languages, _Words(shipped.value)
+        model = Model(*shipped.value)
+        names, known = model.languages, _Words(model)
 
         def shares(texts: list[str]) -> np.ndarray:
             nonlocal known
             if len(known.known) > _CACHED_WORDS:
-                known = _Words(shipped.value)
+                known = _Words(model)
             seen = [Counter(t.lower().split()) for t in texts]
             number = known.known.__getitem__
             at = [np.fromiter(map(number, s), np.int64, len(s)) for s in seen]

@@ -176,16 +176,17 @@ def score(df: DataFrame, model: Model, text: str = "text") -> DataFrame:
     kept = [c for c in df.columns if c != text]
     if "score" in kept:
         raise ValueError("column score exists already")
-    shipped = df.sparkSession.sparkContext.broadcast(model)  # one number a bucket
+    shipped = df.sparkSession.sparkContext.broadcast(model.log_odds)  # one number a bucket
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        log_odds, known = shipped.value.log_odds, _Tokens(shipped.value)
+        log_odds = shipped.value
+        known = _Tokens(Model(log_odds))
         for b in batches:
             texts, out = b.column(b.schema.get_field_index(text)), np.zeros(b.num_rows)
             at = 0
             while at < len(texts):  # about a megabyte of text at a time
                 if len(known) > _CACHED_TOKENS:
-                    known = _Tokens(shipped.value)
+                    known = _Tokens(Model(log_odds))
                 number, ids, begin, size = known.__getitem__, [], at, 0
                 while at < len(texts) and size < 1 << 20:
                     tokens = (texts[at].as_py() or "").split()
