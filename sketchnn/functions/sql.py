@@ -5,7 +5,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.functions import udtf
 
@@ -34,12 +34,14 @@ class NgramCounts:
         yield from counts.items()
 
 
-@F.pandas_udf("array<struct<d2:double,id:bigint>>")
-def kbest(k: pd.Series, d2: pd.Series, id: pd.Series) -> list:
-    """The k least (distance, id) of a group, ascending."""
-    size = int(k.iloc[0])
-    order = pd.DataFrame({"d2": d2, "id": id}).nsmallest(size, ["d2", "id"], keep="first").sort_values(["d2", "id"])
-    return [{"d2": float(d), "id": int(i)} for d, i in zip(order["d2"], order["id"])]
+def kbest(k: int, d2: Column, id: Column) -> Column:
+    """The k least (distance, id) of a group, ascending, as a grouped function."""
+    @F.pandas_udf("array<struct<d2:double,id:bigint>>")
+    def least(d2: pd.Series, id: pd.Series) -> list:
+        order = pd.DataFrame({"d2": d2, "id": id}).sort_values(["d2", "id"]).head(k)
+        return [{"d2": float(d), "id": int(i)} for d, i in zip(order["d2"], order["id"])]
+
+    return least(d2, id)
 
 
 def register(spark: SparkSession) -> None:
