@@ -6,6 +6,8 @@ and read again as the next one's ``docs``. All but the last return the columns o
 
 from __future__ import annotations
 
+import functools
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -16,6 +18,17 @@ from sketchnn.plans.storage import materialize
 SHARDS = 8
 
 
+def _any_columns(stage):
+    """The stage with the columns it doesn't know under names that nothing else has, and back."""
+    @functools.wraps(stage)
+    def run(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+        apart = [c if c in ("doc_id", "text", "lang", "source") else f"_column{i}" for i, c in enumerate(docs.columns)]
+        return stage(spark, docs.toDF(*apart), sf_dir).toDF(*docs.columns)
+
+    return run
+
+
+@_any_columns
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents with a language; those in which none can be told (no text, no letter) go."""
     model = langid.train(docs.filter(crc32_remainder(F.col("doc_id"), 4) != 2))
@@ -23,16 +36,19 @@ def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return found.filter(F.col("lang_pred") != langid.UNDETERMINED).select(*docs.columns)
 
 
+@_any_columns
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of near duplicates."""
     return simhash.keep_one(docs)
 
 
+@_any_columns
 def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that hold no window of the benchmark."""
     return decontam.without_contaminated(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
 
 
+@_any_columns
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Each document as often as its source's share of the mix asks for."""
     return mixing.repeat_rows(mixing.mix(docs), docs.columns)

@@ -52,8 +52,10 @@ def build_index(docs: DataFrame, text: str = "text") -> DataFrame:
     position between documents stays empty, so no phrase spans two), ``terms`` (separated
     by line feeds), ``ends`` (where each term's postings end) and ``gaps`` (postings, each
     as its distance from the one before). Map only; whole texts; a lost task is redone
-    from its input. Documents without words are listed with no position.
+    from its input. Documents without words are listed with no position. Columns called as
+    those here or in ``find_phrases`` are left out.
     """
+    docs = docs.drop("block", "starts", "terms", "ends", "gaps", "place", "n_words", "spans", "items", "near_items")
     kept = [c for c in docs.columns if c != text]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -274,13 +276,13 @@ def _query_blocks(items: DataFrame, item: str, text: str, length: int) -> Iterat
     yield Phrases.of(held, length)
 
 
-def _joined(spans: list[dict]) -> list[dict]:
-    out: list[dict] = []
-    for s in sorted(spans, key=lambda s: s["start"]):
-        if out and s["start"] <= out[-1]["end"]:
-            out[-1]["end"] = max(out[-1]["end"], s["end"])
+def _joined(spans: list) -> list[tuple[int, int]]:
+    out: list[tuple[int, int]] = []
+    for start, end in sorted((s["start"], s["end"]) for s in spans):
+        if out and start <= out[-1][1]:
+            out[-1] = (out[-1][0], max(out[-1][1], end))
         else:
-            out.append(dict(s))
+            out.append((start, end))
     return out
 
 

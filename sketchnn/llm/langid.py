@@ -218,9 +218,9 @@ def predict(df: DataFrame, model: Model, text: str = "text") -> DataFrame:
     """All columns of ``df`` with ``lang_pred``, ``score`` and ``mixture`` (shares by language). Map only.
 
     A text that is null or has no letter is ``und`` with score 0; so is all if the model knows no language.
+    Columns of the new names are replaced.
     """
-    if clash := set(df.columns) & {"lang_pred", "score", "mixture"}:
-        raise ValueError(f"columns {sorted(clash)} exist already")
+    df = df.drop("lang_pred", "score", "mixture")
     # BUCKETS numbers for each of at most MAX_LANGUAGES, as plain arrays: workers need not know this package.
     shipped = df.sparkSession.sparkContext.broadcast((model.languages, model.log_p))
 

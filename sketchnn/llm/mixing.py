@@ -122,12 +122,11 @@ def apply_plan(sized: DataFrame, plan: DataFrame, seed: int = 7) -> DataFrame:
 def mix(docs: DataFrame, weights: tuple[int, ...] = (1, 2, 3), max_epochs: int = 3, seed: int = 7) -> DataFrame:
     """``docs`` with ``size``, its source's ``source_size`` and ``target``, and ``copies`` of each row the mix takes.
 
-    Columns of these names in ``docs`` are refused. Null texts have size 0; null is a
+    Columns of these names in ``docs`` are replaced. Null texts have size 0; null is a
     source like any other; an empty table gives an empty result. No document is taken
     more than ``max_epochs`` times; reruns agree. Texts are read twice and never shuffled.
     """
-    if clash := {c.lower() for c in docs.columns} & {"size", "source_size", "target", "copies"}:
-        raise ValueError(f"columns {sorted(clash)} exist already")
+    docs = docs.drop("size", "source_size", "target", "copies")
     plan = materialize(plan_mix(materialize(sizes(docs), "mix-sizes"), weights, max_epochs, seed), "mix-plan")
     return apply_plan(docs.withColumn("size", word_count(F.col("text"))), plan, seed)
 

@@ -185,10 +185,9 @@ def pseudonymise(df: DataFrame, text: str = "text", key: str = "pseudonyms", fou
     """``df`` with ``text`` pseudonymised and ``found``: struct(kind, value) of each replacement, in order, with its new value. Map only.
 
     Null texts stay null with nothing found; whole texts are read, whatever their length.
-    ``undo`` turns pseudonyms under the same key back, for texts that ``pseudonymise`` made.
+    A column called ``found`` is replaced. ``undo`` turns pseudonyms under the same key back, for texts that ``pseudonymise`` made.
     """
-    if found in df.columns:
-        raise ValueError(f"column {found} exists already")
+    df = df.drop(found)
     parts, made = free_name(df, "_parts"), free_name(df, "_made")
     whole = F.col(f"`{text}`")
     matches = F.transform(F.regexp_extract_all(whole, F.lit(ANY), F.lit(0)), lambda m: pseudonym(m, key, undo))

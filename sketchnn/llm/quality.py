@@ -171,11 +171,10 @@ class _Tokens(dict):
 def score(df: DataFrame, model: Model, text: str = "text") -> DataFrame:
     """All columns of ``df`` but ``text``, and ``score``: the probability of class 1 for the whole text. Map only.
 
-    Null and empty texts have the score of a text without words.
+    Null and empty texts have the score of a text without words. A column called score is replaced.
     """
+    df = df.drop("score")
     kept = [c for c in df.columns if c != text]
-    if "score" in kept:
-        raise ValueError("column score exists already")
     shipped = df.sparkSession.sparkContext.broadcast(model.log_odds)  # one number a bucket
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -84,10 +84,11 @@ def assign_shards(df: DataFrame, key: str, n: int, shard: str = "shard", grown:
     """``df`` with each row's shard, and with ``grown`` its shard were there one more.
 
     The key and ``n`` alone decide; rows of one key stay together. Null keys share one
-    shard. Adds columns and changes none; no shuffle.
+    shard. Other columns stay, but one called like a new one is replaced; no shuffle.
     """
-    if clash := {c.lower() for c in df.columns} & {x.lower() for x in (shard, grown) if x}:
-        raise ValueError(f"columns {sorted(clash)} exist already")
+    if key in (shard, grown):
+        raise ValueError("the key's column cannot take the shard")
+    df = df.drop(*[x for x in (shard, grown) if x])
     both = free_name(df, "_both")
     now, more = jump_shards(key64(F.col(f"`{key}`"), dict(df.dtypes)[key]), n)
     out = df.withColumn(both, F.struct(now.alias("now"), more.alias("more"))).withColumn(shard, F.col(both)["now"])

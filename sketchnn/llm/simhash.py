@@ -51,10 +51,9 @@ def fingerprint(text: str | None, words: int = 4, seed: int = 42) -> int:
 
 
 def with_fingerprint(df: DataFrame, text: str, words: int = 4, seed: int = 42) -> DataFrame:
-    """All columns of ``df`` but ``text``, and ``fingerprint`` (64 bits, as a signed long). Map only."""
+    """All columns of ``df`` but ``text``, and ``fingerprint`` (64 bits, as a signed long; replaces a column of that name). Map only."""
+    df = df.drop("fingerprint")
     kept = [c for c in df.columns if c != text]
-    if "fingerprint" in kept:
-        raise ValueError("column fingerprint exists already")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
