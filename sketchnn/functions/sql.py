@@ -61,9 +61,10 @@ def walk_sql(candidates: str, c: float, x_star: float) -> str:
     """SQL for one neighbour over a view ``candidates(qid, id, delta2, dist2)``: the replay as windows."""
     return f"""
     WITH seen AS (
-      SELECT *, row_number() OVER w AS pos, min(dist2) OVER (w ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS before,
-        min(dist2) OVER (w ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS best
-      FROM {candidates} WINDOW w AS (PARTITION BY qid ORDER BY delta2, id)
+      SELECT *, row_number() OVER (PARTITION BY qid ORDER BY delta2, id) AS pos,
+        min(dist2) OVER (PARTITION BY qid ORDER BY delta2, id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS before,
+        min(dist2) OVER (PARTITION BY qid ORDER BY delta2, id ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS best
+      FROM {candidates}
     ), marked AS (
       SELECT *, min(CASE WHEN {c * c!r}D * delta2 > {x_star!r}D * before THEN 2 * pos
         WHEN (before IS NULL OR dist2 < before) AND {c * c!r}D * delta2 > {x_star!r}D * best THEN 2 * pos + 1 END) OVER (PARTITION BY qid) AS event FROM seen

@@ -28,9 +28,10 @@ def window_of(kind: str) -> Column:
 
 def profiles(events: DataFrame, kind: str) -> DataFrame:
     """(user_id, start, end, n, total): events of each user and window, batch or stream. A stream drops rows later than the watermark."""
-    rows = events.withWatermark("ts", WATERMARK) if events.isStreaming else events
+    rows = events.withColumn("ts", F.col("ts").cast("timestamp"))
+    rows = rows.withWatermark("ts", WATERMARK) if events.isStreaming else rows
     grouped = rows.groupBy("user_id", window_of(kind).alias("w")).agg(F.count(F.lit(1)).alias("n"), F.sum("value").alias("total"))
-    return grouped.select("user_id", F.col("w.start").alias("start"), F.col("w.end").alias("end"), "n", "total")
+    return grouped.select("user_id", F.col("w.start").cast("timestamp_ntz").alias("start"), F.col("w.end").cast("timestamp_ntz").alias("end"), "n", "total")
 
 
 def drain(stream: DataFrame, mode: str = "complete", name: str = "stream") -> DataFrame:
