@@ -10,6 +10,7 @@ from __future__ import annotations
 
 import math
 
+import pandas as pd
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -90,8 +91,6 @@ def chi2_cdf_col(m: int, x: Column) -> Column:
 
 def chi2_cdf_udf(m: int):
     """``chi2_cdf`` for any m as a vectorised function, for odd m only: there is no closed form to compile."""
-    import pandas as pd
-
     @F.pandas_udf("double")
     def cdf(x: pd.Series) -> pd.Series:
         return x.map(lambda v: None if v != v else chi2_cdf(m, v))

@@ -112,13 +112,19 @@ def matrix(column: pa.Array, d: int) -> np.ndarray:
     return flat.reshape(len(column), d)
 
 
+#: Queries that a task may hold as one matrix.
+MOST_QUERIES = 20_000
+
+
 def pair_distances(pairs: DataFrame, queries: DataFrame, d: int) -> DataFrame:
     """``pairs(qid, vec, ...)`` with ``dist2`` in place of ``vec``.
 
-    The queries (a bounded set, at most some thousands) are one matrix that each task holds,
+    The queries (at most MOST_QUERIES) are one matrix that each task holds,
     so the pairs need not carry their query's vector; distances come a batch at a time.
     """
-    rows = queries.select("qid", "qvec").collect()
+    rows = queries.select("qid", "qvec").limit(MOST_QUERIES + 1).collect()
+    if len(rows) > MOST_QUERIES:
+        raise ValueError(f"more than {MOST_QUERIES} queries at once")
     ids = np.array([r["qid"] for r in rows], np.int64)
     order = np.argsort(ids)
     table = np.array([rows[i]["qvec"] for i in order], float).reshape(len(rows), d)

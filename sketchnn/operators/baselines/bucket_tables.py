@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from sketchnn.operators.baselines.collision_count import collision_count
 from sketchnn.operators.baselines.common import best, bucketed, draw, verify
 from sketchnn.operators.baselines.zorder_forest import zorder_forest
+from sketchnn.plans.storage import union_all
 from sketchnn.plans.projection import gaussian_directions, project, project_queries, sketch_columns
 from sketchnn.plans.index import delta2
 
@@ -66,9 +67,7 @@ def multi_scale(base: DataFrame, queries: DataFrame, k: int, d: int, eps: float
         asked = queries.select("qid", F.transform("qvec", lambda x: x / s).alias("qvec"))
         run = collision_count if method == "counting" else zorder_forest
         parts.append(run(scaled, asked, k, d, **options).select("qid", "id", (F.col("dist") * s).alias("dist"), "points_fetched"))
-    every = parts[0]
-    for p in parts[1:]:
-        every = every.unionByName(p)
+    every = union_all(parts, "copies")
     cost = every.groupBy("qid").agg((F.sum("points_fetched") / k).cast("long").alias("points_fetched"))
     merged = every.groupBy("qid", "id").agg(F.min("dist").alias("dist"))
     ranked = merged.withColumn("rank", F.row_number().over(Window.partitionBy("qid").orderBy("dist", "id"))).filter(F.col("rank") <= k)

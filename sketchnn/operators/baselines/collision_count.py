@@ -42,7 +42,7 @@ def plan_counts(c: float = 4.0, beta: float = 0.00242, w: float = 1.0, delta: fl
     z = math.sqrt(math.log(2 / beta) / math.log(1 / delta))
     m = hashes or math.ceil((1 + z) ** 2 * math.log(1 / delta) / (2 * (p1 - p2) ** 2))
     share = (z * p1 + p2) / (1 + z)
-    return CountPlan(m, max(1, math.floor(share * m * threshold_scale)), step, w, beta)
+    return CountPlan(m, max(1, math.ceil(share * m * threshold_scale)), step, w, beta)
 
 
 def hash_table(base: DataFrame, plan: CountPlan, d: int, seed: int = 7) -> DataFrame:
@@ -68,7 +68,7 @@ def collision_counts(table: DataFrame, queries: DataFrame, plan: CountPlan, d: i
 
 
 def collision_count(base: DataFrame, queries: DataFrame, k: int, d: int, c: float = 4.0, beta: float = 0.00242, w: float = 1.0, hashes: int | None = None, threshold_scale: float = 1.0, levels: int = 8, seed: int = 7, n: int | None = None) -> DataFrame:
-    """(qid, rank, id, dist, points_fetched, level): radii 1, step, step^2, ... until k verified points lie within step * radius, or k + beta n points were verified.
+    """(qid, rank, id, dist, points_fetched, level, blocks_touched): radii 1, step, step^2, ... until k verified points lie within step * radius, or k + beta n points were verified.
 
     Base radius 1 is in the data's own units: scale the vectors so that it is about the
     nearest distance. A query that no level stops has its last level's candidates.
@@ -88,4 +88,6 @@ def collision_count(base: DataFrame, queries: DataFrame, k: int, d: int, c: floa
     order = Window.partitionBy("qid").orderBy("level", "id")
     within = kept.withColumn("_p", F.row_number().over(order)).filter(F.col("_p") <= limit)
     out = best(within.select("qid", "id", "dist2"), k)
-    return out.join(ended, "qid", "left").select(*out.columns, F.coalesce("stop", F.lit(levels - 1)).alias("level"))
+    level = F.coalesce("stop", F.lit(levels - 1))
+    # Each hash's bucket is read anew at each level, a page at least.
+    return out.join(ended, "qid", "left").select(*out.columns, level.alias("level"), ((level + 1) * plan.hashes).cast("long").alias("blocks_touched"))

@@ -73,7 +73,7 @@ def _neighbours(rows: DataFrame, asked: DataFrame, reach: int) -> DataFrame:
 
 
 def zorder_forest(base: DataFrame, queries: DataFrame, k: int, d: int, c: float = 4.0, page_words: int = 1024, trees: int | None = None, hashes: int = 19, bits: int = 12, width: float | None = None, budget: int | None = None, seed: int = 11, n: int | None = None) -> DataFrame:
-    """(qid, rank, id, dist, points_fetched, stop_reason): rows of all trees by descending common prefix, until the budget or until the k-th best is within the radius that the prefix still stands for.
+    """(qid, rank, id, dist, points_fetched, stop_reason, blocks_touched): rows of all trees by descending common prefix, until the budget or until the k-th best is within the radius that the prefix still stands for.
 
     Of each tree only rows within ``budget`` places of where the query's key would stand are
     looked at; keys sort as strings. The forest's rows are n times the number of trees,
@@ -102,8 +102,10 @@ def zorder_forest(base: DataFrame, queries: DataFrame, k: int, d: int, c: float
     tested = walked.withColumn("_kth", F.when(enough, kth)).withColumn("_stop", enough & (F.sqrt("_kth") <= radius))
     stops = tested.groupBy("qid").agg(F.min(F.when(F.col("_stop"), F.col("pos"))).alias("stop"), F.max("pos").alias("last"))
     kept = walked.join(stops, "qid").filter(F.col("pos") <= F.coalesce("stop", "last"))
+    # A query goes down each tree to its key; the rows it then visits lie in the leaves.
+    depth = max(1, math.ceil(math.log(max(2, n), page_words)))
     ranked = kept.withColumn("rank", F.row_number().over(Window.partitionBy("qid").orderBy("dist2", "id"))).filter(F.col("rank") <= k)
-    return ranked.select("qid", "rank", "id", F.sqrt("dist2").alias("dist"), F.coalesce("stop", "last").cast("long").alias("points_fetched"), F.when(F.col("stop").isNotNull(), "radius").otherwise("budget").alias("stop_reason"))
+    return ranked.select("qid", "rank", "id", F.sqrt("dist2").alias("dist"), F.coalesce("stop", "last").cast("long").alias("points_fetched"), F.when(F.col("stop").isNotNull(), "radius").otherwise("budget").alias("stop_reason"), F.lit(depth * trees).cast("long").alias("blocks_touched"))
 
 
 def forest_rows(n: int, trees: int) -> int:

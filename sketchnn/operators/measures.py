@@ -15,14 +15,13 @@ from sketchnn.plans.index import SketchIndex
 from sketchnn.plans.planner import index_pages, scan_pages
 
 
-def io_cost(result: DataFrame, d: int, page_words: int, rows_per_block: int | None = None, m: int = 0) -> DataFrame:
+def io_cost(result: DataFrame, d: int, page_words: int, pages_per_block: int = 1) -> DataFrame:
     """(queries, index_pages, points, io): pages read on average, nothing buffered.
 
-    A fetched point is ceil(d / page_words) pages. Index pages are the blocks touched, each
-    ceil(rows * m / page_words) pages, where the search reports blocks.
+    A fetched point is ceil(d / page_words) pages, and a block of the index touched
+    ``pages_per_block``; methods that report no blocks have no index.
     """
-    per_block = math.ceil((rows_per_block or 0) * m / page_words)
-    blocks = F.coalesce(F.col("blocks_touched"), F.lit(0)) * per_block if "blocks_touched" in result.columns else F.lit(0)
+    blocks = F.coalesce(F.col("blocks_touched"), F.lit(0)) * pages_per_block if "blocks_touched" in result.columns else F.lit(0)
     one = result.groupBy("qid").agg(F.max("points_fetched").alias("points"), F.max(blocks).alias("pages"))
     return one.agg(
         F.count(F.lit(1)).alias("queries"), F.avg("pages").alias("index_pages"), F.avg("points").alias("points"),

@@ -18,14 +18,20 @@ from pyspark.sql import functions as F
 
 from sketchnn.functions.chi2 import chi2_cdf_col, chi2_inv
 from sketchnn.functions.vectors import pair_distances
-from sketchnn.plans.index import SketchIndex, delta2, maxdist2, mindist2
+from sketchnn.plans.index import SketchIndex, block_group, delta2, maxdist2, mindist2
 from sketchnn.plans.planner import SearchPlan
 from sketchnn.plans.projection import project_queries
-from sketchnn.plans.storage import materialize
+from sketchnn.plans.storage import materialize, union_all
 
 RESULT = ["qid", "rank", "id", "dist", "stop_reason", "stop_pos", "points_fetched", "blocks_touched"]
 #: Points of a query's first wave.
 SEEDS = 32
+#: Queries a search takes at once; they are broadcast. ``ann_join`` works on any number in rounds.
+MOST_QUERIES = 20_000
+#: Candidates up to so many are broadcast to the vectors; more are joined by a shuffle.
+BROADCAST_CANDIDATES = 4_000_000
+#: Folders of a grouped index that a scan may be told by name.
+MOST_GROUPS = 10_000
 
 
 def _walk_order() -> WindowSpec:
@@ -35,8 +41,16 @@ def _walk_order() -> WindowSpec:
 # ---- waves --------------------------------------------------------------------------------
 
 
+def sketch_queries(index: SketchIndex, queries: DataFrame) -> DataFrame:
+    """The queries' sketches, written once and of a checked number."""
+    qs = materialize(project_queries(queries, index.directions), "queries")
+    if (n := qs.count()) > MOST_QUERIES:
+        raise ValueError(f"{n} queries at once; use ann_join for more than {MOST_QUERIES}")
+    return qs
+
+
 def nearest_sketches(index: SketchIndex, qs: DataFrame, most: int) -> DataFrame:
-    """(qid, id, delta2, blocks): exactly the ``most`` points nearest in sketch distance to each query.
+    """(qid, id, grp, delta2, blocks): exactly the ``most`` points nearest in sketch distance to each query.
 
     Boxes in order of their farthest corner tell within which distance ``most`` points
     surely lie; only blocks whose nearest corner is inside it are read.
@@ -53,7 +67,7 @@ def nearest_sketches(index: SketchIndex, qs: DataFrame, most: int) -> DataFrame:
 
 
 def within_radius(index: SketchIndex, qs: DataFrame, radii: DataFrame) -> DataFrame:
-    """(qid, id, delta2, blocks): all points within each query's squared sketch distance ``radii(qid, reach)``."""
+    """(qid, id, grp, delta2, blocks): all points within each query's squared sketch distance ``radii(qid, reach)``."""
     boxes = index.blocks.join(F.broadcast(qs)).join(F.broadcast(radii), "qid").filter(mindist2(index.m) <= F.col("reach"))
     return _read_blocks(index, qs, boxes.select("qid", "block_id", "reach")).filter(F.col("delta2") <= F.col("reach")).drop("reach")
 
@@ -62,12 +76,26 @@ def _read_blocks(index: SketchIndex, qs: DataFrame, chosen: DataFrame) -> DataFr
     """Sketches of the chosen (qid, block_id, reach) blocks, with their distance and the number of blocks their query reads."""
     counted = chosen.select("qid", "block_id", "reach", F.count(F.lit(1)).over(Window.partitionBy("qid")).alias("blocks"))
     rows = index.live(index.sketch).join(counted, "block_id").join(F.broadcast(qs), "qid")
-    return rows.select("qid", "id", "reach", "blocks", delta2(index.m).alias("delta2"))
+    return rows.select("qid", "id", block_group(F.col("block_id")).alias("grp"), "reach", "blocks", delta2(index.m).alias("delta2"))
 
 
 def fetch(index: SketchIndex, candidates: DataFrame, queries: DataFrame) -> DataFrame:
-    """``candidates(qid, id, ...)`` with ``dist2``: only their vectors are read, by a join on id."""
-    return pair_distances(candidates.join(index.base.select("id", "vec"), "id"), queries, index.d)
+    """``candidates(qid, id, grp, ...)`` with ``dist2``: only their vectors move.
+
+    The candidates are written and counted, so that a few are broadcast and the vectors are
+    scanned where they are (of a grouped index, only in the folders that hold any); only
+    very many are worth a shuffle of the vectors.
+    """
+    held = materialize(candidates, "candidates")
+    few = F.broadcast(held) if held.count() <= BROADCAST_CANDIDATES else held
+    vectors, on = index.base.select("id", "vec"), ["id"]
+    if index.grouped:
+        # There are no more groups than range partitions of the layout.
+        groups = [r["grp"] for r in held.select("grp").distinct().limit(MOST_GROUPS + 1).collect()]
+        vectors, on = index.base.select("grp", "id", "vec"), ["grp", "id"]
+        vectors = vectors.filter(F.col("grp").isin(groups)) if len(groups) <= MOST_GROUPS else vectors
+    joined = vectors.join(few, on).drop("grp")
+    return pair_distances(joined, queries, index.d)
 
 
 # ---- replay -------------------------------------------------------------------------------
@@ -183,7 +211,7 @@ def progressive(index: SketchIndex, queries: DataFrame, k: int, cap: int, c: flo
     ``cap`` counts all fetches. ``replay``: window (k = 1), fold, bins (k = 1, for very long
     walks) or auto. A query is a row of a small table that every task may hold.
     """
-    qs = materialize(project_queries(queries, index.directions), "queries")
+    qs = sketch_queries(index, queries)
     n = index.plan.n
     seeds = nearest_sketches(index, qs, min(max(k, SEEDS), cap))
     seeded = materialize(fetch(index, seeds, queries), "seeds")
@@ -222,7 +250,7 @@ def capped(index: SketchIndex, queries: DataFrame, k: int = 1, plan: SearchPlan
     """Never stops early: the best of the cap's nearest sketches. No walk to replay, only a top of each query."""
     p = plan or index.plan
     cap = _total_cap(p.cap, p.n, k)
-    qs = materialize(project_queries(queries, index.directions), "queries")
+    qs = sketch_queries(index, queries)
     rows = fetch(index, nearest_sketches(index, qs, cap), queries)
     ranked = rows.withColumn("rank", F.row_number().over(Window.partitionBy("qid").orderBy("dist2", "id"))).filter(F.col("rank") <= k)
     out = ranked.select(
@@ -267,9 +295,7 @@ def annotate(result: DataFrame, c_cap: float | None, c_stop: float, confidence:
 
 def boosted(results: list[DataFrame], k: int = 1) -> DataFrame:
     """The k best of the answers of searches over independent sketches: (qid, rank, id, dist, points_fetched)."""
-    every = results[0].select("qid", "id", "dist", "points_fetched")
-    for r in results[1:]:
-        every = every.unionByName(r.select("qid", "id", "dist", "points_fetched"))
+    every = union_all([r.select("qid", "id", "dist", "points_fetched") for r in results], "answers")
     cost = every.groupBy("qid").agg((F.sum("points_fetched") / k).cast("long").alias("points_fetched"))
     best = every.groupBy("qid", "id").agg(F.min("dist").alias("dist"))
     ranked = best.withColumn("rank", F.row_number().over(Window.partitionBy("qid").orderBy("dist", "id"))).filter(F.col("rank") <= k)
@@ -278,7 +304,7 @@ def boosted(results: list[DataFrame], k: int = 1) -> DataFrame:
 
 def sketch_only(index: SketchIndex, queries: DataFrame, k: int = 1) -> DataFrame:
     """Ablation: rank by sketch distance and fetch nothing but the answers (for their distance)."""
-    qs = materialize(project_queries(queries, index.directions), "queries")
+    qs = sketch_queries(index, queries)
     near = nearest_sketches(index, qs, k).withColumn("rank", F.row_number().over(_walk_order()))
     return fetch(index, near, queries).select("qid", "rank", "id", F.sqrt("dist2").alias("dist"), F.lit(0).cast("long").alias("points_fetched"), F.col("blocks").alias("blocks_touched"))
 
@@ -290,16 +316,12 @@ def ann_join(index: SketchIndex, left: DataFrame, k: int = 3, method=dual_stop,
     if rounds == 1:
         return method(index, left, k=k, **options)
     marked = left.withColumn("_round", F.pmod(F.xxhash64("qid"), F.lit(rounds)))
-    parts = [materialize(method(index, marked.filter(F.col("_round") == i).drop("_round"), k=k, **options), "join") for i in range(rounds)]
-    out = parts[0]
-    for p in parts[1:]:
-        out = out.unionByName(p)
-    return out
+    return union_all([method(index, marked.filter(F.col("_round") == i).drop("_round"), k=k, **options) for i in range(rounds)], "join")
 
 
 def explain_search(index: SketchIndex, queries: DataFrame, cap: int, c: float, x_star: float) -> DataFrame:
     """One row a candidate up to the cap: position, distances, the distribution's value at its test, and the verdict."""
-    qs = materialize(project_queries(queries, index.directions), "queries")
+    qs = sketch_queries(index, queries)
     rows = trace(fetch(index, nearest_sketches(index, qs, cap), queries), c, x_star)
     value = chi2_cdf_col(index.m, F.lit(c * c) * F.col("delta2") / F.coalesce("best_before", "best"))
     verdict = F.when(F.col("stops_before"), "stops before its fetch").when(F.col("stops_after"), "stops after its fetch").otherwise("goes on")

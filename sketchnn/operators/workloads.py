@@ -2,14 +2,17 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
+import math
+from collections.abc import Callable, Iterator
 from dataclasses import replace
 
-from pyspark.sql import DataFrame, SparkSession
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from sketchnn.functions.chi2 import chi2_inv, repeats_for, tail_bound_dims
-from sketchnn.functions.vectors import dedup_vectors, holdout, norm
+from sketchnn.functions.vectors import dedup_vectors, holdout, matrix
 from sketchnn.operators import features, measures, search
 from sketchnn.operators.baselines.bucket_tables import bucket_tables, jl_dims, jl_range
 from sketchnn.operators.baselines.collision_count import collision_count, plan_counts
@@ -17,7 +20,8 @@ from sketchnn.operators.baselines.zorder_forest import tree_count, zorder_forest
 from sketchnn.operators.exact import exact_knn
 from sketchnn.plans.index import SketchIndex, append, build_index, compact, delete
 from sketchnn.plans.planner import SearchPlan, dims_growth_table, expected_fetch_fraction, plan, scan_pages, worst_case_io
-from sketchnn.plans.storage import materialize
+from sketchnn.plans.projection import gaussian_directions
+from sketchnn.plans.storage import materialize, union_all
 
 #: Page size in words of each vector set.
 PAGE_WORDS = {"embeddings": 1024, "documents": 4096, "profiles": 2048, "parts": 2048}
@@ -73,31 +77,22 @@ def _named(df: DataFrame, **values) -> DataFrame:
     return df.select(*[F.lit(v).alias(k) for k, v in values.items()], "*")
 
 
-def _union(parts: list[DataFrame]) -> DataFrame:
-    out = parts[0]
-    for p in parts[1:]:
-        out = out.unionByName(p, allowMissingColumns=True)
-    return out
-
-
 def _measured(result: DataFrame, truth: DataFrame, d: int, page_words: int, m: int, k: int) -> DataFrame:
     result = materialize(result, "result")
-    return measures.io_cost(result, d, page_words, ROWS_PER_BLOCK, m).join(F.broadcast(measures.overall_ratio(result, truth, k).drop("queries"))).join(F.broadcast(measures.recall_at_k(result, truth, k).drop("queries")))
+    per_block = max(1, math.ceil(ROWS_PER_BLOCK * m / page_words))
+    return measures.io_cost(result, d, page_words, per_block).join(F.broadcast(measures.overall_ratio(result, truth, k).drop("queries"))).join(F.broadcast(measures.recall_at_k(result, truth, k).drop("queries")))
 
 
 def methods(index: SketchIndex, base: DataFrame, queries: DataFrame, d: int, n: int, truth: DataFrame, c: float) -> dict[str, Callable[[int], DataFrame]]:
     """Every method as a function of k. The counting and forest baselines see vectors scaled to their base radius."""
     near, asked, _ = near_unit(base, queries, truth)
 
-    def unscaled(df: DataFrame) -> DataFrame:
-        return df  # ratios and recall do not depend on the scale; callers compare ids
-
     return {
         "dual_stop": lambda k: search.dual_stop(index, queries, k),
         "capped": lambda k: search.capped(index, queries, k),
-        "zorder_forest": lambda k: unscaled(zorder_forest(near, asked, k, d, trees=min(8, tree_count(n, d, 1024)), n=n)),
-        "collision_counting": lambda k: unscaled(collision_count(near, asked, k, d, c=4.0, n=n)),
-        "relaxed_counting": lambda k: unscaled(collision_count(near, asked, k, d, c=9.0, threshold_scale=0.8, n=n)),
+        "zorder_forest": lambda k: zorder_forest(near, asked, k, d, trees=min(16, tree_count(n, d, 1024)), n=n),
+        "collision_counting": lambda k: collision_count(near, asked, k, d, c=4.0, n=n),
+        "relaxed_counting": lambda k: collision_count(near, asked, k, d, c=9.0, threshold_scale=0.8, n=n),
         "linear_scan": lambda k: exact_knn(base, queries, k).withColumn("points_fetched", F.lit(n).cast("long")),
     }
 
@@ -120,7 +115,7 @@ def io_and_ratio_by_k(spark: SparkSession, sf_dir: str, name: str = "documents",
         for m in which:
             result = _rescaled(run[m](k), truth, m)
             rows.append(_named(_measured(result, truth, d, PAGE_WORDS[name], index.m, k), method=m, k=k))
-    return _union(rows)
+    return union_all(rows)
 
 
 def nn_hit_rate_by_p(spark: SparkSession, sf_dir: str, name: str = "embeddings", ps: tuple[float, ...] = (0.3, 0.5, 0.709, 0.9, 0.99)) -> DataFrame:
@@ -132,7 +127,7 @@ def nn_hit_rate_by_p(spark: SparkSession, sf_dir: str, name: str = "embeddings",
         result = materialize(search.probable_nn(index, queries, p), "result")
         cost = result.agg((F.avg("points_fetched") / n).alias("fetched_share"))
         rows.append(_named(measures.nn_hit_rate(result, truth).join(F.broadcast(cost)), p=float(p)))
-    return _union(rows)
+    return union_all(rows)
 
 
 def ratio_by_fine_c(spark: SparkSession, sf_dir: str, name: str = "documents", c: float = 4.0, cs: tuple[float, ...] = (1.2, 1.6, 2.0, 3.0), ks: tuple[int, ...] = (1, 10), cap_fraction: float = 0.05) -> DataFrame:
@@ -144,7 +139,7 @@ def ratio_by_fine_c(spark: SparkSession, sf_dir: str, name: str = "documents", c
         for fine in (*cs, c):
             result = search.dual_stop(index, queries, k) if fine == c else search.tuned_dual_stop(index, queries, fine, k)
             rows.append(_named(_measured(result, truth, index.d, PAGE_WORDS[name], index.m, k), c_fine=float(fine), k=k))
-    return _union(rows)
+    return union_all(rows)
 
 
 def growth_by_n(spark: SparkSession, sf_dir: str, times: tuple[int, ...] = (2, 3, 4), c: float = 4.0, cap_fraction: float = 0.01) -> DataFrame:
@@ -160,20 +155,46 @@ def growth_by_n(spark: SparkSession, sf_dir: str, times: tuple[int, ...] = (2, 3
         truth = materialize(exact_knn(base, queries, 1), "truth")
         for name, run in (("dual_stop", lambda i: search.dual_stop(i, queries)), ("tuned_1.5", lambda i: search.tuned_dual_stop(i, queries, 1.5)), ("capped", lambda i: search.capped(i, queries))):
             rows.append(_named(_measured(run(index), truth, d, 2048, index.m, 1), method=name, n=n))
-    return _union(rows)
+    return union_all(rows)
+
+
+def over_seeds(base: DataFrame, query: list[float], seeds: list[int], m: int) -> DataFrame:
+    """(qid, id, delta2, dist2, blocks) of one query under many draws of directions at once: ``qid`` is the seed.
 
+    All draws are one product with the base, so re-drawing costs a column, not a job.
+    """
+    d = len(query)
+    turns = np.concatenate([gaussian_directions(d, m, s) for s in seeds])
+    q, order = np.array(query), np.array(seeds, np.int64)
 
-def success_on_hard_set(spark: SparkSession, seeds: int = 8, n: int = 2000, d: int = 128, c: float = 4.0, geometry: str = "isotropic") -> DataFrame:
-    """Success probability of dual_stop and capped over re-drawn directions on the adversarial set."""
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for at in range(0, b.num_rows, 512):
+                part = b.slice(at, 512)
+                gap = matrix(part.column(1), d) - q
+                delta2 = ((gap @ turns.T) ** 2).reshape(len(gap), len(order), m).sum(axis=2)
+                ids = np.repeat(part.column(0).to_numpy(), len(order))
+                dist2 = np.repeat((gap * gap).sum(axis=1), len(order))
+                yield pa.RecordBatch.from_arrays([pa.array(np.tile(order, len(gap))), pa.array(ids), pa.array(delta2.ravel()), pa.array(dist2), pa.array(np.zeros(len(ids), np.int64))], names=["qid", "id", "delta2", "dist2", "blocks"])
+
+    return base.select("id", "vec").mapInArrow(run, "qid bigint, id bigint, delta2 double, dist2 double, blocks bigint")
+
+
+def success_on_hard_set(spark: SparkSession, seeds: int = 100, n: int = 10_000, d: int = 128, c: float = 4.0, geometry: str = "isotropic") -> DataFrame:
+    """Success probability, and points fetched, of dual_stop and capped over re-drawn directions on the adversarial set."""
     base, queries = features.hard_set(spark, n, d, c, geometry=geometry)
     base = materialize(base, "hard")
     truth = materialize(exact_knn(base, queries, 1), "truth")
-    answers: dict[str, list[DataFrame]] = {"dual_stop": [], "capped": []}
-    for seed in range(seeds):
-        index = build_index(base, plan(n, c, m=6), d, 1000 + seed, 256)
-        answers["dual_stop"].append(search.dual_stop(index, queries).withColumn("seed", F.lit(seed)))
-        answers["capped"].append(search.capped(index, queries).withColumn("seed", F.lit(seed)))
-    return _union([_named(measures.success_probability(materialize(_union(a), "answers"), truth, c), method=m, geometry=geometry) for m, a in answers.items()])
+    p = plan(n, c, m=6)
+    rows = over_seeds(base, queries.first()["qvec"], [1000 + s for s in range(seeds)], p.m)
+    walk = Window.partitionBy("qid").orderBy("delta2", "id")
+    near = materialize(rows.withColumn("_p", F.row_number().over(walk)).filter(F.col("_p") <= p.cap).drop("_p"), "near")
+    answers = {"dual_stop": search.progressive_window(near, n, p.cap, c, p.x_star), "capped": search.progressive_window(near, n, p.cap, c, math.inf)}
+    parts = []
+    for name, a in answers.items():
+        a = materialize(a.withColumnRenamed("qid", "seed").withColumn("qid", F.lit(0).cast("long")), "answers")
+        parts.append(_named(measures.success_probability(a, truth, c).join(F.broadcast(a.agg(F.avg("points_fetched").alias("points")))), method=name, geometry=geometry))
+    return union_all(parts)
 
 
 def index_size_by_method(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -184,7 +205,7 @@ def index_size_by_method(spark: SparkSession, sf_dir: str) -> DataFrame:
         vectors, d = vector_set(spark, sf_dir, name)
         n = vectors.count() if name == "parts" else table(spark, sf_dir, {"embeddings": "embeddings", "documents": "documents"}.get(name, "events")).select({"embeddings": "vec_id", "documents": "doc_id"}.get(name, "user_id")).distinct().count()
         parts.append(_named(measures.index_sizes(spark, n, d, 6, PAGE_WORDS[name], hashes), vectors=name, n=n, d=d))
-    return _union(parts)
+    return union_all(parts)
 
 
 def build_times(spark: SparkSession, sf_dir: str, name: str = "embeddings") -> DataFrame:
@@ -225,7 +246,7 @@ def near_duplicate_documents(spark: SparkSession, sf_dir: str, cap_fraction: flo
         parts.append(_named(
             measures.overall_ratio(r, truth, 1).join(F.broadcast(measures.nn_hit_rate(r, truth))).join(F.broadcast(measures.rank_compliance(r, truth, 4.0).select(F.col("share").alias("within_c"))))
             .join(F.broadcast(r.agg((F.avg("points_fetched") / n).alias("fetched_share")))), method=name))
-    return _union(parts)
+    return union_all(parts)
 
 
 def contamination_by_vectors(spark: SparkSession, sf_dir: str, k: int = 3) -> DataFrame:
@@ -261,7 +282,7 @@ def ablations(spark: SparkSession, sf_dir: str, name: str = "embeddings", p: flo
     for what, r in runs.items():
         r = materialize(r, "result")
         parts.append(_named(r.agg(F.avg("points_fetched").alias("points")).join(F.broadcast(measures.nn_hit_rate(r, truth))), variant=what))
-    return _union(parts)
+    return union_all(parts)
 
 
 def extrapolated_forest(spark: SparkSession, sf_dir: str, trees: tuple[int, ...] = (2, 4, 6), at: int | None = None) -> DataFrame:

@@ -16,8 +16,10 @@ from pyspark.sql import functions as F
 
 from sketchnn.plans.planner import SearchPlan
 from sketchnn.plans.projection import gaussian_directions, project, sketch_columns
-from sketchnn.plans.storage import materialize
+from sketchnn.plans.storage import fresh_path, materialize
 
+#: A block id's bits above these name the range partition that the block was laid out in.
+GROUP_SHIFT = 32
 #: Bits a sketch coordinate contributes to the clustering key.
 KEY_BITS = 4
 
@@ -32,6 +34,7 @@ class SketchIndex:
     blocks: DataFrame
     base: DataFrame
     dead: DataFrame | None = None  # ids deleted since the last compaction
+    grouped: bool = False  # whether base has ``grp``, the group of blocks that a vector's sketch is in
 
     @property
     def m(self) -> int:
@@ -67,7 +70,7 @@ def cluster_blocks(sketch: DataFrame, m: int, rows_per_block: int) -> DataFrame:
     placed = cluster_key(sketch, m).repartitionByRange("key", "id").sortWithinPartitions("key", "id")
     row = F.monotonically_increasing_id()
     within = row.bitwiseAND(F.lit((1 << 33) - 1))
-    block = F.shiftleft(F.shiftright(row, 33), 32) + F.floor(within / rows_per_block).cast("long")
+    block = F.shiftleft(F.shiftright(row, 33), GROUP_SHIFT) + F.floor(within / rows_per_block).cast("long")
     return materialize(placed.withColumn("block_id", block).select("id", "block_id", *sketch_columns(m)), "sketch")
 
 
@@ -97,20 +100,42 @@ def delta2(m: int) -> Column:
     return sum((g * g for g in gaps[1:]), gaps[0] * gaps[0])
 
 
-def build_index(base: DataFrame, plan: SearchPlan, d: int, seed: int = 42, rows_per_block: int = 64, cache: bool = False) -> SketchIndex:
-    """Project, cluster and summarise ``base(id, vec)``. ``cache`` keeps the small sketch in memory."""
+def block_group(block_id: Column) -> Column:
+    return F.shiftright(block_id, GROUP_SHIFT)
+
+
+def group_vectors(base: DataFrame, sketch: DataFrame) -> DataFrame:
+    """``base(id, vec, grp)`` laid out as the sketch is: a folder for each group of blocks.
+
+    Vectors move once, here. A search then joins on the folder's name too, and Spark reads
+    only the folders that hold candidates.
+    """
+    placed = base.select("id", "vec").join(sketch.select("id", block_group(F.col("block_id")).alias("grp")), "id")
+    path = fresh_path(base.sparkSession, "vectors")
+    placed.repartition("grp").sortWithinPartitions("id").write.partitionBy("grp").parquet(path)
+    return base.sparkSession.read.schema("id long, vec array<double>, grp long").parquet(path)
+
+
+def build_index(base: DataFrame, plan: SearchPlan, d: int, seed: int = 42, rows_per_block: int = 64, cache: bool = False, group: bool = False) -> SketchIndex:
+    """Project, cluster and summarise ``base(id, vec)``.
+
+    ``cache`` keeps the small sketch in memory; ``group`` lays the vectors out in the
+    sketch's order as well, for tables far too large to scan for a few candidates.
+    """
     directions = gaussian_directions(d, plan.m, seed)
     sketch = cluster_blocks(project(base.select("id", "vec"), directions), plan.m, rows_per_block)
     blocks = materialize(block_directory(sketch, plan.m), "blocks")
-    return SketchIndex(plan, directions, sketch.persist() if cache else sketch, blocks, base)
+    vectors = group_vectors(base, sketch) if group else base
+    return SketchIndex(plan, directions, sketch.persist() if cache else sketch, blocks, vectors, None, group)
 
 
 def write_index(index: SketchIndex, path: str) -> None:
     """Parquet tables under ``path``, and the plan beside them as one row of JSON."""
     index.live(index.sketch).write.mode("overwrite").parquet(f"{path}/sketch")
-    index.live(index.base).write.mode("overwrite").parquet(f"{path}/base")
+    vectors = index.live(index.base)
+    (vectors.write.partitionBy("grp") if index.grouped else vectors.write).mode("overwrite").parquet(f"{path}/base")
     block_directory(index.sketch.sparkSession.read.parquet(f"{path}/sketch"), index.m).write.mode("overwrite").parquet(f"{path}/blocks")
-    about = json.dumps({"plan": asdict(index.plan), "directions": index.directions.tolist()})
+    about = json.dumps({"plan": asdict(index.plan), "directions": index.directions.tolist(), "grouped": index.grouped})
     index.sketch.sparkSession.createDataFrame([(about,)], "value string").coalesce(1).write.mode("overwrite").text(f"{path}/plan")
 
 
@@ -119,17 +144,19 @@ def open_index(spark: SparkSession, path: str, cache: bool = False) -> SketchInd
     about = json.loads(spark.read.text(f"{path}/plan", wholetext=True).first()["value"])
     read = lambda name: spark.read.parquet(f"{path}/{name}")
     sketch = read("sketch")
-    return SketchIndex(SearchPlan(**about["plan"]), np.array(about["directions"]), sketch.persist() if cache else sketch, read("blocks"), read("base"))
+    return SketchIndex(SearchPlan(**about["plan"]), np.array(about["directions"]), sketch.persist() if cache else sketch, read("blocks"), read("base"), None, about["grouped"])
 
 
 def append(index: SketchIndex, points: DataFrame, rows_per_block: int = 64) -> SketchIndex:
-    """With new ``points(id, vec)``: only they are projected and clustered, into blocks of their own."""
+    """With new ``points(id, vec)``, whose ids must not be among those deleted since the last compaction: only they are projected and clustered, into blocks of their own."""
     fresh = cluster_blocks(project(points.select("id", "vec"), index.directions), index.m, rows_per_block)
     # Block ids of a delta must not meet those there: they go on above the highest.
     above = (index.blocks.agg(F.max("block_id")).first()[0] or 0) + 1
+    above = ((above >> GROUP_SHIFT) + 1) << GROUP_SHIFT
     fresh = materialize(fresh.withColumn("block_id", F.col("block_id") + F.lit(above)), "delta")
+    added = group_vectors(points, fresh) if index.grouped else points.select("id", "vec")
     blocks = index.blocks.unionByName(block_directory(fresh, index.m))
-    return replace(index, plan=index.plan.for_n(index.plan.n + points.count()), sketch=index.sketch.unionByName(fresh), blocks=materialize(blocks, "blocks"), base=index.base.unionByName(points.select("id", "vec")))
+    return replace(index, plan=index.plan.for_n(index.plan.n + points.count()), sketch=index.sketch.unionByName(fresh), blocks=materialize(blocks, "blocks"), base=index.base.unionByName(added))
 
 
 def delete(index: SketchIndex, ids: DataFrame) -> SketchIndex:
@@ -142,4 +169,5 @@ def delete(index: SketchIndex, ids: DataFrame) -> SketchIndex:
 def compact(index: SketchIndex, rows_per_block: int = 64) -> SketchIndex:
     """Deltas merged, deleted points dropped, blocks clustered anew; no vector is projected again."""
     sketch = cluster_blocks(index.live(index.sketch).drop("block_id"), index.m, rows_per_block)
-    return replace(index, sketch=sketch, blocks=materialize(block_directory(sketch, index.m), "blocks"), base=materialize(index.live(index.base), "base"), dead=None)
+    vectors = index.live(index.base)
+    return replace(index, sketch=sketch, blocks=materialize(block_directory(sketch, index.m), "blocks"), base=group_vectors(vectors, sketch) if index.grouped else materialize(vectors, "base"), dead=None)

@@ -39,3 +39,16 @@ def materialize(df: DataFrame, name: str, compression: str = "zstd") -> DataFram
     path = fresh_path(df.sparkSession, name)
     df.write.option("compression", compression).parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def union_all(parts: list[DataFrame], name: str = "part") -> DataFrame:
+    """Rows of all parts, by column name; each is written first.
+
+    Parts that end in shuffles on the same keys would else be planned as one union of equal
+    partitionings, which adaptive coalescing of one of them can break. Missing columns are null.
+    """
+    written = [materialize(p, name) for p in parts] if len(parts) > 1 else parts
+    out = written[0]
+    for p in written[1:]:
+        out = out.unionByName(p, allowMissingColumns=True)
+    return out

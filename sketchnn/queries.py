@@ -21,7 +21,7 @@ from sketchnn.operators.workloads import planned, prepared, ready, table
 from sketchnn.plans.index import build_index, delta2, mindist2, open_index, write_index
 from sketchnn.plans.planner import planner_table
 from sketchnn.plans.projection import gaussian_directions, project, project_queries, sketch_columns
-from sketchnn.plans.storage import fresh_path, materialize
+from sketchnn.plans.storage import fresh_path, materialize, union_all
 from sketchnn.sources import synthetic
 from sketchnn.streaming import profiles as streams
 from sketchnn.streaming import serving
@@ -54,7 +54,7 @@ def _embeddings(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame,
 def _candidates(spark: SparkSession, sf_dir: str, per_query: int) -> tuple[DataFrame, DataFrame]:
     """(qid, id, delta2) of each query's nearest sketches, and the base."""
     index, queries, _ = ready(spark, sf_dir, "embeddings", 1.2)
-    qs = materialize(project_queries(queries, index.directions), "queries")
+    qs = search.sketch_queries(index, queries)
     return search.nearest_sketches(index, qs, per_query).select("qid", "id", "delta2"), index.base
 
 
@@ -217,7 +217,7 @@ def median_rank_k10(spark: SparkSession, sf_dir: str) -> DataFrame:
 # ---- measures and workloads ---------------------------------------------------------------
 
 for _name, _run in {
-    "io_cost_by_method": lambda s, d: workloads.io_and_ratio_by_k(s, d, "embeddings", 1.2, None, (1,)),
+    "io_cost_by_method": lambda s, d: workloads.io_and_ratio_by_k(s, d, "documents", 4.0, 0.02, (1,)),
     "overall_ratio_by_k": lambda s, d: workloads.io_and_ratio_by_k(s, d, "documents", 4.0, 0.02, (1, 10), ("dual_stop", "capped", "linear_scan")),
     "success_probability_hard": lambda s, d: workloads.success_on_hard_set(s),
     "nn_hit_rate_by_p": lambda s, d: workloads.nn_hit_rate_by_p(s, d),
@@ -273,7 +273,7 @@ def recall_sets(spark: SparkSession, sf_dir: str) -> DataFrame:
     truth = materialize(exact_knn(index.base, queries, 10).select("qid", "id"), "truth")
     got = materialize(search.capped(index, queries, 10).select("qid", "id"), "result")
     count = lambda df, what: df.agg(F.count(F.lit(1)).alias("n")).select(F.lit(what).alias("what"), "n")
-    return count(truth.intersect(got), "found").unionByName(count(truth.exceptAll(got), "missed")).unionByName(count(got.exceptAll(truth), "instead"))
+    return union_all([count(truth.intersect(got), "found"), count(truth.exceptAll(got), "missed"), count(got.exceptAll(truth), "instead")])
 
 
 @query
@@ -466,10 +466,7 @@ def _by_method(spark: SparkSession, sf_dir: str) -> DataFrame:
     for k in (1, 3):
         parts.append(search.capped(index, queries, k).select(F.lit("capped").alias("method"), F.lit(k).alias("k"), "dist"))
         parts.append(exact_knn(index.base, queries, k).select(F.lit("scan").alias("method"), F.lit(k).alias("k"), "dist"))
-    out = parts[0]
-    for p in parts[1:]:
-        out = out.unionByName(p)
-    return materialize(out, "answers")
+    return union_all(parts, "answers")
 
 
 @query
@@ -522,7 +519,7 @@ def boosted_union(spark: SparkSession, sf_dir: str) -> DataFrame:
         turn = gaussian_directions(D, M, seed)
         near = project(base.select("id", "vec"), turn).join(F.broadcast(project_queries(queries, turn))).select("qid", "id", delta2(M).alias("delta2"))
         parts.append(near.withColumn("_p", F.row_number().over(Window.partitionBy("qid").orderBy("delta2", "id"))).filter("_p <= 5").select("qid", "id"))
-    return parts[0].union(parts[1]).distinct()
+    return union_all(parts).distinct()
 
 
 @query

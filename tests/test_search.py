@@ -94,6 +94,22 @@ def test_updates_equal_a_fresh_build(spark, data, tmp_path):
     assert rows(search.progressive(compact(fewer, 16), queries, 1, len(keep), 1.1, x_star)) == want
 
 
+def test_grouped_vectors(spark, data, tmp_path):
+    """Vectors laid out by groups of blocks: the same answers, through updates and a reopening, and the join reads on the folder's name."""
+    x, q, base, queries, index = data
+    x_star = chi2_inv(6, 0.6)
+    grouped = append(build_index(base.filter("id < 250"), plan(250, 4, m=6), D, rows_per_block=16, group=True), base.filter("id >= 250"), 16)
+    want = rows(search.progressive(index, queries, 2, N, 1.1, x_star))
+    assert rows(search.progressive(grouped, queries, 2, N, 1.1, x_star)) == want
+    write_index(grouped, str(tmp_path / "index"))
+    again = open_index(spark, str(tmp_path / "index"))
+    assert again.grouped and rows(search.progressive(again, queries, 2, N, 1.1, x_star)) == want
+    assert rows(search.progressive(compact(again, 16), queries, 2, N, 1.1, x_star)) == want
+    few = search.nearest_sketches(again, search.sketch_queries(again, queries.limit(1)), 3)
+    plan_text = search.fetch(again, few, queries)._jdf.queryExecution().executedPlan().toString()
+    assert "PartitionFilters: [grp" in plan_text or "grp IN" in plan_text or "(grp#" in plan_text.split("PartitionFilters")[1][:200]
+
+
 def test_blocks_are_pruned_and_join(spark, data):
     _, _, base, queries, index = data
     blocks = index.blocks.count()
