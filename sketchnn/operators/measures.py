@@ -6,7 +6,7 @@ import math
 import time
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, Observation, SparkSession, Window
 from pyspark.sql import functions as F
 
 from sketchnn.functions.chi2 import chi2_cdf_col
@@ -101,6 +101,30 @@ def timed_build(build: Callable[[], DataFrame | SketchIndex]) -> tuple[object, f
     return out, time.time() - began
 
 
+def spark_cost(df: DataFrame) -> DataFrame:
+    """(rows, seconds, read_mb, shuffle_mb, spill_mb, tasks): what Spark did to compute ``df``, from its own stage records."""
+    spark = df.sparkSession
+    store = spark.sparkContext._jsc.sc().statusStore()
+    jvm = spark.sparkContext._jvm
+
+    def totals() -> list[float]:
+        spark.sparkContext._jsc.sc().listenerBus().waitUntilEmpty()
+        stages = store.stageList(jvm.java.util.ArrayList(), False, False, spark.sparkContext._gateway.new_array(jvm.double, 0), jvm.java.util.ArrayList())
+        out = [0.0] * 4
+        for i in range(stages.size()):
+            s = stages.apply(i)
+            for k, v in enumerate((s.inputBytes(), s.shuffleWriteBytes(), s.diskBytesSpilled(), s.numCompleteTasks())):
+                out[k] += v
+        return out
+
+    before, began = totals(), time.time()
+    seen = Observation("cost")
+    df.observe(seen, F.count(F.lit(1)).alias("rows")).write.format("noop").mode("overwrite").save()
+    took = time.time() - began
+    read, shuffled, spilled, tasks = (b - a for a, b in zip(before, totals()))
+    return spark.createDataFrame([(seen.get["rows"], took, read / 1e6, shuffled / 1e6, spilled / 1e6, int(tasks))], "rows long, seconds double, read_mb double, shuffle_mb double, spill_mb double, tasks long")
+
+
 def distortion_fit(pairs: DataFrame, m: int) -> DataFrame:
     """(pairs, mean, variance, max_gap): how (sketch distance / distance)^2 of ``pairs(delta2, dist2)`` follows the chi-square law.
 

@@ -66,6 +66,27 @@ def nearest_sketches(index: SketchIndex, qs: DataFrame, most: int) -> DataFrame:
     return rows.withColumn("_place", F.row_number().over(_walk_order())).filter(F.col("_place") <= most).drop("_place", "reach")
 
 
+def candidate_stream(index: SketchIndex, qs: DataFrame, blocks_per_wave: int = 8) -> DataFrame:
+    """(qid, block_id, near, wave): every block for each query in order of its box's least sketch distance, in waves."""
+    boxes = index.blocks.join(F.broadcast(qs)).select("qid", "block_id", mindist2(index.m).alias("near"))
+    place = F.row_number().over(Window.partitionBy("qid").orderBy("near", "block_id"))
+    return boxes.withColumn("wave", F.floor((place - 1) / blocks_per_wave).cast("int"))
+
+
+def within_cap_radius(index: SketchIndex, qs: DataFrame, cap: int, accuracy: int = 10_000) -> DataFrame:
+    """(qid, id, grp, delta2, blocks): the ``cap`` nearest sketches where the cap is too large to rank all that precede it.
+
+    A quantile sketch of each query's distances, merged from partial ones, gives a radius
+    that surely holds the cap and little more; only rows inside are ranked.
+    """
+    share = min(1.0, cap / max(1, index.plan.n) + 2 / accuracy)
+    every = index.live(index.sketch).join(F.broadcast(qs)).select("qid", delta2(index.m).alias("delta2"))
+    reach = F.lit(math.inf) if share >= 1 else F.percentile_approx("delta2", share, accuracy)
+    radii = materialize(every.groupBy("qid").agg(reach.alias("reach")), "radii")
+    rows = within_radius(index, qs, radii)
+    return rows.withColumn("_p", F.row_number().over(_walk_order())).filter(F.col("_p") <= cap).drop("_p")
+
+
 def within_radius(index: SketchIndex, qs: DataFrame, radii: DataFrame) -> DataFrame:
     """(qid, id, grp, delta2, blocks): all points within each query's squared sketch distance ``radii(qid, reach)``."""
     boxes = index.blocks.join(F.broadcast(qs)).join(F.broadcast(radii), "qid").filter(mindist2(index.m) <= F.col("reach"))
@@ -110,8 +131,11 @@ def stop_name(stop: Column, otherwise: Column) -> Column:
     return F.when(stop == 1, "confidence_pre").when(stop == 2, "confidence_post").otherwise(otherwise)
 
 
-def trace(rows: DataFrame, c: float, x_star: float) -> DataFrame:
-    """Each row of (qid, id, delta2, dist2) with its position, the best before and with it, and which test it fails."""
+def trace(rows: DataFrame, c: float, x_star: float, tests: str = "both") -> DataFrame:
+    """Each row of (qid, id, delta2, dist2) with its position, the best before and with it, and which test it fails.
+
+    ``tests``: both, or for ablations before, after or none alone.
+    """
     before, upto = _walk_order().rowsBetween(Window.unboundedPreceding, -1), _walk_order().rowsBetween(Window.unboundedPreceding, 0)
     out = rows.select(
         "*", F.row_number().over(_walk_order()).alias("pos"), F.min("dist2").over(before).alias("best_before"), F.min("dist2").over(upto).alias("best"),
@@ -119,16 +143,16 @@ def trace(rows: DataFrame, c: float, x_star: float) -> DataFrame:
     reach = F.lit(c * c) * F.col("delta2")
     improved = F.col("best_before").isNull() | (F.col("dist2") < F.col("best_before"))
     return out.select(
-        "*", F.coalesce(reach > F.lit(x_star) * F.col("best_before"), F.lit(False)).alias("stops_before"),
-        (improved & (reach > F.lit(x_star) * F.col("best"))).alias("stops_after"),
+        "*", (F.coalesce(reach > F.lit(x_star) * F.col("best_before"), F.lit(False)) & F.lit(tests in ("both", "before"))).alias("stops_before"),
+        (improved & (reach > F.lit(x_star) * F.col("best")) & F.lit(tests in ("both", "after"))).alias("stops_after"),
     )
 
 
-def progressive_window(rows: DataFrame, n: int, cap: int, c: float, x_star: float) -> DataFrame:
+def progressive_window(rows: DataFrame, n: int, cap: int, c: float, x_star: float, tests: str = "both") -> DataFrame:
     """Replay for one neighbour, by running minima: (qid, rank, id, dist, stop_reason, stop_pos, points_fetched, blocks)."""
     # A test before fetch p comes ahead of one after fetch p: events are 2p and 2p + 1.
     event = F.when(F.col("stops_before"), F.col("pos") * 2).when(F.col("stops_after"), F.col("pos") * 2 + 1)
-    seen = trace(rows, c, x_star).withColumn("_event", F.min(event).over(Window.partitionBy("qid")))
+    seen = trace(rows, c, x_star, tests).withColumn("_event", F.min(event).over(Window.partitionBy("qid")))
     got = seen.filter(F.col("_event").isNull() | (F.col("pos") * 2 < F.col("_event")))
     ended = got.groupBy("qid").agg(
         F.min_by("id", F.struct("dist2", "id")).alias("id"), F.min("dist2").alias("d2"), F.count(F.lit(1)).alias("points_fetched"),

@@ -271,13 +271,13 @@ def update_then_search(spark: SparkSession, sf_dir: str, p: float = 0.9) -> Data
 
 
 def ablations(spark: SparkSession, sf_dir: str, name: str = "embeddings", p: float = 0.5) -> DataFrame:
-    """Fetches and hit rate with both tests, with none (cap only), and without verification."""
+    """Fetches and hit rate with both tests, with either, with none (cap only), and without verification."""
     index, queries, n = ready(spark, sf_dir, name, 4.0, 0.3)
     truth = materialize(exact_knn(index.base, queries, 1), "truth")
-    runs = {
-        "both_tests": search.progressive(index, queries, 1, index.plan.cap, 1.0, chi2_inv(index.m, p)),
-        "no_tests": search.capped(index, queries), "no_verification": search.sketch_only(index, queries, 1),
-    }
+    near = search.nearest_sketches(index, search.sketch_queries(index, queries), index.plan.cap)
+    rows = materialize(search.fetch(index, near, queries), "rows")
+    runs = {f"tests_{t}": search.progressive_window(rows, n, index.plan.cap, 1.0, chi2_inv(index.m, p), t) for t in ("both", "before", "after", "none")}
+    runs["no_verification"] = search.sketch_only(index, queries, 1)
     parts = []
     for what, r in runs.items():
         r = materialize(r, "result")

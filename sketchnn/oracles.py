@@ -193,6 +193,7 @@ SELECT count(*) AS queries, round(avg(r), 6) AS overall_ratio FROM (SELECT qid,
 WITH x AS (SELECT qid, id FROM ({_knn(10)})), y AS (SELECT qid, id FROM ({_capped(10, 2.0)}))
 SELECT 'found' AS what, count(*) AS n FROM (SELECT * FROM x INTERSECT SELECT * FROM y) UNION ALL SELECT 'missed', count(*) FROM (SELECT * FROM x EXCEPT SELECT * FROM y)
 UNION ALL SELECT 'instead', count(*) FROM (SELECT * FROM y EXCEPT SELECT * FROM x)"""
+    out["cap_by_radius"] = f"{ranked} SELECT qid, id FROM r WHERE pos <= 40"
     out["distortion_histogram"] = f"{_PAIRS} SELECT least(31, floor(delta2 / dist2))::INT AS bin, count(*) AS n FROM p WHERE dist2 > 0 GROUP BY 1"
     out["scan_embeddings"] = "SELECT vec_id, label FROM embeddings WHERE label IN (1, 2, 3)"
     out["vector_norms"] = "SELECT vec_id AS id, round(sqrt(list_inner_product(embedding::DOUBLE[], embedding::DOUBLE[])), 6) AS norm FROM embeddings"

@@ -276,6 +276,28 @@ def recall_sets(spark: SparkSession, sf_dir: str) -> DataFrame:
     return union_all([count(truth.intersect(got), "found"), count(truth.exceptAll(got), "missed"), count(got.exceptAll(truth), "instead")])
 
 
+@query
+def search_cost(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What Spark itself read, shuffled and spilled for one search."""
+    index, queries, _ = ready(spark, sf_dir, "embeddings", 1.2)
+    return measures.spark_cost(search.dual_stop(index, queries))
+
+
+@query
+def block_waves(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Blocks of each query by wave of the directory walk, and the nearest box of each wave."""
+    index, queries, _ = ready(spark, sf_dir, "embeddings", 1.2)
+    waves = search.candidate_stream(index, search.sketch_queries(index, queries), 2)
+    return waves.groupBy("qid", "wave").agg(F.count(F.lit(1)).alias("blocks"), F.min("near").alias("nearest"))
+
+
+@query
+def cap_by_radius(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The 40 nearest sketches of each query by a quantile radius: the same as by ranking all."""
+    index, queries, _ = ready(spark, sf_dir, "embeddings", 1.2)
+    return search.within_cap_radius(index, search.sketch_queries(index, queries), 40).select("qid", "id")
+
+
 @query
 def distortion_histogram(spark: SparkSession, sf_dir: str) -> DataFrame:
     x = F.col("delta2") / F.col("dist2")
