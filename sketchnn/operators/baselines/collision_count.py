@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from sketchnn.operators.baselines.common import best, bucketed, draw, verify
-from sketchnn.plans.storage import materialize
+from sketchnn.plans.storage import materialize, union_all
 
 
 def collision_prob(r: float, w: float) -> float:
@@ -51,20 +51,23 @@ def hash_table(base: DataFrame, plan: CountPlan, d: int, seed: int = 7) -> DataF
     return bucketed(base, "id", "vec", a, b, plan.width).select("id", F.posexplode("h").alias("j", "bucket"))
 
 
-def collision_counts(table: DataFrame, queries: DataFrame, plan: CountPlan, d: int, levels: int, seed: int = 7) -> DataFrame:
-    """(qid, id, level, n): how many hashes put a point into its query's bucket at each level.
-
-    At level e buckets are merged step^e at a time, by floor division, so no table is built
-    again. Each level is one equi-join on (hash, merged bucket), counted before it moves.
-    """
+def _asked(queries: DataFrame, plan: CountPlan, d: int, seed: int) -> DataFrame:
+    """(qid, j, bucket) of the queries under the table's hashes."""
     a, b = draw(plan.hashes, d, plan.width, seed)
-    asked = bucketed(queries, "qid", "qvec", a, b, plan.width).select("qid", F.posexplode("h").alias("j", "qbucket"))
-    spread = asked.withColumn("level", F.explode(F.sequence(F.lit(0), F.lit(levels - 1))))
-    merged = F.floor(F.col("qbucket") / F.pow(F.lit(float(plan.step)), F.col("level"))).cast("long")
-    at = table.withColumn("level", F.explode(F.sequence(F.lit(0), F.lit(levels - 1))))
-    at = at.withColumn("run", F.floor(F.col("bucket") / F.pow(F.lit(float(plan.step)), F.col("level"))).cast("long"))
-    joined = at.join(F.broadcast(spread.select("qid", "j", "level", merged.alias("run"))), ["j", "level", "run"])
-    return joined.groupBy("qid", "id", "level").agg(F.count(F.lit(1)).alias("n"))
+    return bucketed(queries, "qid", "qvec", a, b, plan.width).select("qid", F.posexplode("h").alias("j", "bucket"))
+
+
+def _counts_at(table: DataFrame, asked: DataFrame, plan: CountPlan, level: int) -> DataFrame:
+    """(qid, id, n): how many hashes put a point into its query's bucket, buckets merged step^level at a time by floor division."""
+    run = F.floor(F.col("bucket") / float(plan.step) ** level).cast("long")
+    rows, own = table.select("id", "j", run.alias("run")), asked.select("qid", "j", run.alias("run"))
+    return rows.join(F.broadcast(own), ["j", "run"]).groupBy("qid", "id").agg(F.count(F.lit(1)).alias("n"))
+
+
+def collision_counts(table: DataFrame, queries: DataFrame, plan: CountPlan, d: int, levels: int, seed: int = 7) -> DataFrame:
+    """(qid, id, level, n) for all levels. No table is built again for a level: each is one equi-join on (hash, merged bucket), counted before it moves."""
+    asked = _asked(queries, plan, d, seed)
+    return union_all([_counts_at(table, asked, plan, e).withColumn("level", F.lit(e)) for e in range(levels)], "counts")
 
 
 def collision_count(base: DataFrame, queries: DataFrame, k: int, d: int, c: float = 4.0, beta: float = 0.00242, w: float = 1.0, hashes: int | None = None, threshold_scale: float = 1.0, levels: int = 8, seed: int = 7, n: int | None = None) -> DataFrame:
@@ -75,18 +78,26 @@ def collision_count(base: DataFrame, queries: DataFrame, k: int, d: int, c: floa
     """
     plan = plan_counts(c, beta, w, hashes=hashes, threshold_scale=threshold_scale)
     n = n or base.count()
-    counts = collision_counts(hash_table(base, plan, d, seed), queries, plan, d, levels, seed)
-    first = counts.filter(F.col("n") >= plan.threshold).groupBy("qid", "id").agg(F.min("level").alias("level"))
-    verified = materialize(verify(first, base, queries, d), "verified")
-    steps = verified.select("qid", F.explode(F.sequence(F.lit(0), F.lit(levels - 1))).alias("at")).distinct()
-    reached = steps.join(verified, "qid").filter("level <= at").groupBy("qid", "at").agg(
-        F.sum(F.when(F.sqrt("dist2") <= F.pow(F.lit(float(plan.step)), F.col("at") + 1), 1).otherwise(0)).alias("inside"), F.count(F.lit(1)).alias("seen"))
-    ended = reached.filter((F.col("inside") >= k) | (F.col("seen") >= k + math.ceil(beta * n))).groupBy("qid").agg(F.min("at").alias("stop"))
-    kept = verified.join(ended, "qid", "left").filter(F.col("level") <= F.coalesce("stop", F.lit(levels)))
-    # Within the level that goes over the limit, candidates come by collisions and are cut at it.
     limit = k + math.ceil(beta * n)
+    table, asked = materialize(hash_table(base, plan, d, seed), "hash-table"), materialize(_asked(queries, plan, d, seed), "asked")
+    live, found, ends = queries.select("qid"), [], []
+    # A level costs a join with all points, so it is run only for queries that no level before has stopped.
+    for level in range(levels):
+        at = _counts_at(table, asked.join(F.broadcast(live), "qid"), plan, level).filter(F.col("n") >= plan.threshold).select("qid", "id")
+        for f in found:
+            at = at.join(f.select("qid", "id"), ["qid", "id"], "left_anti")
+        found.append(materialize(verify(at, base, queries, d).select("qid", "id", "dist2", F.lit(level).alias("level")), "verified"))
+        seen = union_all(found).join(F.broadcast(live), "qid")
+        inside = F.sum(F.when(F.sqrt("dist2") <= float(plan.step) ** (level + 1), 1).otherwise(0))
+        stopped = seen.groupBy("qid").agg(inside.alias("inside"), F.count(F.lit(1)).alias("seen")).filter((F.col("inside") >= k) | (F.col("seen") >= limit))
+        ends.append(materialize(stopped.select("qid", F.lit(level).alias("stop")), "stopped"))
+        live = materialize(live.join(ends[-1], "qid", "left_anti"), "live")
+        if live.isEmpty():
+            break
+    verified, ended = union_all(found), union_all(ends)
+    # Within the level that goes over the limit, candidates come in order of their id and are cut at it.
     order = Window.partitionBy("qid").orderBy("level", "id")
-    within = kept.withColumn("_p", F.row_number().over(order)).filter(F.col("_p") <= limit)
+    within = verified.withColumn("_p", F.row_number().over(order)).filter(F.col("_p") <= limit)
     out = best(within.select("qid", "id", "dist2"), k)
     level = F.coalesce("stop", F.lit(levels - 1))
     # Each hash's bucket is read anew at each level, a page at least.

@@ -2,14 +2,18 @@
 
 from __future__ import annotations
 
+import math
+
 import numpy as np
 
 from sketchnn.functions.chi2 import chi2_inv
+from sketchnn.operators.baselines.bucket_tables import jl_dims
+from sketchnn.operators.baselines.collision_count import plan_counts
 from sketchnn.operators.baselines.common import draw
 from sketchnn.operators.features import BIGRAMS, FIRST_MONTH, MONTHS
 from sketchnn.plans.planner import plan
 from sketchnn.plans.projection import gaussian_directions
-from sketchnn.queries import D, DOCS_CAP, GRID, HASHES, M, P90, P709, PLANS, SEED, WIDTH
+from sketchnn.queries import D, DOCS_CAP, GRID, HASHES, JL_POINTS, M, P90, P709, PLANS, SEED, WIDTH
 
 
 def _list(row: np.ndarray) -> str:
@@ -143,6 +147,39 @@ WITH w AS (SELECT user_id, value, unnest({starts}) AS start FROM events)
 SELECT user_id, start, start + INTERVAL 1 DAY AS "end", count(*) AS n, round(sum(value), 4) AS total FROM w GROUP BY user_id, start"""
 
 
+def _buckets(a: np.ndarray, o: np.ndarray, width: float, vec: str) -> str:
+    """List of floor((a . v + o) / width) over all hashes."""
+    return "[" + ", ".join(f"floor((list_inner_product({vec}, {_list(a[j])}) + {float(o[j])!r}) / {width!r})::BIGINT" for j in range(len(o))) + "]"
+
+
+_BEST = """
+SELECT qid, rank::INT AS rank, id, round(d, 6) AS dist, points_fetched FROM (
+  SELECT qid, id, d, row_number() OVER (PARTITION BY qid ORDER BY d, id) AS rank, count(*) OVER (PARTITION BY qid) AS points_fetched FROM f
+) WHERE rank <= 10"""
+
+
+def _counting(c: float, scale: float, levels: int = 8, k: int = 10) -> str:
+    """Collision counting on vectors scaled by the median nearest distance."""
+    p = plan_counts(c, threshold_scale=scale)
+    a, o = draw(p.hashes, D, p.width, 7)
+    counts = ", ".join(f"count(*) FILTER (floor(x.u / {float(p.step) ** e!r}) = floor(y.u / {float(p.step) ** e!r})) AS n{e}" for e in range(levels))
+    first = "CASE " + " ".join(f"WHEN n{e} >= {p.threshold} THEN {e}" for e in range(levels)) + " END"
+    limit = f"{k} + ceil({p.beta!r} * (SELECT count(*) FROM b))::BIGINT"
+    return f"""
+WITH {_EMBEDDINGS},
+z AS (SELECT quantile_cont(d, 0.5) AS r FROM (SELECT qid, min(list_distance(vec, qvec)) AS d FROM b, h GROUP BY qid)),
+bs AS (SELECT id, list_transform(vec, lambda v: v / r) AS vec FROM b, z), hs AS (SELECT qid, list_transform(qvec, lambda v: v / r) AS qvec FROM h, z),
+x AS (SELECT id, unnest(w) AS u, unnest(range({p.hashes})) AS j FROM (SELECT id, {_buckets(a, o, p.width, 'vec')} AS w FROM bs)),
+y AS (SELECT qid, unnest(w) AS u, unnest(range({p.hashes})) AS j FROM (SELECT qid, {_buckets(a, o, p.width, 'qvec')} AS w FROM hs)),
+m AS (SELECT qid, id, {counts} FROM x JOIN y USING (j) GROUP BY qid, id),
+v1 AS (SELECT qid, id, {first} AS level FROM m), e AS (SELECT v1.*, list_distance(vec, qvec) AS d FROM v1 JOIN bs USING (id) JOIN hs USING (qid) WHERE level IS NOT NULL),
+g AS (SELECT qid, lv, count(*) FILTER (d <= power({float(p.step)!r}, lv + 1)) AS inside, count(*) AS seen FROM e, (SELECT unnest(range({levels})) AS lv) WHERE level <= lv GROUP BY qid, lv),
+s AS (SELECT qid, min(lv) AS stop FROM g WHERE inside >= {k} OR seen >= {limit} GROUP BY qid),
+f AS (SELECT e.qid, id, d FROM e LEFT JOIN s USING (qid) WHERE level <= coalesce(stop, {levels}) QUALIFY row_number() OVER (PARTITION BY e.qid ORDER BY level, id) <= {limit}),
+t AS ({_BEST})
+SELECT t.*, coalesce(stop, {levels - 1})::INT AS level FROM t LEFT JOIN s USING (qid)"""
+
+
 def _moments() -> str:
     return f"""
 WITH c AS (
@@ -183,6 +220,23 @@ SELECT qid, 1 AS rank, min_by(id, (dist2, id)) AS id, round(sqrt(min(dist2)), 6)
   CASE WHEN 1.44 * delta2 > {p12.x_star!r} * was THEN 'stops before its fetch' WHEN (was IS NULL OR dist2 < was) AND 1.44 * delta2 > {p12.x_star!r} * best THEN 'stops after its fetch' ELSE 'goes on' END AS verdict FROM t WHERE pos <= 10"""
     out["exact_knn_k1"], out["exact_knn_k10"] = _knn(1), _knn(10)
     out["exact_knn_expression_k10"] = out["distance_key_k10"] = _knn(10)
+    out["collision_count_k10"], out["collision_count_relaxed_k10"] = _counting(4.0, 1.0), _counting(9.0, 0.8)
+    a, o = draw(120, D, 1.0, 3)
+    keys = lambda vec: f"unnest(list_transform(range(30), lambda t: t || ':' || array_to_string(({_buckets(a, o, 1.0, vec)})[4 * t + 1 : 4 * t + 4], ',')))"
+    out["bucket_tables_k10"] = f"""WITH {_EMBEDDINGS}, x AS (SELECT id, {keys('vec')} AS key FROM b), y AS (SELECT qid, {keys('qvec')} AS key FROM h),
+f AS (SELECT qid, id, list_distance(vec, qvec) AS d FROM (SELECT DISTINCT qid, id FROM x JOIN y USING (key)) JOIN b USING (id) JOIN h USING (qid)) {_BEST}"""
+    eps = 0.9 * 3 / 5
+    dims = jl_dims(JL_POINTS, eps)
+    turned = gaussian_directions(D, dims, 5) / math.sqrt(dims)
+    far = " + ".join(f"power(list_inner_product(g, {_list(turned[j])}), 2)" for j in range(dims))
+    out["jl_range_k10"] = f"""WITH {_EMBEDDINGS}, g AS (SELECT qid, id, vec, qvec, list_transform(list_zip(vec, qvec), lambda z: z[1] - z[2]) AS g FROM b, h),
+e AS (SELECT qid, id, list_distance(vec, qvec) AS d, {far} AS delta2 FROM g),
+f AS (SELECT qid, id, d FROM e QUALIFY delta2 <= min(delta2) OVER (PARTITION BY qid) * {(1 + eps) ** 2!r}) {_BEST}"""
+    single = gaussian_directions(D, 9, 13)
+    ranks = ", ".join(f"row_number() OVER (PARTITION BY qid ORDER BY abs(list_inner_product(vec, {_list(single[j])}) - list_inner_product(qvec, {_list(single[j])})), id)" for j in range(9))
+    out["median_rank_k10"] = f"""WITH {_EMBEDDINGS}, f AS (
+  SELECT qid, id, list_distance(vec, qvec) AS d FROM (SELECT qid, id, vec, qvec, list_sort([{ranks}])[5] AS middle FROM b, h) QUALIFY row_number() OVER (PARTITION BY qid ORDER BY middle, id) <= 10)
+SELECT qid, rank, id, dist FROM ({_BEST})"""
     out["planner_grid"] = out["planner_table_function"] = _plans()
     walked = _dual(1, 1.2)
     out["stop_profile"] = f"SELECT stop_reason, count(*) AS queries, round(avg(points_fetched), 6) AS mean_pos FROM ({walked}) GROUP BY stop_reason"

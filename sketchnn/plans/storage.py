@@ -21,6 +21,8 @@ def shared_dir(spark: SparkSession) -> str:
         return folder.rstrip("/")
     if folder := spark.sparkContext.getCheckpointDir():
         return folder.rstrip("/")
+    if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+        raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
     app = spark.sparkContext.applicationId
     if app not in _FALLBACK:
         _FALLBACK[app] = "file://" + tempfile.mkdtemp(prefix="sketchnn-")

@@ -35,6 +35,8 @@ P709, P90 = 0.709, 0.9
 DOCS_CAP = 0.05
 HASHES, WIDTH = 16, 0.5
 GRID = 0.5
+#: Points that the distance-preserving projection is sized for.
+JL_POINTS = 1000
 
 
 def query(f: Query) -> Query:
@@ -191,8 +193,8 @@ def bucket_tables_k10(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query
 def jl_range_k10(spark: SparkSession, sf_dir: str) -> DataFrame:
-    base, queries, n = _embeddings(spark, sf_dir)
-    return _rounded(tables.jl_range(base, queries, 10, D, n=n), "points_fetched")
+    base, queries, _ = _embeddings(spark, sf_dir)
+    return _rounded(tables.jl_range(base, queries, 10, D, n=JL_POINTS), "points_fetched")
 
 
 @query
