@@ -42,9 +42,12 @@ def _keys(df: DataFrame, id_col: str, vec: str, drawn: list[tuple[np.ndarray, np
 
 
 def common_prefix(a, b):
-    """Length of the common prefix of two key strings of one length."""
-    places = F.transform(F.sequence(F.lit(1), F.length(a)), lambda i: F.when(F.substr(a, i, F.lit(1)) != F.substr(b, i, F.lit(1)), i))
-    return F.coalesce(F.array_min(F.filter(places, lambda p: p.isNotNull())) - 1, F.length(a))
+    """Length of the common prefix of two key strings of one length (below 4096), by bisection."""
+    def step(known, more):
+        ahead = F.least(known + more, F.length(a))
+        return F.when(F.substr(a, F.lit(1), ahead) == F.substr(b, F.lit(1), ahead), ahead).otherwise(known)
+
+    return F.aggregate(F.array(*[F.lit(1 << i) for i in reversed(range(12))]), F.lit(0), step)
 
 
 def _neighbours(rows: DataFrame, asked: DataFrame, reach: int) -> DataFrame:

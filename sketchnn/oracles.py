@@ -180,6 +180,37 @@ t AS ({_BEST})
 SELECT t.*, coalesce(stop, {levels - 1})::INT AS level FROM t LEFT JOIN s USING (qid)"""
 
 
+def _forest(trees: int = 8, hashes: int = 19, bits: int = 12, k: int = 10, page_words: int = 1024, seed: int = 11) -> str:
+    """The z-order forest on vectors scaled by the median nearest distance."""
+    budget = max(k, math.ceil(4 * page_words * trees / D))
+    reach = max(1, math.ceil(budget / (2 * trees)) + k)
+    half, top = 1 << (bits - 1), (1 << bits) - 1
+
+    def keys(vec: str) -> str:
+        made = []
+        for t in range(trees):
+            h = _buckets(*draw(hashes, D, 1.0, seed + t), 1.0, vec)
+            written = f"list_transform({h}, lambda x: format('{{:0{bits}b}}', least({top}, greatest(0, x + {half}))))"
+            made.append(f"array_to_string(list_transform(range({bits}), lambda i: array_to_string(list_transform({written}, lambda s: substr(s, i + 1, 1)), '')), '')")
+        return "[" + ", ".join(made) + "]"
+
+    side = lambda op, order: f"SELECT qid, id, key, qkey FROM r JOIN a USING (tree) WHERE key {op} qkey QUALIFY row_number() OVER (PARTITION BY qid, tree ORDER BY {order}) <= {reach}"
+    return f"""
+WITH {_EMBEDDINGS},
+z AS (SELECT quantile_cont(d, 0.5) AS r FROM (SELECT qid, min(list_distance(vec, qvec)) AS d FROM b, h GROUP BY qid)),
+bs AS (SELECT id, list_transform(vec, lambda v: v / r) AS vec FROM b, z), hs AS (SELECT qid, list_transform(qvec, lambda v: v / r) AS qvec FROM h, z),
+r AS (SELECT id, unnest({keys('vec')}) AS key, unnest(range({trees})) AS tree FROM bs), a AS (SELECT qid, unnest({keys('qvec')}) AS qkey, unnest(range({trees})) AS tree FROM hs),
+n AS ({side('<=', 'key DESC, id DESC')} UNION ALL {side('>', 'key, id')}),
+p AS (SELECT qid, id, max(list_max(list_filter(range({bits * hashes + 1}), lambda i: left(key, i) = left(qkey, i)))) AS v FROM n GROUP BY qid, id),
+w AS (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY v DESC, id) AS pos FROM p QUALIFY pos <= {budget}),
+d AS (SELECT w.*, list_distance(vec, qvec) AS d FROM w JOIN bs USING (id) JOIN hs USING (qid)),
+t AS (SELECT *, list_sort(list(d) OVER (PARTITION BY qid ORDER BY pos ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW))[{k}] AS kth FROM d),
+s AS (SELECT qid, min(pos) FILTER (pos >= {k} AND kth <= power(2.0, {bits} - v // {hashes} + 1)) AS stop, max(pos) AS last FROM t GROUP BY qid)
+SELECT qid, (row_number() OVER (PARTITION BY qid ORDER BY d, id))::INT AS rank, id, round(d, 6) AS dist, coalesce(stop, last)::BIGINT AS points_fetched,
+  CASE WHEN stop IS NULL THEN 'budget' ELSE 'radius' END AS stop_reason
+FROM t JOIN s USING (qid) WHERE pos <= coalesce(stop, last) QUALIFY row_number() OVER (PARTITION BY qid ORDER BY d, id) <= {k}"""
+
+
 def _moments() -> str:
     return f"""
 WITH c AS (
@@ -220,6 +251,7 @@ SELECT qid, 1 AS rank, min_by(id, (dist2, id)) AS id, round(sqrt(min(dist2)), 6)
   CASE WHEN 1.44 * delta2 > {p12.x_star!r} * was THEN 'stops before its fetch' WHEN (was IS NULL OR dist2 < was) AND 1.44 * delta2 > {p12.x_star!r} * best THEN 'stops after its fetch' ELSE 'goes on' END AS verdict FROM t WHERE pos <= 10"""
     out["exact_knn_k1"], out["exact_knn_k10"] = _knn(1), _knn(10)
     out["exact_knn_expression_k10"] = out["distance_key_k10"] = _knn(10)
+    out["zorder_forest_k10"] = _forest()
     out["collision_count_k10"], out["collision_count_relaxed_k10"] = _counting(4.0, 1.0), _counting(9.0, 0.8)
     a, o = draw(120, D, 1.0, 3)
     keys = lambda vec: f"unnest(list_transform(range(30), lambda t: t || ':' || array_to_string(({_buckets(a, o, 1.0, vec)})[4 * t + 1 : 4 * t + 4], ',')))"
