@@ -97,18 +97,25 @@ def zorder_forest(base: DataFrame, queries: DataFrame, k: int, d: int, c: float
     visit = Window.partitionBy("qid").orderBy(F.col("v").desc(), "id")
     listed = prefixed.withColumn("pos", F.row_number().over(visit)).filter(F.col("pos") <= budget)
     walked = materialize(verify(listed, base, queries, d), "walked")
-    # After each row: is the k-th best within the cell side that its prefix still shares?
-    upto = Window.partitionBy("qid").orderBy("pos").rowsBetween(Window.unboundedPreceding, 0)
-    kth = F.element_at(F.array_sort(F.collect_list("dist2").over(upto)), k) if k > 1 else F.min("dist2").over(upto)
-    radius = F.pow(F.lit(2.0), F.lit(bits) - F.floor(F.col("v") / hashes) + 1) * F.lit(width)
-    enough = F.col("pos") >= k
-    tested = walked.withColumn("_kth", F.when(enough, kth)).withColumn("_stop", enough & (F.sqrt("_kth") <= radius))
-    stops = tested.groupBy("qid").agg(F.min(F.when(F.col("_stop"), F.col("pos"))).alias("stop"), F.max("pos").alias("last"))
-    kept = walked.join(stops, "qid").filter(F.col("pos") <= F.coalesce("stop", "last"))
-    # A query goes down each tree to its key; the rows it then visits lie in the leaves.
+    # Down each tree to the query's key; the rows then visited lie in the leaves.
     depth = max(1, math.ceil(math.log(max(2, n), page_words)))
-    ranked = kept.withColumn("rank", F.row_number().over(Window.partitionBy("qid").orderBy("dist2", "id"))).filter(F.col("rank") <= k)
-    return ranked.select("qid", "rank", "id", F.sqrt("dist2").alias("dist"), F.coalesce("stop", "last").cast("long").alias("points_fetched"), F.when(F.col("stop").isNotNull(), "radius").otherwise("budget").alias("stop_reason"), F.lit(depth * trees).cast("long").alias("blocks_touched"))
+    item = "struct<d2:double,id:bigint>"
+    ordered = walked.groupBy("qid").agg(F.array_sort(F.collect_list(F.struct("pos", "v", "dist2", "id"))).alias("walk"))
+    start = F.struct(F.array().cast(f"array<{item}>").alias("top"), F.lit(0).cast("long").alias("fetched"), F.lit(False).alias("stop"))
+
+    def step(s, x):
+        grown = F.slice(F.array_sort(F.concat(s["top"], F.array(F.struct(x["dist2"].alias("d2"), x["id"].alias("id"))))), 1, k)
+        # Is the k-th best within the cell side that this row's prefix still shares?
+        radius = F.pow(F.lit(2.0), F.lit(bits) - F.floor(x["v"] / hashes) + 1) * F.lit(width)
+        taken = F.transform(F.array(grown), lambda t: F.struct(
+            t.alias("top"), (s["fetched"] + 1).alias("fetched"), ((F.size(t) >= k) & (F.sqrt(F.try_element_at(t, F.lit(k))["d2"]) <= radius)).alias("stop")))[0]
+        return F.when(s["stop"], s).otherwise(F.struct(taken["top"].alias("top"), taken["fetched"].alias("fetched"), F.coalesce(taken["stop"], F.lit(False)).alias("stop")))
+
+    done = ordered.select("qid", F.aggregate("walk", start, step).alias("s")).select("qid", "s.fetched", "s.stop", F.posexplode("s.top").alias("place", "hit"))
+    return done.select(
+        "qid", (F.col("place") + 1).alias("rank"), F.col("hit.id").alias("id"), F.sqrt("hit.d2").alias("dist"), F.col("fetched").alias("points_fetched"),
+        F.when(F.col("stop"), "radius").otherwise("budget").alias("stop_reason"), F.lit(depth * trees).cast("long").alias("blocks_touched"),
+    )
 
 
 def forest_rows(n: int, trees: int) -> int:
