@@ -77,20 +77,19 @@ def _named(df: DataFrame, **values) -> DataFrame:
     return df.select(*[F.lit(v).alias(k) for k, v in values.items()], "*")
 
 
-def _measured(result: DataFrame, truth: DataFrame, d: int, page_words: int, m: int, k: int) -> DataFrame:
+def _measured(result: DataFrame, truth: DataFrame, d: int, page_words: int, k: int) -> DataFrame:
     result = materialize(result, "result")
-    per_block = max(1, math.ceil(ROWS_PER_BLOCK * m / page_words))
-    return measures.io_cost(result, d, page_words, per_block).join(F.broadcast(measures.overall_ratio(result, truth, k).drop("queries"))).join(F.broadcast(measures.recall_at_k(result, truth, k).drop("queries")))
+    return measures.io_cost(result, d, page_words).join(F.broadcast(measures.overall_ratio(result, truth, k).drop("queries"))).join(F.broadcast(measures.recall_at_k(result, truth, k).drop("queries")))
 
 
-def methods(index: SketchIndex, base: DataFrame, queries: DataFrame, d: int, n: int, truth: DataFrame, c: float) -> dict[str, Callable[[int], DataFrame]]:
+def methods(index: SketchIndex, base: DataFrame, queries: DataFrame, d: int, n: int, truth: DataFrame, page_words: int) -> dict[str, Callable[[int], DataFrame]]:
     """Every method as a function of k. The counting and forest baselines see vectors scaled to their base radius."""
     near, asked, _ = near_unit(base, queries, truth)
 
     return {
         "dual_stop": lambda k: search.dual_stop(index, queries, k),
         "capped": lambda k: search.capped(index, queries, k),
-        "zorder_forest": lambda k: zorder_forest(near, asked, k, d, trees=min(16, tree_count(n, d, 1024)), n=n),
+        "zorder_forest": lambda k: zorder_forest(near, asked, k, d, page_words=page_words, n=n),
         "collision_counting": lambda k: collision_count(near, asked, k, d, c=4.0, n=n),
         "relaxed_counting": lambda k: collision_count(near, asked, k, d, c=9.0, threshold_scale=0.8, n=n),
         "linear_scan": lambda k: exact_knn(base, queries, k).withColumn("points_fetched", F.lit(n).cast("long")),
@@ -104,17 +103,18 @@ def _rescaled(result: DataFrame, truth: DataFrame, name: str) -> DataFrame:
     return result.withColumn("dist", F.col("dist") * r)
 
 
-def io_and_ratio_by_k(spark: SparkSession, sf_dir: str, name: str = "documents", c: float = 4.0, cap_fraction: float | None = 0.02, ks: tuple[int, ...] = (1, 10), which: tuple[str, ...] = ("dual_stop", "capped", "zorder_forest", "collision_counting", "relaxed_counting", "linear_scan")) -> DataFrame:
+def io_and_ratio_by_k(spark: SparkSession, sf_dir: str, name: str = "documents", c: float = 4.0, cap_fraction: float | None = None, ks: tuple[int, ...] = (1, 10), which: tuple[str, ...] = ("dual_stop", "capped", "zorder_forest", "collision_counting", "relaxed_counting", "linear_scan")) -> DataFrame:
     """Pages, overall ratio and recall of each method against k."""
     base, queries, n, d = prepared(spark, sf_dir, name)
-    index = build_index(base, planned(n, c, cap_fraction=cap_fraction), d, 42, ROWS_PER_BLOCK)
+    # A block of the index fills a page: a sketch is m words and an id.
+    index = build_index(base, planned(n, c, cap_fraction=cap_fraction), d, 42, PAGE_WORDS[name] // 7)
     truth = materialize(exact_knn(base, queries, max(ks)), "truth")
-    run = methods(index, base, queries, d, n, truth, c)
+    run = methods(index, base, queries, d, n, truth, PAGE_WORDS[name])
     rows = []
     for k in ks:
         for m in which:
             result = _rescaled(run[m](k), truth, m)
-            rows.append(_named(_measured(result, truth, d, PAGE_WORDS[name], index.m, k), method=m, k=k))
+            rows.append(_named(_measured(result, truth, d, PAGE_WORDS[name], k), method=m, k=k))
     return union_all(rows)
 
 
@@ -138,7 +138,7 @@ def ratio_by_fine_c(spark: SparkSession, sf_dir: str, name: str = "documents", c
     for k in ks:
         for fine in (*cs, c):
             result = search.dual_stop(index, queries, k) if fine == c else search.tuned_dual_stop(index, queries, fine, k)
-            rows.append(_named(_measured(result, truth, index.d, PAGE_WORDS[name], index.m, k), c_fine=float(fine), k=k))
+            rows.append(_named(_measured(result, truth, index.d, PAGE_WORDS[name], k), c_fine=float(fine), k=k))
     return union_all(rows)
 
 
@@ -154,7 +154,7 @@ def growth_by_n(spark: SparkSession, sf_dir: str, times: tuple[int, ...] = (2, 3
         index = build_index(base, planned(n, c, cap_fraction=cap_fraction), d, 42, ROWS_PER_BLOCK)
         truth = materialize(exact_knn(base, queries, 1), "truth")
         for name, run in (("dual_stop", lambda i: search.dual_stop(i, queries)), ("tuned_1.5", lambda i: search.tuned_dual_stop(i, queries, 1.5)), ("capped", lambda i: search.capped(i, queries))):
-            rows.append(_named(_measured(run(index), truth, d, 2048, index.m, 1), method=name, n=n))
+            rows.append(_named(_measured(run(index), truth, d, 2048, 1), method=name, n=n))
     return union_all(rows)
 
 

@@ -219,8 +219,8 @@ def median_rank_k10(spark: SparkSession, sf_dir: str) -> DataFrame:
 # ---- measures and workloads ---------------------------------------------------------------
 
 for _name, _run in {
-    "io_cost_by_method": lambda s, d: workloads.io_and_ratio_by_k(s, d, "documents", 4.0, 0.02, (1,)),
-    "overall_ratio_by_k": lambda s, d: workloads.io_and_ratio_by_k(s, d, "documents", 4.0, 0.02, (1, 10), ("dual_stop", "capped", "linear_scan")),
+    "io_cost_by_method": lambda s, d: workloads.io_and_ratio_by_k(s, d, ks=(1,)),
+    "overall_ratio_by_k": lambda s, d: workloads.io_and_ratio_by_k(s, d, cap_fraction=0.02, which=("dual_stop", "capped", "linear_scan")),
     "success_probability_hard": lambda s, d: workloads.success_on_hard_set(s),
     "nn_hit_rate_by_p": lambda s, d: workloads.nn_hit_rate_by_p(s, d),
     "ratio_by_fine_c": lambda s, d: workloads.ratio_by_fine_c(s, d, ks=(1,)),
