@@ -11,7 +11,7 @@ import functools
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from sketchnn.llm import decontam, langid, mixing, sharding, simhash
+from sketchnn.llm import decontam, langid, mixing, sharding, simhash, similar
 from sketchnn.llm.columns import crc32_remainder
 from sketchnn.plans.storage import materialize
 
@@ -38,10 +38,16 @@ def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 @_any_columns
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near duplicates."""
+    """One document of each group of near fingerprints (4 words, 4 bits): op10's rule as a stage. Not one of STAGES."""
     return simhash.keep_one(docs)
 
 
+@_any_columns
+def similarity_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each group whose sets of five-word shingles have a Jaccard similarity of 0.8 or more."""
+    return similar.keep_one(docs)
+
+
 @_any_columns
 def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that hold no window of the benchmark."""
@@ -61,7 +67,7 @@ def shard(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 STAGES = [
     ("language_id", language_id),
-    ("near_dedup", near_dedup),
+    ("near_dedup", similarity_dedup),
     ("decontaminate", decontaminate),
     ("mix_sources", mix_sources),
     ("shard", shard),

@@ -31,19 +31,26 @@ LEVELS = 10
 _LOWER = bytes.maketrans(bytes(range(65, 91)), bytes(range(97, 123)))
 
 
-def fingerprint(text: str | None, words: int = 4, seed: int = 42) -> int:
-    """The fingerprint as an unsigned integer. No words (or null): zero; fewer than a shingle: their whole sequence counts."""
+def shingle_hashes(text: str | None, words: int, seed: int = 42) -> np.ndarray:
+    """XXH64 of each shingle in turn. No words (or null): none; fewer than a shingle: that of their whole sequence."""
     import xxhash
 
     tokens = text.encode("utf-8", "surrogatepass").translate(_LOWER).split() if text else []
     if not tokens:
-        return 0
+        return np.zeros(0, np.uint64)
     joined, digest = b" ".join(tokens), xxhash.xxh64_intdigest
     if len(tokens) <= words:
-        return digest(joined, seed)
+        return np.array([digest(joined, seed)], np.uint64)
     ends = np.cumsum(np.fromiter(map(len, tokens), np.int64, len(tokens)) + 1)
     starts = np.concatenate(([0], ends[:-words])).tolist()
-    hashes = np.fromiter((digest(joined[s:e], seed) for s, e in zip(starts, (ends[words - 1 :] - 1).tolist())), np.uint64, len(starts))
+    return np.fromiter((digest(joined[s:e], seed) for s, e in zip(starts, (ends[words - 1 :] - 1).tolist())), np.uint64, len(starts))
+
+
+def fingerprint(text: str | None, words: int = 4, seed: int = 42) -> int:
+    """The fingerprint as an unsigned integer. No words (or null): zero; fewer than a shingle: their whole sequence counts."""
+    hashes = shingle_hashes(text, words, seed)
+    if not len(hashes):
+        return 0
     ones = np.zeros(BITS, np.int64)
     for at in range(0, len(hashes), 65536):
         ones += np.unpackbits(hashes[at : at + 65536].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
@@ -200,13 +207,17 @@ def near_duplicate_report(docs: DataFrame) -> DataFrame:
     return near_duplicates(docs).select("doc_id", hex16(F.col("fingerprint")).alias("fingerprint"), "component_id")
 
 
-def keep_one(docs: DataFrame, radius: int = 4, words: int = 4) -> DataFrame:
-    """``docs`` with one row of each component: that of the smallest (doc_id, text hash, length).
+def one_of_each(docs: DataFrame, found: DataFrame) -> DataFrame:
+    """``docs`` with one row of each ``root`` of ``found``: that of the smallest (doc_id, text hash, length).
 
     Only rows repeated in full (same id, same text) are compared again among themselves.
     """
-    found = near_duplicates(docs, radius, words)
     keys = ["_k_id", "_k_hash", "_k_len"]
     kept = found.groupBy("root").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", *keys)).alias("k")).select(*[F.col("k")[c].alias(c) for c in keys])
     rows = docs.select(*[docs[c] for c in docs.columns], *row_key(docs["doc_id"], docs["text"])).join(kept, keys, "left_semi")
     return rows.dropDuplicates(keys).select(*docs.columns)
+
+
+def keep_one(docs: DataFrame, radius: int = 4, words: int = 4) -> DataFrame:
+    """``docs`` with one row of each component of fingerprints."""
+    return one_of_each(docs, near_duplicates(docs, radius, words))
