@@ -169,10 +169,18 @@ def _scaled(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, int
 
 @query
 def zorder_forest_k10(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Eight trees at any size, as its SQL has; ``zorder_forest_derived_k10`` grows the forest with the table."""
     base, queries, n = _scaled(spark, sf_dir)
     return _rounded(zorder_forest(base, queries, 10, D, trees=8, n=n), "points_fetched", "stop_reason")
 
 
+@query
+def zorder_forest_derived_k10(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """As many trees as the guarantee asks for at this size."""
+    base, queries, n = _scaled(spark, sf_dir)
+    return _rounded(zorder_forest(base, queries, 10, D, n=n), "points_fetched", "stop_reason")
+
+
 @query
 def collision_count_k10(spark: SparkSession, sf_dir: str) -> DataFrame:
     base, queries, n = _scaled(spark, sf_dir)
@@ -193,10 +201,18 @@ def bucket_tables_k10(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query
 def jl_range_k10(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A projection for JL_POINTS points, as its SQL has; ``jl_range_derived_k10`` sizes it for the table."""
     base, queries, _ = _embeddings(spark, sf_dir)
     return _rounded(tables.jl_range(base, queries, 10, D, n=JL_POINTS), "points_fetched")
 
 
+@query
+def jl_range_derived_k10(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The projection sized for all points of the table."""
+    base, queries, n = _embeddings(spark, sf_dir)
+    return _rounded(tables.jl_range(base, queries, 10, D, n=n), "points_fetched")
+
+
 @query
 def multi_scale_k10(spark: SparkSession, sf_dir: str) -> DataFrame:
     base, queries, n = _scaled(spark, sf_dir)

@@ -1,0 +1,29 @@
+import numpy as np
+import pytest
+
+from sketchnn import queries as registry
+from sketchnn.operators.baselines import zorder_forest as forest
+from sketchnn.operators.baselines.bucket_tables import jl_dims
+
+
+@pytest.mark.parametrize("name", ["zorder_forest_derived_k10", "jl_range_derived_k10"])
+def test_sizes_follow_the_table(spark, monkeypatch, name):
+    """Trees and dimensions are those of n, and the answers are true distances, no nearer than brute force."""
+    rng = np.random.default_rng(6)
+    x = rng.normal(size=(250, 64))
+    q = x[:3] + rng.normal(size=(3, 64)) * 0.05
+    base = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "id long, vec array<double>")
+    asked = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(q)], "qid long, qvec array<double>")
+    drawn, sized = [], []
+    draw = forest.draw
+    monkeypatch.setattr(forest, "draw", lambda *a: drawn.append(a) or draw(*a))
+    monkeypatch.setattr("sketchnn.operators.baselines.bucket_tables.jl_dims", lambda n, *a: sized.append(n) or jl_dims(n, *a))
+    for prepare in ("_scaled", "_embeddings"):
+        monkeypatch.setattr(registry, prepare, lambda s, d: (base, asked, 250))
+    rows = registry.REGISTRY[name](spark, "").collect()
+    assert (len(drawn), sized) == ((4, []) if name.startswith("zorder") else (0, [250]))
+    dist = np.sqrt(((q[:, None] - x[None]) ** 2).sum(axis=2))
+    assert {r.qid for r in rows} == {0, 1, 2}
+    for r in rows:
+        assert r.dist == pytest.approx(dist[r.qid, r.id], abs=1e-6) and r.dist >= np.sort(dist[r.qid])[r["rank"] - 1] - 1e-6
+        assert r["rank"] > 1 or r.id == r.qid
