@@ -12,10 +12,13 @@ import base64
 import gzip
 import hashlib
 import io
+import re
 import uuid
+import zlib
 from collections.abc import Iterator
 
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -25,7 +28,9 @@ from sketchnn.plans.storage import fresh_path, materialize
 # Fixed values of the format.
 VERSION = b"WARC/1.1"
 REVISIT_PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
-_BASE32 = "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"
+#: A gzip member that holds nothing: it stands between records, each a member of its own.
+_EMPTY_MEMBER = gzip.compress(b"", mtime=0)
+_HTTP = b"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nTransfer-Encoding: chunked\r\n\r\n"
 
 SEGMENT_BYTES = 32 * 1024
 CHUNK_BYTES = 4 * 1024
@@ -35,12 +40,6 @@ RECORDS_PER_FILE = 1500
 _READ = "path string, record_id string, warc_type string, target_uri string, page_id bigint, payload_digest string, segment int, origin_id string, total_length bigint, block binary, payload binary, payload_bytes bigint, sha1 string, status string"
 
 
-def base32_sha1(data: Column) -> Column:
-    """Upper-case base32 of the SHA-1 of a binary column, with no Python: 20 bits make 5 hex and 4 base32 digits."""
-    parts = [F.lpad(F.conv(F.substring(F.sha1(data), 1 + 5 * i, 5), 16, 32), 4, "0") for i in range(8)]
-    return F.translate(F.concat(*parts), "0123456789ABCDEFGHIJKLMNOPQRSTUV", _BASE32)
-
-
 def sha1_text(data: bytes) -> str:
     return base64.b32encode(hashlib.sha1(data).digest()).decode()
 
@@ -92,27 +91,45 @@ def _record(fields: list[tuple[str, object]], block: bytes) -> bytes:
     return b"\r\n".join([VERSION, *[x.encode("utf-8", "surrogatepass") for x in lines], b"Content-Length: %d" % len(block), b"", block])
 
 
+def _digested(pages: DataFrame, min_bytes: int) -> DataFrame:
+    """``pages(page_id, url, payload)`` with ``digest`` and ``bytes``, and without the payloads that a batch already shows to be revisits. Map only.
+
+    Of equal payloads in one batch only that of the largest page_id can be the response, so
+    a payload shared by very many pages leaves each batch once.
+    """
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            ids, payloads = b.column(0).to_pylist(), b.column(2).to_pylist()
+            digests, largest = [sha1_text(p) for p in payloads], {}
+            for i, d in zip(ids, digests):
+                if i is not None and i >= largest.get(d, i):
+                    largest[d] = i
+            kept = [p if len(p) < min_bytes or i is None or i == largest[d] else None for i, p, d in zip(ids, payloads, digests)]
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(kept, pa.binary()), pa.array(digests, pa.string()), pc.binary_length(b.column(2)).cast(pa.int64())], names=["page_id", "url", "payload", "digest", "bytes"])
+
+    return pages.mapInArrow(run, "page_id bigint, url string, payload binary, digest string, bytes bigint")
+
+
 def with_revisits(pages: DataFrame, page_id: str, url: str, payload: Column, min_bytes: int = 0) -> DataFrame:
-    """(page_id, url, payload, digest, keeper): keeper is the page a revisit refers to, null for a response.
+    """(page_id, url, payload, digest, keeper): keeper is the page a revisit refers to, null for a response; only responses have a payload.
 
     Of pages with equal payloads of at least ``min_bytes`` that with the largest id is the
     response (all of them, if an id repeats with its payload). Digests are grouped first,
-    ids only; payloads cross the network once, in the join, where a payload shared by very
-    many pages is split like any skewed key.
+    ids only; payloads cross the network once, in the join, and those of copies mostly not
+    at all. ``payload`` is binary and not null; other columns of ``pages`` are not read.
     """
-    rows = pages.select(F.col(page_id).cast("long").alias("page_id"), F.col(url).alias("url"), payload.alias("payload"))
-    rows = rows.withColumn("digest", base32_sha1(F.col("payload")))
-    largest = rows.filter(F.octet_length("payload") >= min_bytes).groupBy("digest").agg(F.max("page_id").alias("keeper"))
-    keeper = F.when((F.octet_length("payload") >= min_bytes) & ~F.col("page_id").eqNullSafe(F.col("keeper")), F.col("keeper"))
-    return rows.join(largest, "digest", "left").select("page_id", "url", "payload", "digest", keeper.alias("keeper"))
+    rows = _digested(pages.select(F.col(page_id).cast("long").alias("page_id"), F.col(url).alias("url"), payload.alias("payload")), min_bytes)
+    largest = rows.filter(F.col("bytes") >= min_bytes).groupBy("digest").agg(F.max("page_id").alias("keeper"))
+    keeper = F.when((F.col("bytes") >= min_bytes) & ~F.col("page_id").eqNullSafe(F.col("keeper")), F.col("keeper"))
+    named = rows.join(largest, "digest", "left").withColumn("keeper", keeper)
+    return named.select("page_id", "url", F.when(F.col("keeper").isNull(), F.col("payload")).alias("payload"), "digest", "keeper")
 
 
 def write_archives(records: DataFrame, path: str, segment_bytes: int = SEGMENT_BYTES, chunk_bytes: int = CHUNK_BYTES, date: str = "2020-01-01T00:00:00Z") -> None:
-    """Write rows of ``with_revisits`` as gzipped WARC files under ``path``.
+    """Write rows of ``with_revisits`` as WARC files under ``path``, each record a gzip member of its own, to be read from its offset alone.
 
-    Spark's text writer puts the bytes as they are, and the record separator of the format
-    after each, so files go wherever Spark can write, and a failed task's file is dropped
-    with its attempt.
+    Spark's text writer puts the members as they are and an empty member after each, so
+    files go wherever Spark can write, and a failed task's file is dropped with its attempt.
     """
     run_id = uuid.uuid4()
 
@@ -131,11 +148,10 @@ def write_archives(records: DataFrame, path: str, segment_bytes: int = SEGMENT_B
 
                 first = name()
                 common = [("WARC-Target-URI", url), ("WARC-Date", date), ("X-Page-Id", page), ("Content-Type", "application/http;msgtype=response")]
-                http = b"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nTransfer-Encoding: chunked\r\n\r\n"
                 if keeper is not None:
-                    made = [_record([("WARC-Type", "revisit"), ("WARC-Record-ID", first), *common, ("WARC-Payload-Digest", f"sha1:{digest}"), ("WARC-Profile", REVISIT_PROFILE)], http)]
+                    made = [_record([("WARC-Type", "revisit"), ("WARC-Record-ID", first), *common, ("WARC-Payload-Digest", f"sha1:{digest}"), ("WARC-Profile", REVISIT_PROFILE)], _HTTP)]
                 else:
-                    block = http + chunked(payload, chunk_bytes)
+                    block = _HTTP + chunked(payload, chunk_bytes)
                     parts = [block[at : at + segment_bytes] for at in range(0, len(block), segment_bytes)]
                     made = []
                     for n, part in enumerate(parts, 1):
@@ -145,7 +161,7 @@ def write_archives(records: DataFrame, path: str, segment_bytes: int = SEGMENT_B
                         else:
                             cut += [("WARC-Segment-Origin-ID", first), ("WARC-Segment-Total-Length", len(block) if n == len(parts) else None)]
                         made.append(_record([("WARC-Type", "response" if n == 1 else "continuation"), ("WARC-Record-ID", first if n == 1 else name()), *common, *cut], part))
-                out += made
+                out += [gzip.compress(r + b"\r\n\r\n", 6, mtime=0) for r in made]
                 size += sum(map(len, made))
                 if size > 1 << 22:
                     yield pa.RecordBatch.from_arrays([pa.array(out, pa.binary())], names=["value"])
@@ -154,51 +170,115 @@ def write_archives(records: DataFrame, path: str, segment_bytes: int = SEGMENT_B
             yield pa.RecordBatch.from_arrays([pa.array(out, pa.binary())], names=["value"])
 
     made = records.select("page_id", "url", "payload", "digest", "keeper").mapInArrow(run, "value binary")
-    made.select(F.col("value").cast("string")).write.option("lineSep", "\r\n\r\n").option("compression", "gzip").option("maxRecordsPerFile", RECORDS_PER_FILE).text(path)
+    between = _EMPTY_MEMBER.decode("iso-8859-1")
+    made.select(F.col("value").cast("string")).write.option("encoding", "ISO-8859-1").option("lineSep", between).option("compression", "none").option("maxRecordsPerFile", RECORDS_PER_FILE).text(path)
 
 
 # ---- reading -----------------------------------------------------------------------------
 
 
+def _integer(text: str | None, digits: int) -> int | None:
+    """The number that ``text`` writes in at most so many ASCII digits, else null."""
+    return int(text) if text and re.fullmatch(r"-?[0-9]{1,%d}" % digits, text) else None
+
+
+def _read(stream: io.BufferedReader, length: int) -> bytes:
+    """Up to ``length`` bytes; a header may claim any length, so no more is asked for at once than a part."""
+    parts = []
+    while length > 0 and (part := stream.read(min(length, 1 << 20))):
+        parts.append(part)
+        length -= len(part)
+    return b"".join(parts)
+
+
+class _Members(io.RawIOBase):
+    """The content of gzip members one after the other, up to where one ends early or fails: then ``broken`` is set and the stream ends."""
+
+    def __init__(self, data: bytes):
+        self.left, self.member, self.broken = memoryview(data), None, False
+
+    def readable(self) -> bool:
+        return True
+
+    def readinto(self, buffer) -> int:
+        while not self.broken:
+            if self.member is None:
+                if not bytes(self.left[:64]).strip(b"\0"):
+                    return 0  # the end, padded or not
+                self.member = zlib.decompressobj(31)
+            try:
+                out = self.member.decompress(self.left, len(buffer))
+            except zlib.error:
+                self.broken = True
+                break
+            if self.member.eof:
+                self.left, self.member = memoryview(self.member.unused_data), None
+            else:
+                self.left = memoryview(self.member.unconsumed_tail)
+                self.broken = not out and not len(self.left)
+            if out:
+                buffer[: len(out)] = out
+                return len(out)
+        return 0
+
+
 def parse_records(data: bytes) -> Iterator[tuple[dict[str, str], bytes, str]]:
-    """(headers in lower case, block, status) of each record of an archive, gzipped or not, read as a stream."""
-    stream = io.BufferedReader(gzip.GzipFile(fileobj=io.BytesIO(data)) if data[:2] == b"\x1f\x8b" else io.BytesIO(data), 1 << 20)
+    """(headers in lower case, block, status) of each record of an archive, gzipped or not, read as a stream.
+
+    Bytes of a header that are not UTF-8 become replacement characters. What cannot be read
+    ends the archive with a row that says why: no record, cut short, or broken archive for a
+    gzip stream that ends or fails; records before it stand.
+    """
+    raw = _Members(data) if data[:2] == b"\x1f\x8b" else io.BytesIO(data)
+    stream, fields = io.BufferedReader(raw, 1 << 20), {}
     while line := stream.readline():
+        fields = {}
         if not line.strip():
             continue
-        fields: dict[str, str] = {}
         if not line.startswith(b"WARC/"):
             yield fields, b"", "no record"
             return
         while (line := stream.readline()).strip():
-            key, _, value = line.decode("utf-8", "surrogatepass").partition(":")
+            key, _, value = line.decode("utf-8", "replace").partition(":")
             fields[key.strip().lower()] = value.strip()
-        length = fields.get("content-length", "")
-        block = stream.read(int(length)) if length.isdigit() else b""
-        yield fields, block, "ok" if length.isdigit() and len(block) == int(length) else "cut short"
-        if not length.isdigit():
+        length = _integer(fields.get("content-length"), 18)
+        if getattr(raw, "broken", False) and length is None:
+            break
+        if length is None or length < 0:
+            yield fields, b"", "cut short"
             return
+        block = _read(stream, length)
+        if len(block) == length:
+            yield fields, block, "ok"
+            fields = {}
+        elif not getattr(raw, "broken", False):
+            yield fields, block, "cut short"
+            fields = {}
+    if getattr(raw, "broken", False):
+        yield fields, b"", "broken archive"
 
 
 def read_archives(spark: SparkSession, path: str, payloads: bool = True) -> DataFrame:
     """One row for each record of the archives under ``path``, by Spark's own file reader.
 
     Whole responses are decoded at once (``payload``, its length and SHA-1); segments keep
-    their ``block`` for ``reassemble``. ``status``: ok, segment, cut short, bad framing, no record.
+    their ``block`` for ``reassemble``. ``status``: ok, segment, cut short, bad framing, no
+    record, broken archive. Numbers that are none, or too long for their column, are null. A
+    file is one row of Spark's binary reader, so archives and payloads are bounded by what a
+    cell holds (2 GB); empty files have no records.
     """
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         schema = pa.schema([("path", pa.string()), ("record_id", pa.string()), ("warc_type", pa.string()), ("target_uri", pa.string()), ("page_id", pa.int64()), ("payload_digest", pa.string()), ("segment", pa.int32()), ("origin_id", pa.string()), ("total_length", pa.int64()), ("block", pa.binary()), ("payload", pa.binary()), ("payload_bytes", pa.int64()), ("sha1", pa.string()), ("status", pa.string())])
-        number = lambda x: int(x) if x and x.lstrip("-").isdigit() else None
         rows: list[dict] = []
         size = 0
         for b in batches:
             for i in range(b.num_rows):
                 name = b.column(0)[i].as_py()
                 for f, block, status in parse_records(b.column(1)[i].as_py()):
-                    segment = number(f.get("warc-segment-number"))
+                    segment = _integer(f.get("warc-segment-number"), 9)
                     row = {
-                        "path": name, "record_id": f.get("warc-record-id"), "warc_type": f.get("warc-type"), "target_uri": f.get("warc-target-uri"), "page_id": number(f.get("x-page-id")),
-                        "payload_digest": f["warc-payload-digest"].removeprefix("sha1:") if "warc-payload-digest" in f else None, "segment": segment, "origin_id": f.get("warc-segment-origin-id"), "total_length": number(f.get("warc-segment-total-length")), "status": status,
+                        "path": name, "record_id": f.get("warc-record-id"), "warc_type": f.get("warc-type"), "target_uri": f.get("warc-target-uri"), "page_id": _integer(f.get("x-page-id"), 18),
+                        "payload_digest": f["warc-payload-digest"].removeprefix("sha1:") if "warc-payload-digest" in f else None, "segment": segment, "origin_id": f.get("warc-segment-origin-id"), "total_length": _integer(f.get("warc-segment-total-length"), 18), "status": status,
                     }
                     if segment is not None and status == "ok":
                         row |= {"block": block, "status": "segment", "origin_id": row["origin_id"] or row["record_id"]}
@@ -287,7 +367,8 @@ def archive_report(pages: DataFrame, min_bytes: int = 0) -> DataFrame:
     """Digest: write every page (page_id, url, html) as a record, read the archives back, and tell what they hold.
 
     Null html is an empty payload; repeated rows give a record each. Empty tables give an
-    empty result.
+    empty result. Long payloads are cut into segments and put together again whole. Other
+    columns of ``pages``, whatever their names, are not read.
     """
     spark = pages.sparkSession
     path = fresh_path(spark, "archives")
