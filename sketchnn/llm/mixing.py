@@ -5,7 +5,8 @@ times its size is clamped there and the excess goes to the others by weight, unt
 is above. A source's target over its size is its number of epochs: each document is
 repeated the whole number of times, and the fraction takes documents in a seeded hash
 order until the source's remaining words are met, so a source misses its target by less
-than one document.
+than one document. Rows that tie in the hash (same id and size) are counted, and only as
+many of them taken as the remaining words ask for.
 """
 
 from __future__ import annotations
@@ -13,6 +14,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from sketchnn.llm.columns import free_name
 from sketchnn.plans.storage import materialize
 
 #: Hex digits of the hash that name a bucket in the search for a source's cut-off.
@@ -77,11 +79,11 @@ def sizes(docs: DataFrame) -> DataFrame:
 
 
 def plan_mix(sized: DataFrame, weights: tuple[int, ...] = (1, 2, 3), max_epochs: int = 3, seed: int = 7) -> DataFrame:
-    """One row per source of (doc_id, source, size) rows: its size, weight, target, whole epochs, and the last hash that gets one more copy.
+    """One row per source of (doc_id, source, size) rows: its size, weight, target, whole epochs, the last hash that gets one more copy, how many rows bear that hash and how many of them get it.
 
     Sums by (source, hash bucket) find the bucket in which the source's fraction is met;
     only that bucket's rows are then put in order, so no source meets in one task.
-    Rows that tie in the hash (same id and size) are taken or left together.
+    Rows that tie in the hash are counted, never listed.
     """
     hashed = sized.select("source", "size", _order_hash(seed).alias("_hash")).withColumn("_bucket", F.substring("_hash", 1, BUCKET_DIGITS))
     by_bucket = hashed.groupBy("source", "_bucket").agg(F.sum("size").alias("_words"))
@@ -99,24 +101,43 @@ def plan_mix(sized: DataFrame, weights: tuple[int, ...] = (1, 2, 3), max_epochs:
     ).select("_source", F.col("_bucket").alias("_at"), "_start", "_rest")
     inside = hashed.join(crossing, hashed["source"].eqNullSafe(F.col("_source")) & (hashed["_bucket"] == F.col("_at")))
     # Within it: the last hash whose documents begin before the quota is met.
-    step = inside.groupBy("_source", "_hash").agg(F.sum("size").alias("_words"), F.first("_start").alias("_start"), F.first("_rest").alias("_rest"))
+    step = inside.groupBy("_source", "_hash").agg(F.sum("size").alias("_words"), F.count(F.lit(1)).alias("_rows"), F.first("_start").alias("_start"), F.first("_rest").alias("_rest"))
     upto = Window.partitionBy("_source").orderBy("_hash").rowsBetween(Window.unboundedPreceding, -1)
     begin = F.col("_start") + F.coalesce(F.sum("_words").over(upto), F.lit(0))
-    cut = step.withColumn("_begin", begin).filter(F.col("_begin") < F.col("_rest")).groupBy("_source").agg(F.max("_hash").alias("cut_off"))
+    cut = step.withColumn("_begin", begin).filter(F.col("_begin") < F.col("_rest")).groupBy("_source").agg(F.max(F.struct("_hash", "_rows", "_words", "_begin", "_rest")).alias("_at"))
+    last = F.col("_at")
+    # Alike rows are of one size: so many begin before the quota is met.
+    asked = F.when(last["_words"] > 0, F.least(last["_rows"], F.ceil((last["_rest"] - last["_begin"]) / (last["_words"] / last["_rows"])))).otherwise(last["_rows"])
     out = wanted.join(cut, wanted["source"].eqNullSafe(cut["_source"]), "left")
-    return out.select(wanted["source"], "source_size", "weight", "target", "whole", "cut_off")
+    return out.select(wanted["source"], "source_size", "weight", "target", "whole", last["_hash"].alias("cut_off"), last["_rows"].alias("ties"), asked.cast("long").alias("tied_taken"))
 
 
 def apply_plan(sized: DataFrame, plan: DataFrame, seed: int = 7) -> DataFrame:
     """``sized`` (any rows with doc_id, source, size) with source_size, target and copies.
 
-    ``plan`` has one row per source and is broadcast only after its rows are counted.
+    ``plan`` has one row per source and is broadcast only after its rows are counted. Where
+    a source's last hash is borne by more rows than it takes, those rows alone are written
+    and numbered, within the partitions they come in, as they may be a third of all.
     """
-    side = plan.select(F.col("source").alias("_p_source"), "source_size", "target", F.col("whole").alias("_whole"), F.col("cut_off").alias("_cut"))
+    own = sized.columns
+    p_source, whole, cut, ties, take, mark, n, part, row = (free_name(sized, c) for c in ("_p_source", "_whole", "_cut", "_ties", "_take", "_mark", "_n", "_part", "_row"))
+    side = plan.select(F.col("source").alias(p_source), "source_size", "target", F.col("whole").alias(whole), F.col("cut_off").alias(cut), F.col("ties").alias(ties), F.col("tied_taken").alias(take))
     few = plan.limit(BROADCAST_SOURCES + 1).count() <= BROADCAST_SOURCES
-    joined = sized.join(F.broadcast(side) if few else side, sized["source"].eqNullSafe(side["_p_source"]))
-    copies = F.col("_whole") + F.when(_order_hash(seed) <= F.col("_cut"), 1).otherwise(0)
-    return joined.select(*[sized[c] for c in sized.columns], "source_size", "target", copies.cast("long").alias("copies"))
+    joined = sized.join(F.broadcast(side) if few else side, F.col("source").eqNullSafe(F.col(p_source))).withColumn(mark, _order_hash(seed))
+    names = [*[f"`{c}`" for c in own], "source_size", "target"]
+    more = F.when(F.col(mark) <= F.col(cut), 1).otherwise(0)
+    split = F.coalesce((F.col(mark) == F.col(cut)) & (F.col(take) < F.col(ties)), F.lit(False))
+    if plan.filter("tied_taken < ties").isEmpty():
+        return joined.select(*names, (F.col(whole) + more).cast("long").alias("copies"))
+    plain = joined.filter(~split).select(*names, (F.col(whole) + more).cast("long").alias("copies"))
+    row_id = F.monotonically_increasing_id()
+    tied = materialize(joined.filter(split).withColumn(row, row_id).withColumn(part, F.shiftright(row, 33)), "mix-ties")
+    before = Window.partitionBy(p_source).orderBy(part).rowsBetween(Window.unboundedPreceding, -1)  # a row a partition
+    starts = tied.groupBy(p_source, part).agg(F.count(F.lit(1)).alias(n)).select(F.col(p_source).alias("_s"), F.col(part).alias("_q"), F.coalesce(F.sum(n).over(before), F.lit(0)).alias(n))
+    placed = tied.join(starts, F.col(p_source).eqNullSafe(F.col("_s")) & (F.col(part) == F.col("_q")))
+    place = F.row_number().over(Window.partitionBy(p_source, part).orderBy(row)) + F.col(n)
+    dealt = placed.withColumn(n, place).select(*names, (F.col(whole) + F.when(F.col(n) <= F.col(take), 1).otherwise(0)).cast("long").alias("copies"))
+    return plain.unionByName(dealt)
 
 
 def mix(docs: DataFrame, weights: tuple[int, ...] = (1, 2, 3), max_epochs: int = 3, seed: int = 7) -> DataFrame:

@@ -29,7 +29,7 @@ o AS (
     d.source, md5('7:' || coalesce(d.doc_id::VARCHAR, 'null') || ':' || d.size) AS mark
   FROM d JOIN e ON d.source IS NOT DISTINCT FROM e.source
 ), c AS (
-  SELECT *, sum(size) OVER (PARTITION BY source ORDER BY mark) - sum(size) OVER (PARTITION BY source, mark) AS start FROM h
+  SELECT *, sum(size) OVER (PARTITION BY source ORDER BY mark) - sum(size) OVER (PARTITION BY source, mark) + size * (row_number() OVER (PARTITION BY source, mark) - 1) AS start FROM h
 )
 SELECT doc_id, size, source_size, target, (size * (whole + CASE WHEN start < rest THEN 1 ELSE 0 END))::BIGINT AS taken FROM c
 """
