@@ -2,9 +2,9 @@
 
 Character n-gram counts by language, smoothed, give each word a likelihood under each
 language. A document is a mixture: expectation-maximisation estimates how much of it each
-language of a set accounts for, and the set grows from the best single language only
-while the likelihood rises by more than a penalty. The language with the largest share is
-the prediction, and that share its score.
+language of a set accounts for, and the set grows from the best single language, by the
+language that raises the likelihood most, only while it rises by more than a penalty. The
+language with the largest share is the prediction, and that share its score.
 """
 
 from __future__ import annotations
@@ -96,7 +96,7 @@ class Model:
 
 
 def train(docs: DataFrame, docs_per_language: int = DOCS_PER_LANGUAGE) -> Model:
-    """Learn from ``docs(doc_id, text, lang)``; rows with null lang or text are left out.
+    """Learn from ``docs(doc_id, text, lang)``; rows with null lang are left out, and null texts add nothing.
 
     One pass over (doc_id, lang) counts the languages; a hash then draws up to about
     ``docs_per_language`` documents of each, whole, and their n-grams are counted where
@@ -152,7 +152,7 @@ class _Words:
     def __init__(self, model: Model):
         self.model, self.known = model, _Known()
         self.rows = np.zeros((0, len(model.languages)))
-        self.lettered = np.zeros(0, bool)
+        self.lettered, self.chance = np.zeros(0, bool), np.zeros(0)
 
     def update(self) -> None:
         """Fill in the rows of tokens that came since."""
@@ -164,13 +164,15 @@ class _Words:
             grams = np.bincount(owner, minlength=len(part)).astype(float)
             sums = np.stack([np.bincount(owner, self.model.log_p[buckets, k], len(part)) for k in range(len(self.model.languages))], axis=1)
             parts.append(sums * np.minimum(1.0, GRAMS_COUNTED / np.maximum(grams, 1))[:, None])
+            # The same were every n-gram as likely as any other: what no language is needed for.
+            self.chance = np.concatenate([self.chance, np.minimum(grams, GRAMS_COUNTED) * -np.log(BUCKETS)])
             self.lettered = np.concatenate([self.lettered, grams > 0])
         self.rows = np.concatenate(parts)
         fresh.clear()
 
 
-def _mixtures(logs: np.ndarray, counts: np.ndarray, starts: np.ndarray, words: np.ndarray) -> np.ndarray:
-    """Share of each language in each document.
+def _mixtures(logs: np.ndarray, counts: np.ndarray, starts: np.ndarray, words: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Share of each language in each document, and the log-likelihood reached.
 
     logs: word rows of all documents, one after the other, by language; counts: how often
     each occurs; starts: each document's first row; words: its sum of counts.
@@ -188,39 +190,59 @@ def _mixtures(logs: np.ndarray, counts: np.ndarray, starts: np.ndarray, words: n
         rows = np.concatenate([np.arange(starts[d], starts[d] + sizes[d]) for d in todo])
         first = np.concatenate(([0], np.cumsum(sizes[todo])[:-1]))
         owner = np.repeat(np.arange(len(todo)), sizes[todo])
-        lg, ct = logs[rows], counts[rows]
-        # The language that could raise the likelihood most, were every word free to choose it.
-        now = np.where(held[todo][owner], lg, -np.inf).max(axis=1)
-        bound = np.add.reduceat(np.maximum(lg, now[:, None]) * ct[:, None], first, axis=0)
+        # What each language could raise the likelihood to, were every word free to choose it.
+        now = np.where(held[todo][owner], logs[rows], -np.inf).max(axis=1)
+        bound = np.add.reduceat(np.maximum(logs[rows], now[:, None]) * counts[rows][:, None], first, axis=0)
         bound[held[todo]] = -np.inf
-        new = bound.argmax(axis=1)
-        wanted = PENALTY * np.log(words[todo] + 1.0)
-        hopeful = bound[np.arange(len(todo)), new] - reached[todo] > wanted  # else no shares could reach it
-        trial = held[todo].copy()
-        trial[np.arange(len(todo)), new] = True
-        top = lg.max(axis=1)
-        p = np.exp(lg - top[:, None])
-        theta = trial / trial.sum(axis=1, keepdims=True)
-        for _ in range(ROUNDS):
-            joint = p * theta[owner]
-            joint *= (ct / np.maximum(joint.sum(axis=1), 1e-300))[:, None]
-            theta = np.add.reduceat(joint, first, axis=0) / words[todo][:, None]
-        mixed = np.maximum((p * theta[owner]).sum(axis=1), 1e-300)
-        gained = np.add.reduceat((np.log(mixed) + top) * ct, first)
-        better = hopeful & (gained - reached[todo] > wanted)
-        won = todo[better]
-        held[won], shares[won], reached[won] = trial[better], theta[better], gained[better]
+        wanted = reached[todo] + PENALTY * np.log(words[todo] + 1.0)
+        gained, chosen = wanted.copy(), np.full(len(todo), -1)
+        best_shares = np.zeros((len(todo), languages))
+        for new in range(languages):
+            own = np.flatnonzero(bound[:, new] > gained)  # for others no shares could reach what they have
+            if not len(own):
+                continue
+            trial = held[todo[own]].copy()
+            trial[:, new] = True
+            reach, theta = _expectation(logs, counts, starts, sizes, words, todo[own], trial)
+            better = reach > gained[own]
+            won = own[better]
+            gained[won], chosen[won], best_shares[won] = reach[better], new, theta[better]
+        grown = np.flatnonzero(chosen >= 0)
+        won = todo[grown]
+        held[won, chosen[grown]] = True
+        shares[won], reached[won] = best_shares[grown], gained[grown]
         todo = won[held[won].sum(axis=1) < languages]
-    return shares
+    return shares, reached
+
+
+def _expectation(logs: np.ndarray, counts: np.ndarray, starts: np.ndarray, sizes: np.ndarray, words: np.ndarray, docs: np.ndarray, trial: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(log-likelihood, shares) of ``docs`` under mixtures of their ``trial`` languages."""
+    rows = np.concatenate([np.arange(starts[d], starts[d] + sizes[d]) for d in docs])
+    first = np.concatenate(([0], np.cumsum(sizes[docs])[:-1]))
+    owner = np.repeat(np.arange(len(docs)), sizes[docs])
+    lg, ct = logs[rows], counts[rows]
+    top = np.where(trial[owner], lg, -np.inf).max(axis=1)
+    p = np.where(trial[owner], np.exp(np.minimum(lg - top[:, None], 0)), 0)
+    theta = trial / trial.sum(axis=1, keepdims=True)
+    for _ in range(ROUNDS):
+        joint = p * theta[owner]
+        joint *= (ct / np.maximum(joint.sum(axis=1), 1e-300))[:, None]
+        theta = np.add.reduceat(joint, first, axis=0) / words[docs][:, None]
+    mixed = np.maximum((p * theta[owner]).sum(axis=1), 1e-300)
+    return np.add.reduceat((np.log(mixed) + top) * ct, first), theta
 
 
 def predict(df: DataFrame, model: Model, text: str = "text") -> DataFrame:
-    """All columns of ``df`` with ``lang_pred``, ``score`` and ``mixture`` (shares by language). Map only.
-
-    A text that is null or has no letter is ``und`` with score 0; so is all if the model knows no language.
-    Columns of the new names are replaced.
+    """All columns of ``df`` with ``lang_pred``, ``score``, ``mixture`` (shares by language) and ``fit``. Map only.
+
+    ``fit`` is how much likelier a word of the text is under its mixture than were all
+    n-grams alike, as a mean logarithm: above 0 for writing in a known language, below for
+    letters in no order or in a script never learnt. A text that is null or has no letter
+    is ``und`` with score 0 and no fit; so is all if the model knows no language. Whole
+    texts are read, whatever their length; repeated rows are treated alike; an empty table
+    gives an empty result. Columns of the new names are replaced.
     """
-    df = df.drop("lang_pred", "score", "mixture")
+    df = df.drop("lang_pred", "score", "mixture", "fit")
     # BUCKETS numbers for each of at most MAX_LANGUAGES, as plain arrays: workers need not know this package.
     shipped = df.sparkSession.sparkContext.broadcast((model.languages, model.log_p))
 
@@ -228,7 +250,7 @@ def predict(df: DataFrame, model: Model, text: str = "text") -> DataFrame:
         model = Model(*shipped.value)
         names, known = model.languages, _Words(model)
 
-        def shares(texts: list[str]) -> np.ndarray:
+        def shares(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
             nonlocal known
             if len(known.known) > _CACHED_WORDS:
                 known = _Words(model)
@@ -239,12 +261,14 @@ def predict(df: DataFrame, model: Model, text: str = "text") -> DataFrame:
             ok = [known.lettered[a] for a in at]
             starts = np.concatenate(([0], np.cumsum([int(o.sum()) for o in ok])[:-1])).astype(np.int64)
             n = np.concatenate([np.fromiter(s.values(), np.float64, len(s))[o] for s, o in zip(seen, ok)])
-            return _mixtures(known.rows[np.concatenate([a[o] for a, o in zip(at, ok)])], n, starts, np.add.reduceat(n, starts))
+            rows, words = np.concatenate([a[o] for a, o in zip(at, ok)]), np.add.reduceat(n, starts)
+            found, reached = _mixtures(known.rows[rows], n, starts, words)
+            return found, (reached - np.add.reduceat(known.chance[rows] * n, starts)) / words
 
         for b in batches:
             texts = b.column(b.schema.get_field_index(text)).to_pylist()
             lettered = [i for i, t in enumerate(texts) if t and names and has_letter(t.lower())]
-            predicted, score, mixtures = [UNDETERMINED] * len(texts), np.zeros(len(texts)), [[] for _ in texts]
+            predicted, score, mixtures, fits = [UNDETERMINED] * len(texts), np.zeros(len(texts)), [[] for _ in texts], [None] * len(texts)
             at = 0
             while at < len(lettered):  # about a megabyte of text at a time
                 end, size = at, 0
@@ -252,18 +276,18 @@ def predict(df: DataFrame, model: Model, text: str = "text") -> DataFrame:
                     size += len(texts[lettered[end]])
                     end += 1
                 part = lettered[at:end]
-                for i, s in zip(part, shares([texts[i] for i in part])):
-                    k = int(s.argmax())
+                for i, s, gain in zip(part, *shares([texts[i] for i in part])):
+                    k, fits[i] = int(s.argmax()), float(gain)
                     predicted[i], score[i] = names[k], min(1.0, s[k])
                     mixtures[i] = [(names[j], float(s[j])) for j in np.flatnonzero(s > 0)]
                 at = end
             yield pa.RecordBatch.from_arrays(
-                [*b.columns, pa.array(predicted, pa.string()), pa.array(score), pa.array(mixtures, pa.map_(pa.string(), pa.float64()))],
-                names=[*b.schema.names, "lang_pred", "score", "mixture"],
+                [*b.columns, pa.array(predicted, pa.string()), pa.array(score), pa.array(mixtures, pa.map_(pa.string(), pa.float64())), pa.array(fits, pa.float64())],
+                names=[*b.schema.names, "lang_pred", "score", "mixture", "fit"],
             )
 
     fields = "".join(f"`{f.name}` {f.dataType.simpleString()}, " for f in df.schema)
-    return df.mapInArrow(run, f"{fields}lang_pred string, score double, mixture map<string,double>")
+    return df.mapInArrow(run, f"{fields}lang_pred string, score double, mixture map<string,double>, fit double")
 
 
 def language_report(docs: DataFrame) -> DataFrame:
@@ -271,4 +295,4 @@ def language_report(docs: DataFrame) -> DataFrame:
     held_out = crc32_remainder(F.col("doc_id"), 4) == 2
     model = train(docs.select("doc_id", "lang", "text").filter(~held_out))
     narrow = docs.select("doc_id", held_out.alias("held_out"), "text")
-    return predict(narrow, model).select("doc_id", "held_out", "lang_pred", "score", "mixture")
+    return predict(narrow, model).select("doc_id", "held_out", "lang_pred", "score", "mixture", "fit")
