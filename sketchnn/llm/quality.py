@@ -19,6 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from sketchnn.llm.columns import crc32_remainder
+from sketchnn.plans.storage import materialize
 
 BUCKETS = 1 << 17
 LENGTHS = (3, 4, 5)
@@ -27,6 +28,8 @@ EPOCHS = 12
 RATE = 0.4
 #: Training uses about so many labelled documents at most, drawn by hash, each whole.
 TRAINING_ROWS = 3000
+#: And about so many distinct features of them in all: what the driver holds while it trains, at 16 bytes each.
+TRAINING_FEATURES = 1 << 24
 _CACHED_TOKENS = 300_000
 _FRESH_TOKENS = 50_000
 
@@ -111,13 +114,15 @@ def fit(rows: list[tuple[int, np.ndarray, np.ndarray]], seed: int = 13) -> Model
     return Model((vectors @ (classes[1] - classes[0])).astype(np.float64))
 
 
-def train(docs: DataFrame, labels: DataFrame, rows: int = TRAINING_ROWS) -> Model:
+def train(docs: DataFrame, labels: DataFrame, rows: int = TRAINING_ROWS, most_features: int = TRAINING_FEATURES) -> Model:
     """Learn ``labels(doc_id, label)`` on ``docs(doc_id, text)`` from a hash-drawn sample of about ``rows`` labelled documents.
 
     Labels are counted and thinned before they meet the documents, so the sample (bounded
     by ``rows``, not by the input) is what is broadcast; each sampled document is read whole
-    and turned into feature counts where it is. Null labels are left out; a doc_id labelled
-    twice counts once, with its larger label. Without any label every score is one half.
+    and turned into feature counts where it is. Only as many documents, in the order of a
+    hash, reach the driver as have ``most_features`` distinct features in all and are
+    ``2 * rows`` at most, so very long texts and repeated ids cannot fill it. Null labels
+    are left out; a doc_id labelled twice counts once, with its larger label. Without any label every score is one half.
     """
     known = labels.filter("label is not null").groupBy("doc_id").agg(F.max("label").alias("label"))
     total, parts = known.count(), 1 << 20
@@ -135,7 +140,15 @@ def train(docs: DataFrame, labels: DataFrame, rows: int = TRAINING_ROWS) -> Mode
             )
 
     joined = docs.select("doc_id", "text").join(F.broadcast(sample), "doc_id").select("label", "text")
-    table = joined.mapInArrow(count, "label int, at array<int>, n array<int>").toArrow()
+    counted = materialize(joined.mapInArrow(count, "label int, at array<int>, n array<int>").withColumn("mark", F.xxhash64("at", "n", "label")), "features")
+    marks = counted.groupBy("mark").agg(F.sum(F.size("at")).alias("size"), F.count(F.lit(1)).alias("rows"))
+    held, last = np.zeros(2), None
+    for r in marks.orderBy("mark").limit(2 * rows).collect():
+        held += (r["size"], r["rows"])
+        if last is not None and (held[0] > most_features or held[1] > 2 * rows):
+            break
+        last = r["mark"]
+    table = counted.filter(F.col("mark") <= F.lit(last)).select("label", "at", "n").limit(2 * rows).toArrow()
     unpack = lambda c: [x.values.to_numpy(zero_copy_only=False) for x in table[c]]
     rows_in = list(zip(table["label"].to_pylist(), unpack("at"), unpack("n")))
     # The order in which rows arrive differs between runs; training must not.
@@ -171,7 +184,9 @@ class _Tokens(dict):
 def score(df: DataFrame, model: Model, text: str = "text") -> DataFrame:
     """All columns of ``df`` but ``text``, and ``score``: the probability of class 1 for the whole text. Map only.
 
-    Null and empty texts have the score of a text without words. A column called score is replaced.
+    Null and empty texts have the score of a text without words; long texts are scored
+    whole, about a megabyte at a time; repeated rows are treated alike; an empty table gives
+    an empty result. A column called score is replaced.
     """
     df = df.drop("score")
     kept = [c for c in df.columns if c != text]
