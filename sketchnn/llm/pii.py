@@ -5,7 +5,14 @@ calendar dates and e-mail addresses are found, validated, and each replaced by a
 its own kind and format: a Feistel network adds, symbol by symbol and modulo the symbol's
 alphabet, a keyed hash of one half to the other half, and back, so it permutes the values
 of a format. Equal values get equal pseudonyms whatever the document or the separators,
-and the holder of the key can undo them. What fails validation stays as it is.
+and the holder of the key can undo them. What fails validation stays as it is, but for
+telephone numbers: those of the shape that no exchange hands out are permuted among
+themselves, as they may still be somebody's.
+
+Formats covered: card numbers of 13 to 19 digits in groups of 4-4-4-n or one run, social
+security numbers 3-2-4, telephone numbers with country code +1, IPv4 addresses without leading
+zeros, dates year-month-day of 1900 to 2099, e-mail addresses (the local part is replaced).
+Other countries' and day-first formats are not matched.
 """
 
 from __future__ import annotations
@@ -16,8 +23,8 @@ from pyspark.sql import functions as F
 from sketchnn.llm.columns import free_name
 
 ROUNDS = 8
-#: A value outside the valid part of its format is permuted again, so many times at most.
-WALK = 40
+#: A value outside its own part of its format (valid or not) is permuted again, so many times at most.
+WALK = 160
 
 # What each kind looks like, most specific first. A number that goes on with
 # more digits, or with a point and digits, is none.
@@ -31,6 +38,8 @@ PATTERNS = {
     "card": _EDGE + r"(?:[0-9]{4}[ -][0-9]{4}[ -][0-9]{4}[ -][0-9]{1,7}|[0-9]{13,19})" + _END,
 }
 ANY = "|".join(PATTERNS.values())
+#: Every match of ANY holds a match of this, which is far cheaper to look for.
+HINT = r"@|[0-9]{3}|[0-9]\.[0-9]"
 # Years in which a date counts as one, as days since 1970-01-01 of their first and after their last day.
 FIRST_DAY, DAYS = -25567, 73049  # 1900-01-01 to 2099-12-31
 # Days as a pair of numbers, one below each of these; their product is the least that holds DAYS.
@@ -124,6 +133,12 @@ def _ssn_valid(d: Column) -> Column:
     return (area != "000") & (area != "666") & (area < "900") & (F.substring(d, 4, 2) != "00") & (F.substring(d, 6, 4) != "0000")
 
 
+def _phone_valid(d: Column) -> Column:
+    """Whether ten digits can be a number of the +1 plan: area and exchange begin with 2 to 9 and do not end in 11."""
+    part = lambda at: (F.substring(d, at, 1) >= "2") & (F.substring(d, at + 1, 2) != "11")
+    return part(1) & part(4)
+
+
 def _day(digits: Column) -> Column:
     """Days since FIRST_DAY of eight digits, null if they are no date of the years covered."""
     day = F.unix_date(F.try_to_date(F.concat_ws("-", F.substring(digits, 1, 4), F.substring(digits, 5, 2), F.substring(digits, 7, 2)), "yyyy-MM-dd")) - FIRST_DAY
@@ -141,7 +156,9 @@ def pseudonym(match: Column, key: str, undo: bool = False) -> Column:
         return F.transform(F.array(F.concat(new, check)), lambda d: _fill(match, d))[0]
 
     def phone() -> Column:
-        return F.transform(F.array(F.concat(F.substr(digits, F.lit(1), F.lit(1)), feistel(F.substr(digits, F.lit(2), F.lit(10)), key, "phone", undo))), lambda d: _fill(match, d))[0]
+        own = F.substr(digits, F.lit(2), F.lit(10))
+        moved = _walk(own, lambda d: feistel(d, key, "phone", undo), lambda d: _phone_valid(d) == _phone_valid(own))
+        return F.transform(F.array(F.concat(F.substr(digits, F.lit(1), F.lit(1)), moved)), lambda d: _fill(match, d))[0]
 
     def ssn() -> Column:
         return F.transform(F.array(_walk(digits, lambda d: feistel(d, key, "ssn", undo), _ssn_valid)), lambda d: _fill(match, d))[0]
@@ -172,7 +189,7 @@ def pseudonym(match: Column, key: str, undo: bool = False) -> Column:
         ("email", at > 0, email), ("phone", F.startswith(match, F.lit("+")), phone),
         ("date", F.regexp_like(match, F.lit(r"^[0-9]{4}([-/])[0-9]{2}\1[0-9]{2}$")) & _day(digits).isNotNull(), date),
         ("ssn", F.regexp_like(match, F.lit("^[0-9]{3}-[0-9]{2}-[0-9]{4}$")) & _ssn_valid(digits), ssn),
-        ("ip", F.regexp_like(match, F.lit(r"^[0-9]+\.")) & F.forall(octets, lambda o: o < 256), ip),
+        ("ip", F.regexp_like(match, F.lit(r"^(?:(?:0|[1-9][0-9]{0,2})(?:\.|$)){4}$")) & F.forall(octets, lambda o: o < 256), ip),
         ("card", F.regexp_like(match, F.lit(r"^[0-9][0-9 -]*$")) & F.length(digits).between(13, 19) & (luhn_sum(digits, 1) % 10 == 0), card),
     ]
     out = F.struct(F.lit(None).cast("string").alias("kind"), match.alias("value"))
@@ -181,16 +198,20 @@ def pseudonym(match: Column, key: str, undo: bool = False) -> Column:
     return out
 
 
-def pseudonymise(df: DataFrame, text: str = "text", key: str = "pseudonyms", found: str = "found", undo: bool = False) -> DataFrame:
+def pseudonymise(df: DataFrame, key: str, text: str = "text", found: str = "found", undo: bool = False) -> DataFrame:
     """``df`` with ``text`` pseudonymised and ``found``: struct(kind, value) of each replacement, in order, with its new value. Map only.
 
-    Null texts stay null with nothing found; whole texts are read, whatever their length.
-    A column called ``found`` is replaced. ``undo`` turns pseudonyms under the same key back, for texts that ``pseudonymise`` made.
+    ``key`` is a secret of the caller; an empty one is refused. Null texts stay null with
+    nothing found; whole texts are read, whatever their length; repeated rows are treated
+    alike; an empty table gives an empty result. A column called ``found`` is replaced. ``undo`` turns pseudonyms under the same key back, for texts that ``pseudonymise`` made.
     """
+    if not key:
+        raise ValueError("pseudonyms need a secret key")
     df = df.drop(found)
     parts, made = free_name(df, "_parts"), free_name(df, "_made")
     whole = F.col(f"`{text}`")
-    matches = F.transform(F.regexp_extract_all(whole, F.lit(ANY), F.lit(0)), lambda m: pseudonym(m, key, undo))
+    hinted = F.when(F.regexp_like(whole, F.lit(HINT)), whole).otherwise(F.when(whole.isNotNull(), F.lit("")))
+    matches = F.transform(F.regexp_extract_all(hinted, F.lit(ANY), F.lit(0)), lambda m: pseudonym(m, key, undo))
     between = F.when(F.size(made) > 0, F.split(whole, ANY, -1))
     joined = F.concat(
         F.array_join(F.zip_with(F.slice(F.col(parts), 1, F.size(made)), F.col(made), lambda p, m: F.concat(p, m["value"])), ""),
@@ -201,9 +222,9 @@ def pseudonymise(df: DataFrame, text: str = "text", key: str = "pseudonyms", fou
     return out.withColumn(found, valid).withColumn(text, F.when(F.size(made) > 0, joined).otherwise(whole)).drop(parts, made)
 
 
-def pseudonym_report(docs: DataFrame) -> DataFrame:
+def pseudonym_report(docs: DataFrame, key: str) -> DataFrame:
     """doc_id, the pseudonymised text, and how many values of each kind were replaced."""
-    done = pseudonymise(docs.select("doc_id", "text"))
+    done = pseudonymise(docs.select("doc_id", "text"), key)
 
     def count(kind: str) -> Column:
         return F.size(F.filter("found", lambda m: m["kind"] == kind)).alias(f"n_{kind}")

@@ -47,7 +47,8 @@ def op8_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op9_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return pii.pseudonym_report(_table(spark, sf_dir, "documents"))
+    # A key for the synthetic tables only; real ones come from the caller's secrets.
+    return pii.pseudonym_report(_table(spark, sf_dir, "documents"), "synthetic tables")
 
 
 def op10_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
