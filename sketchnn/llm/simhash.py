@@ -48,7 +48,11 @@ def shingle_hashes(text: str | None, words: int, seed: int = 42) -> np.ndarray:
 
 def fingerprint(text: str | None, words: int = 4, seed: int = 42) -> int:
     """The fingerprint as an unsigned integer. No words (or null): zero; fewer than a shingle: their whole sequence counts."""
-    hashes = shingle_hashes(text, words, seed)
+    return majority(shingle_hashes(text, words, seed))
+
+
+def majority(hashes: np.ndarray) -> int:
+    """The bits set in over half of the hashes; zero if there are none."""
     if not len(hashes):
         return 0
     ones = np.zeros(BITS, np.int64)
@@ -186,7 +190,8 @@ def near_duplicates(docs: DataFrame, radius: int = 4, words: int = 4) -> DataFra
     Fingerprints within ``radius`` bits link; a component is all that links reach, and its
     id is its smallest doc_id (null ids count only where there is no other). Copies share
     a fingerprint and meet as one node. Texts without words have fingerprint zero and link
-    like any other. Repeated rows are kept; an empty table gives an empty result.
+    like any other. Repeated rows are kept; an empty table gives an empty result. Whole
+    texts are read, whatever their length; other columns of ``docs`` are not.
     """
     narrow = docs.select("doc_id", *row_key(F.col("doc_id"), F.col("text")), "text")
     marked = materialize(with_fingerprint(narrow, "text", words), "fingerprints")

@@ -1,9 +1,12 @@
-"""Near duplicates by the Jaccard similarity of word shingles: minhash bands find candidates, exact sets decide.
-
-Texts with the same set of shingles are one node. Each node has BANDS keys, each of ROWS
-minima; two nodes of similarity s share a key with probability 1 - (1 - s^ROWS)^BANDS,
-which at 0.8 leaves out 5 pairs in 100 million. No candidate counts before its
-similarity is computed from the whole sets, and no bucket is capped.
+"""Near duplicates by the Jaccard similarity of word shingles: candidates from covering SimHash tables and from minhash bands, decided by exact sets.
+
+Texts with the same set of shingles are one node. The covering tables of ``simhash`` give
+all pairs of nodes whose fingerprints differ in RADIUS bits or fewer. But sets of
+similarity 0.8 differ in about ten bits of 64, and tables that cover so many would be
+thousands; so each node also has BANDS keys, each of ROWS minima: two nodes of similarity
+s share a key with probability 1 - (1 - s^ROWS)^BANDS, which at 0.8 leaves out 5 pairs in
+100 million. No candidate counts before its similarity is computed from the whole sets,
+and no bucket is capped.
 """
 
 from __future__ import annotations
@@ -17,24 +20,21 @@ from pyspark.sql import functions as F
 
 from sketchnn.llm.columns import row_key
 from sketchnn.llm.components import component_roots
-from sketchnn.llm.simhash import one_of_each, shingle_hashes
+from sketchnn.llm.simhash import covering_links, majority, one_of_each, shingle_hashes
 from sketchnn.plans.storage import materialize
 
 WORDS = 5
 #: The least similarity, as a fraction of whole numbers, so that a pair on the line counts.
 AT_LEAST = (4, 5)
 BANDS, ROWS = 32, 4
+#: Differing bits that the covering tables reach.
+RADIUS = 4
 
 _RNG = np.random.default_rng(42)
 _FLIPS, _FACTORS = (_RNG.integers(0, 1 << 64, BANDS * ROWS, np.uint64) for _ in range(2))
 _FACTORS |= np.uint64(1)
 
 
-def shingle_set(text: str | None, words: int = WORDS) -> np.ndarray:
-    """Hashes of the distinct shingles, sorted. No words: none; fewer than a shingle: their whole sequence counts."""
-    return np.unique(shingle_hashes(text, words))
-
-
 def band_keys(hashes: np.ndarray) -> list[int]:
     """Signed keys of a set's bands; an empty set has none."""
     import xxhash
@@ -48,9 +48,9 @@ def band_keys(hashes: np.ndarray) -> list[int]:
 
 
 def _with_sets(df: DataFrame, words: int, bands: bool) -> DataFrame:
-    """``df`` with, for ``text``, ``node`` (hash of the set), ``size`` and either ``keys`` or the set itself as ``shingles``. Map only."""
+    """``df`` with, for ``text``, ``node`` (hash of the set), ``size`` and either ``keys`` and ``fp`` or the set itself as ``shingles``. Map only."""
     kept = [c for c in df.columns if c != "text"]
-    last = "keys" if bands else "shingles"
+    last = ["keys", "fp"] if bands else ["shingles"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import xxhash
@@ -58,13 +58,16 @@ def _with_sets(df: DataFrame, words: int, bands: bool) -> DataFrame:
         for whole in batches:
             for at in range(0, whole.num_rows, 256):
                 b = whole.slice(at, 256)
-                sets = [shingle_set(t.as_py(), words) for t in b.column(b.schema.get_field_index("text"))]
+                hashes = [shingle_hashes(t.as_py(), words) for t in b.column(b.schema.get_field_index("text"))]
+                sets = [np.unique(h) for h in hashes]
                 nodes = np.array([xxhash.xxh64_intdigest(s.tobytes(), 7) for s in sets], np.uint64).view(np.int64)
-                lists = pa.array([band_keys(s) if bands else s.view(np.int64) for s in sets], pa.list_(pa.int64()))
-                yield pa.RecordBatch.from_arrays([*[b.column(b.schema.get_field_index(c)) for c in kept], pa.array(nodes), pa.array([len(s) for s in sets], pa.int32()), lists], names=[*kept, "node", "size", last])
+                more = [pa.array([band_keys(s) if bands else s.view(np.int64) for s in sets], pa.list_(pa.int64()))]
+                if bands:
+                    more.append(pa.array(np.fromiter(map(majority, hashes), np.uint64, len(hashes)).view(np.int64)))
+                yield pa.RecordBatch.from_arrays([*[b.column(b.schema.get_field_index(c)) for c in kept], pa.array(nodes), pa.array([len(s) for s in sets], pa.int32()), *more], names=[*kept, "node", "size", *last])
 
     fields = "".join(f"`{f.name}` {f.dataType.simpleString()}, " for f in df.schema if f.name != "text")
-    return df.mapInArrow(run, f"{fields}node bigint, size int, {last} array<bigint>")
+    return df.mapInArrow(run, f"{fields}node bigint, size int, {last[0]} array<bigint>" + (", fp bigint" if bands else ""))
 
 
 def _sizes_allow(one: str, other: str):
@@ -85,20 +88,32 @@ def _verified(pairs: DataFrame, docs: DataFrame, marked: DataFrame, words: int)
     return pairs.join(left, "a").join(right, "b").filter(both * (p + q) >= (F.size("sa") + F.size("sb")) * p).select("a", "b")
 
 
+def _within_radius(nodes: DataFrame) -> DataFrame:
+    """(node, head): pairs that join all of ``nodes(node, fp)`` whose fingerprints the covering tables link. A fingerprint's nodes are joined by its least one."""
+    heads = materialize(nodes.groupBy("fp").agg(F.min("node").alias("head")), "marks")
+    alike = nodes.join(heads, "fp").filter("node <> head").select("node", "head")
+    links = covering_links(heads.select("fp"), RADIUS)
+    ends = [heads.select(F.col("fp").alias(c), F.col("head").alias(h)) for c, h in (("a", "node"), ("b", "head"))]
+    return alike.union(links.join(ends[0], "a").join(ends[1], "b").select("node", "head"))
+
+
 def similar_documents(docs: DataFrame, words: int = WORDS) -> DataFrame:
     """doc_id, key columns, ``node``, and ``root``: the group of each row of ``docs(doc_id, text)``, all that pairs of similarity AT_LEAST reach.
 
-    First each bucket's nodes are held against one of them, which joins large groups by as
-    many pairs as they have members; then against all nodes of the bucket that are still in other groups.
+    First the covering tables' pairs are decided, and each bucket's nodes held against one
+    of them, which joins large groups by as many pairs as they have members; then against
+    all nodes of the bucket that are still in other groups. Null and empty texts have the
+    empty set and are one group; repeated rows are kept; an empty table gives an empty result.
     """
     narrow = docs.select("doc_id", *row_key(F.col("doc_id"), F.col("text")), "text")
     marked = materialize(_with_sets(narrow, words, True), "shingled")
-    nodes = materialize(marked.groupBy("node").agg(F.first("size").alias("size"), F.first("keys").alias("keys")), "nodes")
+    nodes = materialize(marked.groupBy("node").agg(F.first("size").alias("size"), F.first("keys").alias("keys"), F.min("fp").alias("fp")), "nodes")
     dealt = nodes.select("node", "size", F.explode("keys").alias("bucket"))
     heads = dealt.groupBy("bucket").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct(F.xxhash64("bucket", "node"), "node", "size")).alias("h")).filter("n > 1")
     hits = materialize(dealt.join(heads, "bucket").select("bucket", "node", "size", F.col("h.node").alias("head"), F.col("h.size").alias("head_size")), "buckets")
     pair = lambda a, b: (F.least(a, b).alias("a"), F.greatest(a, b).alias("b"))
-    stars = materialize(hits.filter("node <> head").filter(_sizes_allow("size", "head_size")).select(*pair("node", "head")).distinct(), "pairs")
+    banded = hits.filter("node <> head").filter(_sizes_allow("size", "head_size")).select(*pair("node", "head"))
+    stars = materialize(banded.union(_within_radius(nodes.select("node", "fp")).select(*pair("node", "head"))).distinct(), "pairs")
     links = materialize(_verified(stars, docs, marked, words), "similar")
     roots = materialize(component_roots(links), "roots")
     placed = hits.join(roots, "node", "left").select("bucket", "node", "size", F.coalesce("root", "node").alias("root"))
@@ -109,7 +124,7 @@ def similar_documents(docs: DataFrame, words: int = WORDS) -> DataFrame:
     crossed = materialize(crossed.select(*pair("node", "o_node")).distinct().join(stars, ["a", "b"], "left_anti"), "pairs")
     more = materialize(_verified(crossed, docs, marked, words), "similar")
     roots = component_roots(links.union(more)) if not more.isEmpty() else roots
-    return marked.drop("keys", "size").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    return marked.drop("keys", "size", "fp").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
 
 
 def keep_one(docs: DataFrame, words: int = WORDS) -> DataFrame:

@@ -39,6 +39,18 @@ def test_stages_against_brute_force(spark):
     assert decontam.QUERY_WORDS > 0
 
 
+def test_language_stage_decides_by_its_model(spark):
+    """Letters in no order and scripts never learnt go, writing stays; without labels all texts with a letter stay."""
+    sf_dir = "/root/testdata/sf0.001"
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text", "lang", "source", "n_chars")
+    odd = ["xqzv wkjh pqtr zzxv bnmq wrtp xkcd", "\u65e5\u672c\u8a9e\u306e\u30c6\u30ad\u30b9\u30c8", "\u042d\u0442\u043e \u0440\u0443\u0441\u0441\u043a\u0438\u0439", "12 34", None]
+    extra = spark.createDataFrame([(9000 + i, t, None, "src0", 0) for i, t in enumerate(odd)], docs.schema)
+    kept = {r.doc_id for r in corpus_pipeline.language_id(spark, docs.unionByName(extra), sf_dir).collect()}
+    assert kept == {r.doc_id for r in docs.filter(r"text rlike '\\p{L}'").collect()} and len(kept) > 190
+    bare = corpus_pipeline.language_id(spark, docs.unionByName(extra).selectExpr("doc_id", "text", "string(null) as lang", "source", "n_chars"), sf_dir)
+    assert {r.doc_id for r in bare.collect()} == kept | {9000, 9001, 9002}
+
+
 def test_run_and_empty(spark):
     whole = corpus_pipeline.run(spark, "/root/testdata/sf0.001")
     assert whole.count() > 0 and {"doc_id", "shard", "slot"} <= set(whole.columns)

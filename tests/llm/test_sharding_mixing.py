@@ -100,3 +100,20 @@ def test_mix(spark):
     assert mixing.mix_report(df.withColumn("text", F.lit(""))).filter("taken > 0 or target > 0").count() == 0
     assert mixing.mix(df.withColumn("copies", F.lit(-1))).filter("copies < 0").count() == 0
     assert math.isclose(sum(target.values()), sum(sizes))
+
+
+@pytest.mark.parametrize("copies", [1, 1000])
+def test_alike_rows_are_split_at_the_cut(spark, copies):
+    """A source of alike rows misses its target by less than a document, whatever the partitions; other columns stay theirs."""
+    rows = [(1, "ten words " * 5, "a")] * 1000 + [(i, "one two three", "b") for i in range(2000)] + [(None, "x y", "c")] * copies
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string").selectExpr("*", "1 as _part", "2 as _row")
+    for frame in (df.repartition(7), df.coalesce(1)):
+        taken, targets = defaultdict(int), {}
+        out = mixing.mix(frame)
+        assert {"_part", "_row"} <= set(out.columns) and out.count() == len(rows)
+        for r in out.collect():
+            assert 0 <= r.copies <= 3
+            taken[r.source] += r.copies * r["size"]
+            targets[r.source] = r.target
+        for s, size in (("a", 10), ("b", 3), ("c", 2)):
+            assert abs(taken[s] - targets[s]) < size

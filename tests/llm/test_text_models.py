@@ -1,5 +1,7 @@
+import math
 import random
 import zlib
+from collections import Counter
 
 import numpy as np
 import pytest
@@ -47,28 +49,105 @@ def test_mixture_finds_both_languages(spark, docs):
 
 
 def test_mixture_likelihood_against_a_plain_loop():
-    """EM on one document, the batch form against one written out."""
+    """Each round tries every language outside the set; the batch form against one document at a time, written out."""
     rng = np.random.default_rng(0)
-    logs, counts = rng.normal(size=(40, 3)) * 3, rng.integers(1, 5, 40).astype(float)
-    starts, words = np.array([0, 15]), np.array([counts[:15].sum(), counts[15:].sum()])
-    got = langid._mixtures(logs, counts, starts, words)
-    for d, (a, b) in enumerate(((0, 15), (15, 40))):
+    ends = np.cumsum(rng.integers(5, 30, 40))
+    logs, counts = rng.normal(size=(ends[-1], 4)) * 3, rng.integers(1, 5, ends[-1]).astype(float)
+    starts = np.concatenate(([0], ends[:-1]))
+    words = np.add.reduceat(counts, starts)
+    got, reached_at = langid._mixtures(logs, counts, starts, words)
+    sizes = set()
+    for d, (a, b) in enumerate(zip(starts, ends)):
         lg, ct = logs[a:b], counts[a:b]
         held = [int((lg * ct[:, None]).sum(axis=0).argmax())]
-        reached, share = (lg[:, held[0]] * ct).sum(), np.eye(3)[held[0]]
-        while len(held) < 3:
-            bound = [-np.inf if k in held else (np.maximum(lg[:, held].max(axis=1), lg[:, k]) * ct).sum() for k in range(3)]
-            trial = held + [int(np.argmax(bound))]
-            t = np.full(len(trial), 1 / len(trial))
-            p = np.exp(lg[:, trial] - lg.max(axis=1, keepdims=True))
-            for _ in range(langid.ROUNDS):
-                r = p * t / (p * t).sum(axis=1, keepdims=True)
-                t = (r * ct[:, None]).sum(axis=0) / ct.sum()
-            new = ((np.log((p * t).sum(axis=1)) + lg.max(axis=1)) * ct).sum()
-            if new - reached <= langid.PENALTY * np.log(ct.sum() + 1):
+        reached, share = (lg[:, held[0]] * ct).sum(), np.eye(4)[held[0]]
+        while len(held) < 4:
+            tried = []
+            for new in (k for k in range(4) if k not in held):
+                trial = held + [new]
+                t, p = np.full(len(trial), 1 / len(trial)), np.exp(lg[:, trial])
+                for _ in range(langid.ROUNDS):
+                    r = p * t / (p * t).sum(axis=1, keepdims=True)
+                    t = (r * ct[:, None]).sum(axis=0) / ct.sum()
+                tried.append(((np.log((p * t).sum(axis=1)) * ct).sum(), trial, t))
+            best = max(tried, key=lambda x: x[0])
+            if best[0] - reached <= langid.PENALTY * np.log(ct.sum() + 1):
                 break
-            held, reached, share = trial, new, np.bincount(trial, t, 3)
-        assert got[d] == pytest.approx(share, abs=1e-6)
+            reached, held, share = best[0], best[1], np.bincount(best[1], best[2], 4)
+        sizes.add(len(held))
+        assert got[d] == pytest.approx(share, abs=1e-6) and reached_at[d] == pytest.approx(reached)
+    assert len(sizes) > 1
+
+
+def test_ngram_counts_and_fit_against_a_plain_loop(spark):
+    """Training counts and a text's fit from n-grams cut one by one."""
+    texts = [("aa", "ab ab c1d"), ("aa", "b\u00e9"), ("bb", "xyz 12 xy")]
+    model = langid.train(spark.createDataFrame([(i, t, n) for i, (n, t) in enumerate(texts)], "doc_id long, text string, lang string"))
+
+    def grams(token):
+        out = []
+        marked = " " + token + " "
+        for i, c in enumerate(marked):
+            if c.isalpha():
+                out += [c, *((marked[i - 1 : i + 2],) if 0 < i < len(marked) - 1 else ())]
+        out += [marked[i : i + 2] for i in range(len(marked) - 1) if any(map(str.isalpha, marked[i : i + 2]))]
+        return ["".join(c if c.isalpha() else " " for c in g) for g in out]
+
+    counts = {n: Counter(g for m, t in texts if m == n for token in t.split() for g in grams(token)) for n in ("aa", "bb")}
+    total = {n: sum(c.values()) + langid.ADD * langid.BUCKETS for n, c in counts.items()}
+    log_p = lambda g, n: math.log((counts[n][g] + langid.ADD) / total[n])
+    for k, n in enumerate(model.languages):
+        assert sorted(np.round(np.exp(model.log_p[:, k]) * total[n] - langid.ADD).astype(int))[-len(counts[n]) :] == sorted(counts[n].values())
+    token = "abc"
+    own = grams(token)
+    scale = min(1, langid.GRAMS_COUNTED / len(own))
+    best = max(scale * sum(log_p(g, n) for g in own) for n in counts)
+    chance = min(len(own), langid.GRAMS_COUNTED) * -math.log(langid.BUCKETS)
+    row = langid.predict(spark.createDataFrame([(0, token)], "doc_id long, text string"), model).first()
+    assert row.lang_pred == "aa" and row.fit == pytest.approx(best - chance)
+
+
+def test_training_equals_a_plain_gradient_descent():
+    """One bucket at a time, in lists: what the vectorised steps must give."""
+    rows = [(i % 2, np.array(sorted({0, 5 + i, 9, 100 + 3 * (i % 2)})), np.array([1, 2, 1, 3][: len({0, 5 + i, 9, 100 + 3 * (i % 2)})])) for i in range(7)]
+    model = quality.fit(rows)
+    rng = np.random.default_rng(13)
+    d = quality.DIMENSIONS
+    start = rng.uniform(-1 / d, 1 / d, (quality.BUCKETS, d)).astype(np.float32)
+    vectors = {int(b): [float(x) for x in start[b]] for _, at, _ in rows for b in at}
+    classes, steps, done = [[0.0] * d, [0.0] * d], quality.EPOCHS * len(rows), 0
+    for _ in range(quality.EPOCHS):
+        for i in rng.permutation(len(rows)):
+            y, at, n = rows[i]
+            share = [x / sum(n) for x in n]
+            rate, done = quality.RATE * (1 - done / steps), done + 1
+            hidden = [sum(s * vectors[int(b)][j] for b, s in zip(at, share)) for j in range(d)]
+            z = [sum(c * h for c, h in zip(row, hidden)) for row in classes]
+            p = [math.exp(x) / sum(map(math.exp, z)) for x in z]
+            error = [(k == y) - p[k] for k in range(2)]
+            back = [sum(error[k] * classes[k][j] for k in range(2)) for j in range(d)]
+            classes = [[classes[k][j] + rate * error[k] * hidden[j] for j in range(d)] for k in range(2)]
+            for b, s in zip(at, share):
+                vectors[int(b)] = [v + rate * min(s * len(at), 10) * g for v, g in zip(vectors[int(b)], back)]
+    for b, v in vectors.items():
+        assert model.log_odds[b] == pytest.approx(sum((one - zero) * x for zero, one, x in zip(*classes, v)), abs=1e-4)
+
+
+def test_training_sample_is_bounded(spark):
+    """Repeated ids and long texts cannot pass the bounds, and the sample is the same however rows arrive."""
+    docs = spark.createDataFrame([(i % 5, f"word{i} other{i * 7}") for i in range(400)], "doc_id long, text string")
+    labels = spark.createDataFrame([(i, i % 2) for i in range(5)], "doc_id long, label int")
+    seen = []
+    real = quality.fit
+    try:
+        quality.fit = lambda rows, seed=13: seen.append(rows) or real(rows, seed)
+        quality.train(docs, labels, rows=10)
+        quality.train(docs.repartition(7), labels, rows=10)
+        quality.train(docs, labels, most_features=100)
+    finally:
+        quality.fit = real
+    assert len(seen[0]) == 20 and all(np.array_equal(a[1], b[1]) for a, b in zip(seen[0], seen[1]))
+    assert sum(len(r[1]) for r in seen[2]) <= 100
 
 
 def test_quality_of_held_out_documents(spark, docs):

@@ -1,8 +1,10 @@
 import base64
+import datetime
 import gzip
 import hashlib
 import random
 import re
+import zlib
 
 import numpy as np
 import pytest
@@ -66,6 +68,43 @@ def test_broken_segments(spark, tmp_path):
     }
 
 
+def test_foreign_and_broken_archives(spark, tmp_path):
+    """Each fault gives a row that says so; records before it stand, and other archives are read."""
+    good = b"WARC/1.1\r\nWARC-Type: response\r\nWARC-Record-ID: <a>\r\nContent-Length: 21\r\n\r\nHTTP/1.1 200 OK\r\n\r\nhi\r\n\r\n"
+    odd = good.replace(b"<a>", b"<b>").replace(b"WARC-Type", b"X-Bytes: \xff\xfe\r\nX-Page-Id: --1\r\nWARC-Type")
+    numbers = good.replace(b"<a>", b"<n>").replace(b"WARC-Type", "WARC-Segment-Number: \u00b2\r\nX-Page-Id: 99999999999999999999\r\nWARC-Type".encode())
+    huge = good.replace(b"<a>", b"<h>").replace(b"Length: 21", b"Length: 999999999999999999")
+    whole = gzip.compress(good) + gzip.compress(odd)
+    files = {"cut.gz": whole[:-20], "bad.gz": gzip.compress(good) + b"\x1f\x8b\x08" + b"\x00" * 40, "plain": good + odd + numbers + huge, "none": b"not an archive", "length": good.replace(b"Length: 21", "Length: \u00b2".encode()), "negative": good.replace(b"Length: 21", b"Length: -5")}
+    for name, data in files.items():
+        (tmp_path / name).write_bytes(data)
+    got = {}
+    for r in warc.records_of(spark, str(tmp_path)).collect():
+        got.setdefault(r.status, []).append((r.record_id, r.page_id))
+    assert sorted(got["ok"]) == sorted([("<a>", None)] * 3 + [("<b>", None), ("<n>", None)])
+    assert len(got["broken archive"]) == 2 and len(got["no record"]) == 1 and len(got["cut short"]) == 3
+
+
+def test_each_record_is_a_member(spark, tmp_path):
+    pages = spark.createDataFrame([(i, f"http://{i}", "x" * i) for i in range(1, 9)], "page_id long, url string, html string")
+    warc.write_archives(warc.with_revisits(pages, "page_id", "url", F.col("html").cast("binary")).coalesce(1), str(tmp_path / "w"))
+    (path,) = (tmp_path / "w").glob("part*")
+    data, members = path.read_bytes(), 0
+    while data:
+        one = zlib.decompressobj(31)
+        text = one.decompress(data)
+        assert not text or (text.startswith(b"WARC/1.1") and text.endswith(b"\r\n\r\n") and text.count(b"WARC-Record-ID") == 1)
+        members, data = members + bool(text), one.unused_data
+    assert members == 8
+
+
+def test_copies_leave_a_batch_once(spark):
+    pages = spark.createDataFrame([(i, "u", "same") for i in range(500)] + [(None, "u", "same"), (7, "v", "other")], "page_id long, url string, html string").coalesce(1)
+    rows = pages.select("page_id", "url", F.col("html").cast("binary").alias("payload"))
+    assert warc._digested(rows, 0).filter("payload IS NOT NULL").count() == 3
+    assert warc._digested(rows, 5).filter("payload IS NOT NULL").count() == 502
+
+
 def luhn(digits):
     d = [int(c) for c in digits][::-1]
     return (sum(d[::2]) + sum(sum(divmod(2 * c, 10)) for c in d[1::2])) % 10
@@ -83,7 +122,7 @@ def test_pseudonyms(spark):
     rows = [(i, f"a {c} b") for i, c in enumerate(cards)] + [(100 + i, f"a {c} b") for i, c in enumerate(bad)] + [(200 + i, d) for i, d in enumerate(dates)]
     rows += [(300, cards[0] + "!!"), (301, None), (302, ""), (303, "x" * 200_000 + " 8.8.8.8"), (304, "999.1.1.1 2023-02-30 666-12-1234 1.2.3.4.5 12345678901234567890"), (305, "123-45-6789 +1 (212) 555-0100 und.34@mail7.example.com, 255.255.255.255.")]
     df = spark.createDataFrame(rows, "doc_id long, text string").withColumn("_parts", F.lit(1))
-    done = pii.pseudonymise(df).cache()
+    done = pii.pseudonymise(df, "secret").cache()
     got = {r.doc_id: (r.text, [(f.kind, f.value) for f in r.found]) for r in done.collect()}
     for i, c in enumerate(cards):
         new = re.fullmatch(r"a (\d+) b", got[i][0])[1]
@@ -95,11 +134,86 @@ def test_pseudonyms(spark):
     assert got[301] == (None, []) and got[302] == ("", []) and got[304] == (rows[-2][1], [])
     assert got[303][1][0][0] == "ip" and got[303][0].startswith("x" * 200_000)
     assert [k for k, _ in got[305][1]] == ["ssn", "phone", "email", "ip"] and got[305][0].endswith(".") and "@mail7.example.com," in got[305][0]
-    back = {r.doc_id: r.text for r in pii.pseudonymise(done.drop("found"), undo=True).collect()}
+    back = {r.doc_id: r.text for r in pii.pseudonymise(done.drop("found"), "secret", undo=True).collect()}
     assert back == dict(rows)
-    other = {r.doc_id: r.text for r in pii.pseudonymise(df, key="other").collect()}
+    other = {r.doc_id: r.text for r in pii.pseudonymise(df, "other").collect()}
     assert other[0] != got[0][0]
-    assert pii.pseudonym_report(df.limit(0)).count() == 0
+    assert pii.pseudonym_report(df.limit(0), "secret").count() == 0
+    with pytest.raises(ValueError):
+        pii.pseudonymise(df, "")
+
+
+def plain_feistel(text, key, tweak):
+    """The network written out: halves take turns in moving each digit or letter by a keyed hash of the other."""
+    half = len(text) // 2
+    sides = [text[:half], text[half:]]
+    for i in range(pii.ROUNDS):
+        own, other = sides[i % 2], sides[1 - i % 2]
+        stream = "".join(hashlib.sha256(f"{key}|{tweak}|{i}|{other}|{n}".encode()).hexdigest() for n in (0, 1))
+        moved = ""
+        for n, ch in enumerate(own):
+            by = int(stream[4 * n : 4 * n + 4], 16)
+            base, size = (48, 10) if ch.isdigit() else (97, 26) if ch.islower() else (65, 26) if ch.isupper() else (0, 0)
+            moved += chr((ord(ch) - base + by) % size + base) if size else ch
+        sides[i % 2] = moved
+    return "".join(sides)
+
+
+def plain_numbers(l, r, sides, key, tweak):
+    pair = [l, r]
+    for i in range(pii.ROUNDS):
+        by = int(hashlib.sha256(f"{key}|{tweak}|{i}|{pair[1 - i % 2]}".encode()).hexdigest()[:12], 16)
+        pair[i % 2] = (pair[i % 2] + by) % sides[i % 2]
+    return pair
+
+
+def phone_valid(d):
+    return d[0] in "23456789" and d[1:3] != "11" and d[3] in "23456789" and d[4:6] != "11"
+
+
+def plain_pseudonym(kind, digits, key="secret"):
+    if kind == "card":
+        body = plain_feistel(digits[:-1], key, "card")
+        return next(body + str(c) for c in range(10) if luhn(body + str(c)) == 0)
+    if kind == "phone":
+        new = plain_feistel(digits[1:], key, "phone")
+        while phone_valid(new) != phone_valid(digits[1:]):
+            new = plain_feistel(new, key, "phone")
+        return "1" + new
+    if kind == "ssn":
+        new = plain_feistel(digits, key, "ssn")
+        while new[:3] in ("000", "666") or new[0] == "9" or new[3:5] == "00" or new[5:] == "0000":
+            new = plain_feistel(new, key, "ssn")
+        return new
+    day = datetime.date(int(digits[:4]), int(digits[4:6]), int(digits[6:])) - datetime.date(1900, 1, 1)
+    n = day.days
+    while True:
+        l, r = plain_numbers(n // 270, n % 270, (271, 270), key, "date")
+        n = l * 270 + r
+        if n < 73049:
+            return (datetime.date(1900, 1, 1) + datetime.timedelta(n)).strftime("%Y%m%d")
+
+
+def test_pseudonyms_against_a_plain_network(spark):
+    """An independent Feistel gives the same values, whatever the separators; formats outside the rules stay."""
+    values = [("card", "4111 1111 1111 1111"), ("card", "4111-1111-1111-1111"), ("card", "4111111111111111"), ("phone", "+1 (743) 555-3824"), ("phone", "+1 743 555 3824"), ("phone", "+1-743-555-3824"),
+              ("phone", "+1 (017) 555-7713"), ("phone", "+1 (911) 555-1477"), ("ssn", "123-45-6789"), ("date", "1999-12-31"), ("date", "1999/12/31"), ("date", "2024-02-29")]
+    df = spark.createDataFrame([(i, f"see {v}, ok") for i, (_, v) in enumerate(values)] + [(90, "10.0.0.7 and 010.0.0.7 and 1.02.3.4"), (91, "Al.B-9@x.org")], "doc_id long, text string")
+    got = {r.doc_id: (r.text, [tuple(f) for f in r.found]) for r in pii.pseudonymise(df, "secret").collect()}
+    for i, (kind, v) in enumerate(values):
+        (k, new), = got[i][1]
+        assert (k, re.sub(r"\D", "", new)) == (kind, plain_pseudonym(kind, re.sub(r"\D", "", v))) and got[i][0] == f"see {new}, ok"
+        assert re.sub(r"\d", "0", new) == re.sub(r"\d", "0", v)
+    l, r = plain_numbers(10 * 256, 7, (65536, 65536), "secret", "ip")
+    assert got[90][1] == [("ip", f"{l // 256}.{l % 256}.{r // 256}.{r % 256}")] and got[90][0].endswith(" and 010.0.0.7 and 1.02.3.4")
+    assert got[91][1] == [("email", plain_feistel("Al.B-9", "secret", "email") + "@x.org")]
+    back = {r.doc_id: r.text for r in pii.pseudonymise(pii.pseudonymise(df, "secret").drop("found"), "secret", undo=True).collect()}
+    assert back == {r.doc_id: r.text for r in df.collect()}
+
+
+def test_hint_is_in_every_match():
+    for text in ("a@b.co", "+1 (212) 555-0100", "+12125550100", "2020-01-01", "123-45-6789", "1.2.3.4", "4111 1111 1111 1"):
+        assert re.search(pii.ANY, text) and re.search(pii.HINT, text)
 
 
 @pytest.mark.parametrize("equal_length", [True, False])
@@ -107,9 +221,9 @@ def test_top_k(spark, equal_length):
     rng = np.random.default_rng(0)
     x = rng.normal(size=(400, 12)) * (1 if equal_length else rng.exponential(2, size=(400, 1)))
     x[50:60] = x[50]
-    rows = [(i, v.tolist()) for i, v in enumerate(x)] + [(1000, None), (1020, [float("nan")] * 12), (1040, [None] + [0.0] * 11), (1060, [float("inf")] * 12), (1080, [0.0] * 12), (1100, [1.5, -0.25])]
+    rows = [(i, v.tolist()) for i, v in enumerate(x)] + [(1000, None), (1020, [float("nan")] * 12), (1040, [None] + [0.0] * 11), (1060, [float("inf")] * 12), (1080, [0.0] * 12), (1100, [1.5, -0.25]), (1120, [1e300] + [0.0] * 11), (1140, [1e8] * 12), (1160, [2.0**24] + [0.0] * 11)]
     df = spark.createDataFrame(rows, "vec_id long, embedding array<double>").withColumn("score", F.lit(1))
-    whole = {i: np.floor(64 * np.pad(np.array(v, float), (0, 12 - len(v)))).astype(int) for i, v in rows if v and all(e is not None and np.isfinite(e) for e in v)}
+    whole = {i: np.floor(64 * np.pad(np.array(v, float), (0, 12 - len(v)))).astype(int) for i, v in rows if v and all(e is not None and np.isfinite(e) for e in v) and i not in (1120, 1140)}
     want = set()
     for q in (i for i in whole if i % 20 == 0):
         ranked = sorted((-int(whole[q] @ v), i) for i, v in whole.items() if i != q)[:20]
