@@ -30,10 +30,18 @@ def _any_columns(stage):
 
 @_any_columns
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents with a language; those in which none can be told (no text, no letter) go."""
+    """Documents written in languages that the labelled ones teach.
+
+    Rejected: null, empty and letterless texts, and those whose words are likelier with all
+    n-grams alike than under any mixture of the languages (``fit`` below 0: letters in no
+    order, scripts never learnt). Without any label all texts with a letter stay. Whole
+    texts count; repeated rows share their fate; an empty table gives an empty one.
+    """
     model = langid.train(docs.filter(crc32_remainder(F.col("doc_id"), 4) != 2))
+    if not model.languages:
+        return docs.filter(F.regexp_like(F.col("text"), F.lit(r"\p{L}")))
     found = langid.predict(docs, model)
-    return found.filter(F.col("lang_pred") != langid.UNDETERMINED).select(*docs.columns)
+    return found.filter((F.col("lang_pred") != langid.UNDETERMINED) & (F.col("fit") >= 0)).select(*docs.columns)
 
 
 @_any_columns
@@ -44,24 +52,29 @@ def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 @_any_columns
 def similarity_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group whose sets of five-word shingles have a Jaccard similarity of 0.8 or more."""
+    """One document of each group whose sets of five-word shingles have a Jaccard similarity of 0.8 or more.
+
+    Candidates come from the covering SimHash tables and, for pairs beyond their radius,
+    from minhash bands. Of a group the row of the smallest doc_id stays, null last; texts
+    without words are one group; of rows repeated in full one stays; an empty table gives an empty one.
+    """
     return similar.keep_one(docs)
 
 
 @_any_columns
 def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that hold no window of the benchmark."""
+    """Documents that hold no window of the benchmark. Null and empty texts hold none; repeated rows go or stay together; an empty table gives an empty one."""
     return decontam.without_contaminated(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
 
 
 @_any_columns
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Each document as often as its source's share of the mix asks for."""
+    """Each row as often as its source's share of the mix asks for. Null is a source like any other; texts without words take no room and stay as their source's whole epochs say; alike rows count each; an empty table gives an empty one."""
     return mixing.repeat_rows(mixing.mix(docs), docs.columns)
 
 
 def shard(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Where each row of the mix goes: its shard and its place there."""
+    """Where each row of the mix goes: its shard by its doc_id, and its place there. Null ids share one shard, null texts have size 1, repeated rows get slots of their own; an empty table gives an empty result."""
     return sharding.shard_report(docs, SHARDS)
 
 
