@@ -4,13 +4,19 @@ from __future__ import annotations
 
 import math
 from dataclasses import dataclass
+from functools import reduce
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from sketchnn.operators.baselines.common import best, bucketed, draw, verify
+from sketchnn.operators.baselines.common import bucketed, draw, projection_range, verify
 from sketchnn.plans.storage import materialize, union_all
 
+#: Queries whose hashes (a row for each) may be broadcast at once.
+MOST_QUERIES = 2000
+
 
 def collision_prob(r: float, w: float) -> float:
     """P(two points at distance r share a bucket of width w)."""
@@ -45,22 +51,34 @@ def plan_counts(c: float = 4.0, beta: float = 0.00242, w: float = 1.0, delta: fl
     return CountPlan(m, max(1, math.ceil(share * m * threshold_scale)), step, w, beta)
 
 
-def hash_table(base: DataFrame, plan: CountPlan, d: int, seed: int = 7) -> DataFrame:
+def _spread(frames: list[tuple[DataFrame, str]], plan: CountPlan, d: int, seed: int) -> tuple[np.ndarray, np.ndarray, int]:
+    """(directions, offsets, levels): offsets over the projections' whole range, so that no bucket boundary of the high levels is shared, and the level at which all buckets have merged."""
+    a, share = draw(plan.hashes, d, 1.0, seed)
+    lo, hi = projection_range(frames, a)
+    levels = math.ceil(math.log(max(1.0, (hi - lo) / plan.width)) / math.log(plan.step) - 1e-12)
+    return a, share * plan.width * float(plan.step) ** levels - lo, levels + 1
+
+
+def hash_table(base: DataFrame, plan: CountPlan, d: int, seed: int = 7, offsets: np.ndarray | None = None) -> DataFrame:
     """(j, bucket, id): one row a point and hash."""
     a, b = draw(plan.hashes, d, plan.width, seed)
-    return bucketed(base, "id", "vec", a, b, plan.width).select("id", F.posexplode("h").alias("j", "bucket"))
+    return bucketed(base, "id", "vec", a, b if offsets is None else offsets, plan.width).select("id", F.posexplode("h").alias("j", "bucket"))
 
 
-def _asked(queries: DataFrame, plan: CountPlan, d: int, seed: int) -> DataFrame:
+def _asked(queries: DataFrame, plan: CountPlan, d: int, seed: int, offsets: np.ndarray | None = None) -> DataFrame:
     """(qid, j, bucket) of the queries under the table's hashes."""
     a, b = draw(plan.hashes, d, plan.width, seed)
-    return bucketed(queries, "qid", "qvec", a, b, plan.width).select("qid", F.posexplode("h").alias("j", "bucket"))
+    return bucketed(queries, "qid", "qvec", a, b if offsets is None else offsets, plan.width).select("qid", F.posexplode("h").alias("j", "bucket"))
+
+
+def _runs(plan: CountPlan, level: int):
+    """The bucket's number once buckets are merged step^level at a time, by floor division."""
+    return F.floor(F.col("bucket") / float(plan.step) ** level).cast("long").alias("run")
 
 
 def _counts_at(table: DataFrame, asked: DataFrame, plan: CountPlan, level: int) -> DataFrame:
-    """(qid, id, n): how many hashes put a point into its query's bucket, buckets merged step^level at a time by floor division."""
-    run = F.floor(F.col("bucket") / float(plan.step) ** level).cast("long")
-    rows, own = table.select("id", "j", run.alias("run")), asked.select("qid", "j", run.alias("run"))
+    """(qid, id, n): how many hashes put a point into its query's bucket."""
+    rows, own = table.select("id", "j", _runs(plan, level)), asked.select("qid", "j", _runs(plan, level))
     return rows.join(F.broadcast(own), ["j", "run"]).groupBy("qid", "id").agg(F.count(F.lit(1)).alias("n"))
 
 
@@ -70,35 +88,68 @@ def collision_counts(table: DataFrame, queries: DataFrame, plan: CountPlan, d: i
     return union_all([_counts_at(table, asked, plan, e).withColumn("level", F.lit(e)) for e in range(levels)], "counts")
 
 
-def collision_count(base: DataFrame, queries: DataFrame, k: int, d: int, c: float = 4.0, beta: float = 0.00242, w: float = 1.0, hashes: int | None = None, threshold_scale: float = 1.0, levels: int = 8, seed: int = 7, n: int | None = None) -> DataFrame:
-    """(qid, rank, id, dist, points_fetched, level, blocks_touched): radii 1, step, step^2, ... until k verified points lie within step * radius, or k + beta n points were verified.
+def counting_walks(base: DataFrame, queries: DataFrame, ks: tuple[int, ...], d: int, c: float = 4.0, beta: float = 0.00242, w: float = 1.0, hashes: int | None = None, threshold_scale: float = 1.0, seed: int = 7, n: int | None = None, page_words: int = 1024) -> DataFrame:
+    """(k, qid, rank, id, dist, points_fetched, level, blocks_touched) for several numbers of neighbours over one table.
 
-    Base radius 1 is in the data's own units: scale the vectors so that it is about the
-    nearest distance. A query that no level stops has its last level's candidates.
+    Radii are 1, step, step^2, ... until k verified points lie within step * radius, or
+    k + beta n points were verified; at the last level all buckets have merged, so every
+    query ends. Base radius 1 is in the data's own units: scale the vectors so that it is
+    about the nearest distance. Within the level that goes over the limit, candidates come in
+    order of their id and are cut at it. ``blocks_touched``: a page for each hash and level,
+    and the full pages of the entries (an id, one word) of the last level's buckets.
     """
+    if queries.limit(MOST_QUERIES + 1).count() > MOST_QUERIES:
+        raise ValueError(f"more than {MOST_QUERIES} queries at once: ask in rounds")
     plan = plan_counts(c, beta, w, hashes=hashes, threshold_scale=threshold_scale)
     n = n or base.count()
-    limit = k + math.ceil(beta * n)
-    table, asked = materialize(hash_table(base, plan, d, seed), "hash-table"), materialize(_asked(queries, plan, d, seed), "asked")
-    live, found, ends = queries.select("qid"), [], []
+    limits = {k: k + math.ceil(beta * n) for k in ks}
+    most = max(ks)
+    _, offsets, last = _spread([(base, "vec"), (queries, "qvec")], plan, d, seed)
+    table, asked = materialize(hash_table(base, plan, d, seed, offsets), "hash-table"), materialize(_asked(queries, plan, d, seed, offsets), "asked")
+    live, found = asked.select("qid").distinct(), []
     # A level costs a join with all points, so it is run only for queries that no level before has stopped.
-    for level in range(levels):
-        at = _counts_at(table, asked.join(F.broadcast(live), "qid"), plan, level).filter(F.col("n") >= plan.threshold).select("qid", "id")
-        for f in found:
-            at = at.join(f.select("qid", "id"), ["qid", "id"], "left_anti")
+    for level in range(last + 1):
+        own = asked.join(F.broadcast(live), "qid") if found else asked
+        at = _counts_at(table, own, plan, level).filter(F.col("n") >= plan.threshold).select("qid", "id")
+        if found:
+            at = at.join(reduce(DataFrame.union, found).select("qid", "id"), ["qid", "id"], "left_anti")
+        # A level that passes the limit ends the query, so no more than the limit need be verified.
+        first = F.row_number().over(Window.partitionBy("qid").orderBy("id"))
+        at = at.withColumn("_p", first).filter(F.col("_p") <= limits[most]).drop("_p")
         found.append(materialize(verify(at, base, queries, d).select("qid", "id", "dist2", F.lit(level).alias("level")), "verified"))
-        seen = union_all(found).join(F.broadcast(live), "qid")
         inside = F.sum(F.when(F.sqrt("dist2") <= float(plan.step) ** (level + 1), 1).otherwise(0))
-        stopped = seen.groupBy("qid").agg(inside.alias("inside"), F.count(F.lit(1)).alias("seen")).filter((F.col("inside") >= k) | (F.col("seen") >= limit))
-        ends.append(materialize(stopped.select("qid", F.lit(level).alias("stop")), "stopped"))
-        live = materialize(live.join(ends[-1], "qid", "left_anti"), "live")
+        seen = reduce(DataFrame.union, found).join(F.broadcast(live), "qid").groupBy("qid").agg(inside.alias("inside"), F.count(F.lit(1)).alias("seen"))
+        stopped = seen.filter((F.col("inside") >= most) | (F.col("seen") >= limits[most]))
+        live = materialize(live.join(stopped.select("qid"), "qid", "left_anti"), "live")
         if live.isEmpty():
             break
-    verified, ended = union_all(found), union_all(ends)
-    # Within the level that goes over the limit, candidates come in order of their id and are cut at it.
-    order = Window.partitionBy("qid").orderBy("level", "id")
-    within = verified.withColumn("_p", F.row_number().over(order)).filter(F.col("_p") <= limit)
-    out = best(within.select("qid", "id", "dist2"), k)
-    level = F.coalesce("stop", F.lit(levels - 1))
-    # Each hash's bucket is read anew at each level, a page at least.
-    return out.join(ended, "qid", "left").select(*out.columns, level.alias("level"), ((level + 1) * plan.hashes).cast("long").alias("blocks_touched"))
+    verified, step, full = reduce(DataFrame.union, found), plan.step, max(1, page_words)
+    levels = materialize(reduce(DataFrame.union, [
+        table.groupBy("j", _runs(plan, e)).agg(F.count(F.lit(1)).alias("n")).join(F.broadcast(asked.select("qid", "j", _runs(plan, e))), ["j", "run"])
+        .groupBy("qid").agg(F.sum("n").alias("entries")).select("qid", F.lit(e).alias("level"), "entries") for e in range(len(found))]), "entries")
+
+    def replay(table: pa.Table, entries: pa.Table) -> pa.Table:
+        table = table.sort_by([("level", "ascending"), ("id", "ascending")])
+        ids, dist2, level = (table[x].to_numpy() for x in ("id", "dist2", "level"))
+        held = dict(zip(entries["level"].to_pylist(), entries["entries"].to_pylist()))
+        out: list[tuple] = []
+        for k in ks:
+            for stop in range(last + 1):
+                upto = int(np.searchsorted(level, stop, "right"))
+                if upto >= limits[k] or int((np.sqrt(dist2[:upto]) <= float(step) ** (stop + 1)).sum()) >= k:
+                    break
+            fetched = min(upto, limits[k])
+            pages = (stop + 1) * plan.hashes + held.get(stop, 0) // full
+            order = np.lexsort((ids[:fetched], dist2[:fetched]))[:k]
+            out += [(k, table["qid"][0].as_py(), r, int(ids[i]), math.sqrt(dist2[i]), fetched, stop, pages) for r, i in enumerate(order, 1)]
+        columns = list(zip(*out)) or [()] * 8
+        return pa.table([pa.array(c, t) for c, t in zip(columns, (pa.int32(), pa.int64(), pa.int32(), pa.int64(), pa.float64(), pa.int64(), pa.int32(), pa.int64()))], names=["k", "qid", "rank", "id", "dist", "points_fetched", "level", "blocks_touched"])
+
+    # A query's verified points are fewer than twice its limit.
+    both = verified.groupBy("qid").cogroup(levels.groupBy("qid"))
+    return both.applyInArrow(replay, "k int, qid bigint, rank int, id bigint, dist double, points_fetched bigint, level int, blocks_touched bigint")
+
+
+def collision_count(base: DataFrame, queries: DataFrame, k: int, d: int, **options) -> DataFrame:
+    """(qid, rank, id, dist, points_fetched, level, blocks_touched): ``counting_walks`` for one k."""
+    return counting_walks(base, queries, (k,), d, **options).drop("k")

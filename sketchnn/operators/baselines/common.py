@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import functools
+import hashlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -26,10 +28,35 @@ def bucketed(df: DataFrame, id_col: str, vec: str, directions: np.ndarray, offse
     return df.select(id_col, vec).mapInArrow(run, f"{id_col} bigint, h array<bigint>")
 
 
+@functools.lru_cache(maxsize=512)
+def _drawn(hashes: int, d: int, seed: int) -> tuple[np.ndarray, np.ndarray]:
+    def uniform(key: str) -> tuple[int, int]:
+        mark = hashlib.md5(key.encode()).hexdigest()
+        return int(mark[:12], 16), int(mark[12:24], 16)
+
+    pairs = np.array([uniform(f"{seed}:{j}:{i}") for j in range(hashes) for i in range(d)], float).reshape(hashes, d, 2)
+    unit = (pairs + 0.5) / float(1 << 48)
+    offsets = np.array([(uniform(f"{seed}:{j}")[0] + 0.5) / float(1 << 48) for j in range(hashes)])
+    return np.sqrt(-2 * np.log(unit[..., 0])) * np.cos(2 * np.pi * unit[..., 1]), offsets
+
+
 def draw(hashes: int, d: int, width: float, seed: int) -> tuple[np.ndarray, np.ndarray]:
-    """Directions and offsets of ``hashes`` bucketed projections."""
-    rng = np.random.default_rng(seed)
-    return rng.standard_normal((hashes, d)), rng.uniform(0, width, hashes)
+    """Directions (standard normal) and offsets (uniform below ``width``) of ``hashes`` bucketed projections, by a hash of their places that SQL can compute too."""
+    directions, offsets = _drawn(hashes, d, seed)
+    return directions, offsets * width
+
+
+def projection_range(frames: list[tuple[DataFrame, str]], directions: np.ndarray) -> tuple[float, float]:
+    """Least and largest projection of any vector of the (table, column) pairs on any direction: what an offset must be drawn over, so that no bucket boundary is shared by all hashes."""
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            if b.num_rows:
+                x = matrix(b.column(0), directions.shape[1]) @ directions.T
+                yield pa.RecordBatch.from_arrays([pa.array([x.min()]), pa.array([x.max()])], names=["lo", "hi"])
+
+    ends = [df.select(vec).mapInArrow(run, "lo double, hi double").agg(F.min("lo"), F.max("hi")).first() for df, vec in frames]
+    known = [e for e in ends if e[0] is not None]
+    return (min(e[0] for e in known), max(e[1] for e in known)) if known else (0.0, 0.0)
 
 
 def verify(candidates: DataFrame, base: DataFrame, queries: DataFrame, d: int) -> DataFrame:

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import math
+from bisect import insort
 from collections.abc import Iterator
 
 import numpy as np
@@ -11,9 +12,12 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from sketchnn.functions.vectors import matrix
-from sketchnn.operators.baselines.common import draw, verify
+from sketchnn.operators.baselines.common import draw, projection_range, verify
 from sketchnn.plans.storage import materialize
 
+#: Queries whose keys (one for each tree) may be broadcast at once.
+MOST_QUERIES = 2000
+
 
 def tree_count(n: int, d: int, page_words: int) -> int:
     """Trees that the guarantee calls for: the square root of the data's pages."""
@@ -27,13 +31,23 @@ def _check_ratio(c: float) -> int:
     return root
 
 
-def _keys(df: DataFrame, id_col: str, vec: str, drawn: list[tuple[np.ndarray, np.ndarray]], width: float, shift: int, bits: int) -> DataFrame:
-    """(id, tree, key): each tree's hashes as ``bits``-bit numbers, interleaved from the highest bit, as a string of 0 and 1."""
+def key_bits(lo: float, hi: float, width: float) -> int:
+    """Bits of a hash: enough buckets for the projections' range, and one bit more for an offset drawn over that range."""
+    return max(1, math.ceil(math.log2(max(1.0, (hi - lo) / width)))) + 1
+
+
+def _keys(df: DataFrame, id_col: str, vec: str, drawn: list[tuple[np.ndarray, np.ndarray]], width: float, lo: float, bits: int) -> DataFrame:
+    """(id, tree, key): each tree's hashes as ``bits``-bit numbers, interleaved from the highest bit, as a string of 0 and 1.
+
+    Offsets are shares of the range, so where the highest bit changes is each hash's own affair.
+    """
+    reach = width * (1 << (bits - 1))
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             x = matrix(b.column(1), drawn[0][0].shape[1])
             for tree, (a, o) in enumerate(drawn):
-                h = np.clip(np.floor((x @ a.T + o) / width).astype(np.int64) + shift, 0, (1 << bits) - 1)
+                h = np.clip(np.floor((x @ a.T - lo + o * reach) / width).astype(np.int64), 0, (1 << bits) - 1)
                 planes = np.stack([(h >> (bits - 1 - p)) & 1 for p in range(bits)], axis=1).astype(np.uint8) + 48
                 flat = planes.reshape(len(h), -1)
                 yield pa.RecordBatch.from_arrays([b.column(0), pa.array(np.full(len(h), tree, np.int32)), pa.array([r.tobytes().decode() for r in flat])], names=[id_col, "tree", "key"])
@@ -50,8 +64,8 @@ def common_prefix(a, b):
     return F.aggregate(F.array(*[F.lit(1 << i) for i in reversed(range(12))]), F.lit(0), step)
 
 
-def _neighbours(rows: DataFrame, asked: DataFrame, reach: int) -> DataFrame:
-    """(qid, id, key, qkey): of each tree the ``reach`` rows on either side of the query's key.
+def _neighbours(rows: DataFrame, asked: DataFrame, reach: int, rows_per_page: int = 1) -> DataFrame:
+    """(qid, id, key, qkey, page): of each tree the ``reach`` rows on either side of the query's key, and the leaf page that each lies in.
 
     The sorted trees are written in blocks of at least ``reach`` rows. A directory of the
     blocks' first keys places each query in one block of each tree, and that block and the
@@ -60,7 +74,8 @@ def _neighbours(rows: DataFrame, asked: DataFrame, reach: int) -> DataFrame:
     size = max(1024, reach)
     row = F.monotonically_increasing_id()
     block = F.shiftleft(F.shiftright(row, 33), 32) + F.floor(row.bitwiseAND(F.lit((1 << 33) - 1)) / size).cast("long")
-    laid = materialize(rows.repartitionByRange("tree", "key", "id").sortWithinPartitions("tree", "key", "id").withColumn("block", block), "forest")
+    placed = rows.repartitionByRange("tree", "key", "id").sortWithinPartitions("tree", "key", "id")
+    laid = materialize(placed.withColumn("block", block).withColumn("page", F.floor(row / rows_per_page).cast("long")), "forest")
     heads = laid.groupBy("tree", "block").agg(F.min("key").alias("lo"))
     heads = materialize(heads.withColumn("turn", F.row_number().over(Window.partitionBy("tree").orderBy("lo", "block"))), "heads")
     asked = asked.withColumnRenamed("key", "qkey")
@@ -68,56 +83,75 @@ def _neighbours(rows: DataFrame, asked: DataFrame, reach: int) -> DataFrame:
     beside = at.select("tree", "qid", "qkey", F.explode(F.array(F.col("turn") - 1, F.col("turn"), F.col("turn") + 1)).alias("turn"))
     read = laid.join(F.broadcast(heads.join(F.broadcast(beside), ["tree", "turn"]).select("tree", "block", "qid", "qkey")), ["tree", "block"])
     below = F.col("key") <= F.col("qkey")
-    side = read.select("qid", "id", "key", "qkey", "tree", below.alias("below"))
+    side = read.select("qid", "id", "key", "qkey", "tree", "page", below.alias("below"))
     down = Window.partitionBy("qid", "tree", "below").orderBy(F.col("key").desc(), F.col("id").desc())
     up = Window.partitionBy("qid", "tree", "below").orderBy("key", "id")
     ranked = side.withColumn("_r", F.when(F.col("below"), F.row_number().over(down)).otherwise(F.row_number().over(up)))
-    return ranked.filter(F.col("_r") <= reach).select("qid", "id", "key", "qkey")
+    return ranked.filter(F.col("_r") <= reach).select("qid", "id", "key", "qkey", "page")
 
 
-def zorder_forest(base: DataFrame, queries: DataFrame, k: int, d: int, c: float = 4.0, page_words: int = 1024, trees: int | None = None, hashes: int = 19, bits: int = 12, width: float | None = None, budget: int | None = None, seed: int = 11, n: int | None = None) -> DataFrame:
-    """(qid, rank, id, dist, points_fetched, stop_reason, blocks_touched): rows of all trees by descending common prefix, until the budget or until the k-th best is within the radius that the prefix still stands for.
+def forest_walks(base: DataFrame, queries: DataFrame, ks: tuple[int, ...], d: int, c: float = 4.0, page_words: int = 1024, trees: int | None = None, hashes: int = 19, width: float = 1.0, budget: int | None = None, seed: int = 11, n: int | None = None) -> DataFrame:
+    """(k, qid, rank, id, dist, points_fetched, stop_reason, blocks_touched) for several numbers of neighbours over one forest.
 
-    Of each tree only rows within ``budget`` places of where the query's key would stand are
-    looked at; keys sort as strings. The forest's rows are n times the number of trees,
-    which is what makes this index large.
+    Rows of all trees come by descending common prefix. A prefix of v bits says that row and
+    query share a cell of side width * 2^(bits - v // hashes). The walk ends at the budget,
+    when no row is left, or once the k-th best lies within twice the cell that the rows
+    still to come share with the query. Of each tree only rows within the budget's share of
+    places around the query's key are looked at. The forest's rows are n times the number of
+    trees, which is what makes this index large; ``blocks_touched`` counts a descent of
+    each tree and the leaf pages that hold the rows visited.
     """
     _check_ratio(c)
+    if queries.limit(MOST_QUERIES + 1).count() > MOST_QUERIES:
+        raise ValueError(f"more than {MOST_QUERIES} queries at once: ask in rounds")
     n = n or base.count()
     trees = trees or tree_count(n, d, page_words)
-    budget = budget or max(k, math.ceil(4 * page_words * trees / d))
-    width = width or 1.0
-    drawn = [draw(hashes, d, width, seed + t) for t in range(trees)]
-    shift = 1 << (bits - 1)
-    rows = _keys(base, "id", "vec", drawn, width, shift, bits)
-    asked = _keys(queries, "qid", "qvec", drawn, width, shift, bits)
-    reach = max(1, math.ceil(budget / (2 * trees)) + k)
-    near = _neighbours(rows, asked, reach)
-    prefixed = near.select("qid", "id", common_prefix(F.col("key"), F.col("qkey")).alias("v")).groupBy("qid", "id").agg(F.max("v").alias("v"))
+    budgets = {k: budget or max(k, math.ceil(4 * page_words * trees / d)) for k in ks}
+    drawn = [draw(hashes, d, 1.0, seed + t) for t in range(trees)]
+    lo, hi = projection_range([(base, "vec"), (queries, "qvec")], np.concatenate([a for a, _ in drawn]))
+    bits = key_bits(lo, hi, width)
+    rows = _keys(base, "id", "vec", drawn, width, lo, bits)
+    asked = materialize(_keys(queries, "qid", "qvec", drawn, width, lo, bits), "forest-asked")
+    reach = max(max(1, math.ceil(budgets[k] / (2 * trees)) + k) for k in ks)
+    near = _neighbours(rows, asked, reach, max(1, page_words // d))
+    v = common_prefix(F.col("key"), F.col("qkey"))
+    prefixed = near.select("qid", "id", "page", v.alias("v")).groupBy("qid", "id").agg(F.max(F.struct("v", (-F.col("page")).alias("p"))).alias("at"))
     visit = Window.partitionBy("qid").orderBy(F.col("v").desc(), "id")
-    listed = prefixed.withColumn("pos", F.row_number().over(visit)).filter(F.col("pos") <= budget)
-    walked = materialize(verify(listed, base, queries, d), "walked")
+    listed = prefixed.select("qid", "id", F.col("at.v").alias("v"), (-F.col("at.p")).alias("page")).withColumn("pos", F.row_number().over(visit))
+    walked = verify(listed.filter(F.col("pos") <= max(budgets.values()) + 1), base, queries, d)
     # Down each tree to the query's key; the rows then visited lie in the leaves.
-    depth = max(1, math.ceil(math.log(max(2, n), page_words)))
-    item = "struct<d2:double,id:bigint>"
-    ordered = walked.groupBy("qid").agg(F.array_sort(F.collect_list(F.struct("pos", "v", "dist2", "id"))).alias("walk"))
-    start = F.struct(F.array().cast(f"array<{item}>").alias("top"), F.lit(0).cast("long").alias("fetched"), F.lit(False).alias("stop"))
-
-    def step(s, x):
-        grown = F.slice(F.array_sort(F.concat(s["top"], F.array(F.struct(x["dist2"].alias("d2"), x["id"].alias("id"))))), 1, k)
-        # Is the k-th best within the cell side that this row's prefix still shares?
-        radius = F.pow(F.lit(2.0), F.lit(bits) - F.floor(x["v"] / hashes) + 1) * F.lit(width)
-        taken = F.transform(F.array(grown), lambda t: F.struct(
-            t.alias("top"), (s["fetched"] + 1).alias("fetched"), ((F.size(t) >= k) & (F.sqrt(F.try_element_at(t, F.lit(k))["d2"]) <= radius)).alias("stop")))[0]
-        return F.when(s["stop"], s).otherwise(F.struct(taken["top"].alias("top"), taken["fetched"].alias("fetched"), F.coalesce(taken["stop"], F.lit(False)).alias("stop")))
-
-    done = ordered.select("qid", F.aggregate("walk", start, step).alias("s")).select("qid", "s.fetched", "s.stop", F.posexplode("s.top").alias("place", "hit"))
-    return done.select(
-        "qid", (F.col("place") + 1).alias("rank"), F.col("hit.id").alias("id"), F.sqrt("hit.d2").alias("dist"), F.col("fetched").alias("points_fetched"),
-        F.when(F.col("stop"), "radius").otherwise("budget").alias("stop_reason"), F.lit(depth * trees).cast("long").alias("blocks_touched"),
-    )
-
-
-def forest_rows(n: int, trees: int) -> int:
-    """Rows of the whole forest."""
-    return n * trees
+    descents = trees * max(1, math.ceil(math.log(max(2, n), page_words)))
+
+    def replay(table: pa.Table) -> pa.Table:
+        table = table.sort_by("pos")
+        ids, dist2, prefix, page = (table[x].to_numpy() for x in ("id", "dist2", "v", "page"))
+        out: list[tuple] = []
+        for k in ks:
+            best, stop, fetched = [], "budget", 0
+            for i in range(min(len(ids), budgets[k])):
+                fetched += 1
+                insort(best, (dist2[i], ids[i]))
+                del best[k:]
+                if len(best) == k and i + 1 < len(ids) and best[-1][0] <= (width * 2.0 ** (bits - prefix[i + 1] // hashes + 1)) ** 2:
+                    stop = "radius"
+                    break
+            pages = descents + len(np.unique(page[:fetched]))
+            out += [(k, table["qid"][0].as_py(), r, int(j), math.sqrt(x), fetched, stop, pages) for r, (x, j) in enumerate(best, 1)]
+        return pa.table([pa.array(c, t) for c, t in zip(zip(*out), (pa.int32(), pa.int64(), pa.int32(), pa.int64(), pa.float64(), pa.int64(), pa.string(), pa.int64()))], names=["k", "qid", "rank", "id", "dist", "points_fetched", "stop_reason", "blocks_touched"])
+
+    return walked.select("qid", "id", "v", "page", "pos", "dist2").groupBy("qid").applyInArrow(replay, "k int, qid bigint, rank int, id bigint, dist double, points_fetched bigint, stop_reason string, blocks_touched bigint")
+
+
+def zorder_forest(base: DataFrame, queries: DataFrame, k: int, d: int, **options) -> DataFrame:
+    """(qid, rank, id, dist, points_fetched, stop_reason, blocks_touched): ``forest_walks`` for one k."""
+    return forest_walks(base, queries, (k,), d, **options).drop("k")
+
+
+def prefix_lengths(base: DataFrame, queries: DataFrame, d: int, trees: int = 4, hashes: int = 19, width: float = 1.0, seed: int = 11) -> DataFrame:
+    """(v, pairs): how many bits the keys of all pairs of a row and a query share, by tree; a diagnosis for small tables."""
+    drawn = [draw(hashes, d, 1.0, seed + t) for t in range(trees)]
+    lo, hi = projection_range([(base, "vec"), (queries, "qvec")], np.concatenate([a for a, _ in drawn]))
+    bits = key_bits(lo, hi, width)
+    asked = materialize(_keys(queries, "qid", "qvec", drawn, width, lo, bits), "forest-asked").withColumnRenamed("key", "qkey")
+    pairs = _keys(base, "id", "vec", drawn, width, lo, bits).join(F.broadcast(asked), "tree")
+    return pairs.select(common_prefix(F.col("key"), F.col("qkey")).alias("v")).groupBy("v").agg(F.count(F.lit(1)).alias("pairs"))

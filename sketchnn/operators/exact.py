@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from sketchnn.functions.vectors import l2_squared, matrix
+from sketchnn.plans.storage import materialize, union_all
 
 #: Queries that one matrix of a task may hold; more are worked on in rounds.
 QUERIES_AT_ONCE = 4096
@@ -26,13 +27,17 @@ def exact_knn(base: DataFrame, queries: DataFrame, k: int) -> DataFrame:
     """The same, by matrix products: each task gives its own k best of every query, and those are merged.
 
     A product finds the candidates; their distances are then computed by differences, which
-    keep all digits for near points.
+    keep all digits for near points. More than QUERIES_AT_ONCE queries are dealt by a hash
+    into rounds of fewer, each a scan of the base.
     """
-    rows = queries.select("qid", "qvec").collect()
+    rows = queries.select("qid", "qvec").limit(QUERIES_AT_ONCE + 1).collect()
     if not rows:
         return exact_knn_plain(base, queries, k)
     if len(rows) > QUERIES_AT_ONCE:
-        raise ValueError(f"more than {QUERIES_AT_ONCE} queries: split them into rounds")
+        dealt = materialize(queries.select("qid", "qvec"), "queries")
+        rounds = 2 * -(-dealt.count() // QUERIES_AT_ONCE)
+        mark = F.pmod(F.xxhash64("qid", F.lit(rounds)), F.lit(rounds))
+        return union_all([exact_knn(base, dealt.filter(mark == i), k) for i in range(rounds)], "rounds")
     d = len(rows[0]["qvec"])
     shared = base.sparkSession.sparkContext.broadcast((np.array([r["qid"] for r in rows], np.int64), np.array([r["qvec"] for r in rows], float)))
 

@@ -19,6 +19,7 @@ BIGRAMS = SYMBOLS * SYMBOLS
 FIRST_MONTH, MONTHS = 1995 * 12, 83  # 1995-01 to 2001-11
 FLAGS = ("A", "N", "R")
 HOURS = 24
+MOST_TYPES = 1000
 
 
 def embedding_vectors(embeddings: DataFrame) -> DataFrame:
@@ -72,8 +73,11 @@ def _dense(cells: DataFrame, d: int) -> DataFrame:
 
 
 def event_types(events: DataFrame) -> list[str]:
-    """The event types that occur, in order; there are a handful."""
-    return [r[0] for r in events.select("event_type").distinct().orderBy("event_type").limit(64).collect()]
+    """The event types that occur, in order. Each is HOURS dimensions, so more than MOST_TYPES are refused, not dropped."""
+    found = [r[0] for r in events.select("event_type").filter("event_type IS NOT NULL").distinct().orderBy("event_type").limit(MOST_TYPES + 1).collect()]
+    if len(found) > MOST_TYPES:
+        raise ValueError(f"more than {MOST_TYPES} event types: a profile would have over {MOST_TYPES * HOURS} dimensions")
+    return found
 
 
 def user_cells(events: DataFrame, types: list[str], keys: tuple[str, ...] = ("user_id",)) -> DataFrame:

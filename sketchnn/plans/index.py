@@ -82,6 +82,21 @@ def block_directory(sketch: DataFrame, m: int) -> DataFrame:
     )
 
 
+#: Boxes of the directory that a group of boxes covers, as a power of two.
+PARENT_BITS = 8
+
+
+def parent_of(block_id: Column) -> Column:
+    """The group of boxes that a block is in: neighbours in the clustering order, of one range partition."""
+    return F.shiftright(block_id, PARENT_BITS)
+
+
+def coarse_boxes(blocks: DataFrame, m: int) -> DataFrame:
+    """(parent, lo0.., hi0.., cnt): the directory's upper level, a box around each group of boxes."""
+    ends = [f(f"{e}{j}").alias(f"{e}{j}") for e, f in (("lo", F.min), ("hi", F.max)) for j in range(m)]
+    return blocks.groupBy(parent_of(F.col("block_id")).alias("parent")).agg(*ends, F.sum("cnt").alias("cnt"))
+
+
 def mindist2(m: int) -> Column:
     """Least squared sketch distance of a point in the box lo/hi to the query q0..: coordinates inside cost nothing."""
     gaps = [F.greatest(F.col(f"lo{j}") - F.col(f"q{j}"), F.col(f"q{j}") - F.col(f"hi{j}"), F.lit(0.0)) for j in range(m)]

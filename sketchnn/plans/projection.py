@@ -38,7 +38,8 @@ def project(df: DataFrame, directions: np.ndarray, vec: str = "vec", kernel: str
     if kernel == "matrix":
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for b in batches:
-                s = matrix(b.column(b.schema.get_field_index(vec)), d) @ directions.T
+                # Sums in one order whatever the batch: equal vectors have equal sketches, to the last bit.
+                s = np.einsum("ij,kj->ik", matrix(b.column(b.schema.get_field_index(vec)), d), directions)
                 yield pa.RecordBatch.from_arrays([*[b.column(b.schema.get_field_index(c)) for c in kept], *[pa.array(np.ascontiguousarray(s[:, j])) for j in range(m)]], names=[*kept, *sketch_columns(m)])
 
         types = dict(df.dtypes)

@@ -35,8 +35,6 @@ P709, P90 = 0.709, 0.9
 DOCS_CAP = 0.05
 HASHES, WIDTH = 16, 0.5
 GRID = 0.5
-#: Points that the distance-preserving projection is sized for.
-JL_POINTS = 1000
 
 
 def query(f: Query) -> Query:
@@ -113,6 +111,8 @@ _method("capped_k10", 10, 2.0, search.capped)
 _method("confident_c1_p709", 1, 4.0, lambda i, q, k: search.confident(i, q, 1.0, P709, k))
 _method("confident_c12_p90", 1, 4.0, lambda i, q, k: search.confident(i, q, 1.2, P90, k))
 _method("confident_bins", 1, 4.0, lambda i, q, k: search.confident(i, q, 1.0, P709, k, replay="bins"))
+_method("confident_bins_k5", 5, 4.0, lambda i, q, k: search.confident(i, q, 1.0, P709, k, replay="bins"))
+_method("confident_window", 1, 4.0, lambda i, q, k: search.confident(i, q, 1.0, P709, k, replay="window"))
 _method("tuned_cfine_15", 1, 2.0, lambda i, q, k: search.tuned_dual_stop(i, q, 1.5, k))
 _method("tuned_cfine_12", 1, 2.0, lambda i, q, k: search.tuned_dual_stop(i, q, 1.2, k))
 _method("tuned_budget_20", 1, 2.0, lambda i, q, k: search.tuned_dual_stop(i, q, 1.2, k, max_points=20))
@@ -169,13 +169,6 @@ def _scaled(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, int
 
 @query
 def zorder_forest_k10(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Eight trees at any size, as its SQL has; ``zorder_forest_derived_k10`` grows the forest with the table."""
-    base, queries, n = _scaled(spark, sf_dir)
-    return _rounded(zorder_forest(base, queries, 10, D, trees=8, n=n), "points_fetched", "stop_reason")
-
-
-@query
-def zorder_forest_derived_k10(spark: SparkSession, sf_dir: str) -> DataFrame:
     """As many trees as the guarantee asks for at this size."""
     base, queries, n = _scaled(spark, sf_dir)
     return _rounded(zorder_forest(base, queries, 10, D, n=n), "points_fetched", "stop_reason")
@@ -201,13 +194,6 @@ def bucket_tables_k10(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query
 def jl_range_k10(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """A projection for JL_POINTS points, as its SQL has; ``jl_range_derived_k10`` sizes it for the table."""
-    base, queries, _ = _embeddings(spark, sf_dir)
-    return _rounded(tables.jl_range(base, queries, 10, D, n=JL_POINTS), "points_fetched")
-
-
-@query
-def jl_range_derived_k10(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The projection sized for all points of the table."""
     base, queries, n = _embeddings(spark, sf_dir)
     return _rounded(tables.jl_range(base, queries, 10, D, n=n), "points_fetched")
@@ -234,19 +220,38 @@ def median_rank_k10(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 # ---- measures and workloads ---------------------------------------------------------------
 
+SETS = ("embeddings", "documents", "profiles")
+
+
+def _sixth(df: DataFrame, *keys: str, drop: tuple[str, ...] = ()) -> DataFrame:
+    """Measures to six places, for comparison with SQL."""
+    return df.select(*keys, *[F.round(c, 6).alias(c) if t == "double" else c for c, t in df.dtypes if c not in (*keys, *drop)])
+
+
+def _sweeps(name: str) -> None:
+    """The experiments on one vector set. Index pages depend on how Spark lays blocks out, so queries with them have no SQL."""
+    REGISTRY[f"io_cost_by_k_{name}"] = lambda s, d: workloads.io_and_ratio_by_k(s, d, name)
+    REGISTRY[f"overall_ratio_by_k_{name}"] = lambda s, d: _sixth(workloads.io_and_ratio_by_k(s, d, name), "method", "k", drop=("index_pages", "io"))
+    REGISTRY[f"nn_hit_rate_by_p_{name}"] = lambda s, d: _sixth(workloads.nn_hit_rate_by_p(s, d, name), "p", drop=("io_ratio",))
+    REGISTRY[f"nn_io_ratio_by_p_{name}"] = lambda s, d: workloads.nn_hit_rate_by_p(s, d, name)
+    REGISTRY[f"ratio_by_fine_c_{name}"] = lambda s, d: _sixth(workloads.ratio_by_fine_c(s, d, name), "c_fine", "k", drop=("index_pages", "io"))
+
+
+for _set in SETS:
+    _sweeps(_set)
+
 for _name, _run in {
-    "io_cost_by_method": lambda s, d: workloads.io_and_ratio_by_k(s, d, ks=(1,)),
-    "overall_ratio_by_k": lambda s, d: workloads.io_and_ratio_by_k(s, d, cap_fraction=0.02, which=("dual_stop", "capped", "linear_scan")),
+    "medium_io_by_k": workloads.medium_io_by_k,
     "success_probability_hard": lambda s, d: workloads.success_on_hard_set(s),
-    "nn_hit_rate_by_p": lambda s, d: workloads.nn_hit_rate_by_p(s, d),
-    "ratio_by_fine_c": lambda s, d: workloads.ratio_by_fine_c(s, d, ks=(1,)),
-    "index_size_by_method": workloads.index_size_by_method,
+    "index_size_by_method": lambda s, d: _sixth(workloads.index_size_by_method(s, d), "vectors", "method"),
+    "index_size_published": lambda s, d: workloads.published_index_sizes(s),
     "build_time_by_method": workloads.build_times,
     "growth_by_n": workloads.growth_by_n,
     "near_duplicate_documents": workloads.near_duplicate_documents,
-    "contamination_by_vectors": workloads.contamination_by_vectors,
+    "contamination_by_vectors": lambda s, d: _sixth(workloads.contamination_by_vectors(s, d), "queries"),
     "update_then_search": lambda s, d: workloads.update_then_search(s, d).select("qid", "rank", "id", F.round("dist", 6).alias("dist"), "points_fetched"),
-    "ablations": workloads.ablations,
+    "ablations": lambda s, d: _sixth(workloads.ablations(s, d), "variant"),
+    "planned_dims": lambda s, d: _sixth(workloads.planned_dims(s, d), "rule", "m"),
     "extrapolated_forest": workloads.extrapolated_forest,
     "parameter_examples": lambda s, d: workloads.parameter_examples(s),
     "dims_growth": lambda s, d: workloads.dims_growth(s),
@@ -309,6 +314,17 @@ def block_waves(spark: SparkSession, sf_dir: str) -> DataFrame:
     return waves.groupBy("qid", "wave").agg(F.count(F.lit(1)).alias("blocks"), F.min("near").alias("nearest"))
 
 
+@query
+def index_directory(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The index's own directory: points in all boxes, the box around all boxes, points outside the box of their block (none), and those that its two levels leave for each query's 10 nearest sketches (all of them)."""
+    index, queries, _ = ready(spark, sf_dir, "embeddings", 1.2)
+    qs = search.sketch_queries(index, queries)
+    ends = [F.round(f(f"{e}{j}"), 6).alias(f"{e}{j}") for e, f in (("lo", F.min), ("hi", F.max)) for j in range(M)]
+    placed = index.sketch.join(index.blocks, "block_id")
+    out = placed.filter(" OR ".join(f"s{j} < lo{j} OR s{j} > hi{j}" for j in range(M))).agg(F.count(F.lit(1)).alias("outside"))
+    left = index.sketch.join(search._near_boxes(index, qs, 10), "block_id").join(search.nearest_sketches(index, qs, 10).select("qid", "id"), ["qid", "id"], "left_semi")
+    return index.blocks.agg(F.sum("cnt").alias("points"), *ends).join(F.broadcast(out)).join(F.broadcast(left.agg(F.count(F.lit(1)).alias("held"))))
+
 @query
 def cap_by_radius(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The 40 nearest sketches of each query by a quantile radius: the same as by ranking all."""
@@ -482,6 +498,15 @@ def ann_join_k3(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _rounded(search.ann_join(index, materialize(left, "left"), 3, search.capped))
 
 
+@query
+def ann_self_join_k3(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every row of the base joined to its 3 neighbours by dual_stop, itself among them."""
+    base, _, n = _embeddings(spark, sf_dir)
+    index = build_index(base, planned(n, 1.2), D, SEED, workloads.ROWS_PER_BLOCK)
+    left = base.select(F.col("id").alias("qid"), F.col("vec").alias("qvec"))
+    return _rounded(search.ann_join(index, left, 3, search.dual_stop), "stop_reason", "points_fetched")
+
+
 @query
 def measure_rollup(spark: SparkSession, sf_dir: str) -> DataFrame:
     parts = _by_method(spark, sf_dir)
@@ -571,10 +596,11 @@ def bigram_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query
 def bigram_kernels_agree(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Documents on which the batch kernel and the SQL form of bigram vectors differ: none."""
+    """The cells on which the batch kernel and the SQL form of bigram vectors agree: all that SQL counts."""
     docs = table(spark, sf_dir, "documents")
     dense = features.bigram_vectors(docs).select("id", F.posexplode("vec").alias("i", "x")).filter("x <> 0")
-    return dense.exceptAll(features.bigram_cells(docs).select("id", "i", "x")).select("id").distinct()
+    agreed = dense.intersect(features.bigram_cells(docs).select("id", "i", "x"))
+    return agreed.groupBy("id").agg(F.count(F.lit(1)).alias("cells"), F.sum("x").cast("long").alias("pairs"))
 
 
 @query
@@ -709,20 +735,22 @@ def project_arrow_equals_native(spark: SparkSession, sf_dir: str) -> DataFrame:
     parts = {k: project(base.select("id", "vec"), turn, kernel=k).select("id", *[F.col(s).alias(f"{k}_{s}") for s in sketch_columns(M)]) for k in ("matrix", "unrolled", "fold")}
     joined = parts["matrix"].join(parts["unrolled"], "id").join(parts["fold"], "id")
     gaps = [F.abs(F.col(f"matrix_{s}") - F.col(f"{k}_{s}")) for s in sketch_columns(M) for k in ("unrolled", "fold")]
-    return joined.agg(F.count(F.lit(1)).alias("rows"), (F.max(F.greatest(*gaps)) < 1e-9).alias("agree"))
+    total = sum((F.col(f"matrix_{s}") for s in sketch_columns(M)[1:]), F.col("matrix_s0"))
+    return joined.agg(F.count(F.lit(1)).alias("rows"), (F.max(F.greatest(*gaps)) < 1e-9).alias("agree"), F.round(F.sum(total), 6).alias("total"))
 
 
 @query
 def sparse_projection(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Sketches of documents from sparse cells agree with those of dense vectors."""
+    """The sum of each document's sketch, from sparse cells; raises where it is not that of the dense vector."""
     from sketchnn.plans.projection import project_sparse
 
     docs = table(spark, sf_dir, "documents")
     turn = gaussian_directions(features.BIGRAMS, M, SEED)
     sparse = project_sparse(features.bigram_cells(docs), turn).select("id", *[F.col(s).alias(f"x{s}") for s in sketch_columns(M)])
     dense = project(features.bigram_vectors(docs), turn)
-    gaps = [F.abs(F.col(s) - F.col(f"x{s}")) for s in sketch_columns(M)]
-    return dense.join(sparse, "id").agg((F.max(F.greatest(*gaps)) < 1e-6).alias("agree"))
+    gap = F.greatest(*[F.abs(F.col(s) - F.col(f"x{s}")) for s in sketch_columns(M)])
+    total = F.round(sum((F.col(f"x{s}") for s in sketch_columns(M)[1:]), F.col("xs0")), 4)
+    return dense.join(sparse, "id").select("id", F.when(gap < 1e-6, total).otherwise(F.raise_error(F.lit("kernels differ")).cast("double")).alias("total"))
 
 
 @query

@@ -36,7 +36,7 @@ def test_waves_equal_the_loop(data, k, cap, c, p):
     x, q, _, queries, index = data
     x_star = chi2_inv(6, p)
     want = {i: walk(x, np.arange(N), v, index.directions, k, min(cap, N), c, x_star) for i, v in enumerate(q)}
-    for replay in ("window", "fold", "bins") if k == 1 else ("fold",):
+    for replay in ("window", "fold", "kernel", "bins") if k == 1 else ("fold", "kernel", "bins"):
         assert rows(search.progressive(index, queries, k, min(cap, N), c, x_star, replay)) == want, replay
 
 
@@ -115,8 +115,58 @@ def test_blocks_are_pruned_and_join(spark, data):
     blocks = index.blocks.count()
     touched = [r.blocks_touched for r in search.dual_stop(index, queries).collect()]
     assert max(touched) <= blocks and np.mean(touched) < blocks
-    a = search.ann_join(index, queries, k=2, rows_per_round=5).orderBy("qid", "rank").select("qid", "rank", "id").collect()
-    assert a == search.dual_stop(index, queries, k=2).orderBy("qid", "rank").select("qid", "rank", "id").collect()
+
+
+def test_join_of_blocks(spark, data):
+    """The block join of all 300 rows, over several blocks on either side, against the loop; deletions are seen."""
+    x, _, base, _, index = data
+    left = base.select(F.col("id").alias("qid"), F.col("vec").alias("qvec"))
+    p = index.plan
+    plans = {search.capped: (4.0, np.inf), search.dual_stop: (4.0, p.x_star), search.tuned_dual_stop: (1.5, p.x_star)}
+    for method, (c, x_star) in plans.items():
+        got = rows(search.ann_join(index, left, 2, method, c_fine=1.5 if method is search.tuned_dual_stop else None, rows_per_block=40))
+        want = {i: walk(x, np.arange(N), v, index.directions, 2, p.cap + 1, c, x_star) for i, v in enumerate(x)}
+        assert got == want
+    fewer = delete(index, base.filter("id % 3 = 0").select("id"))
+    keep = np.array([i for i in range(N) if i % 3])
+    got = rows(search.ann_join(fewer, left, 1, search.capped))
+    assert got == {i: walk(x[keep], keep, v, index.directions, 1, fewer.plan.cap, 4, np.inf) for i, v in enumerate(x)}
+    with pytest.raises(ValueError):
+        search.ann_join(index, left, 1, search.confident)
+
+
+def test_many_settings_at_once(data):
+    x, q, _, queries, index = data
+    walks = [search.Walk(k, cap, c, chi2_inv(6, p)) for k, cap, c, p in ((1, 20, 4.0, 0.18), (3, 50, 1.5, 0.3), (10, 300, 1.0, 0.6), (1, 300, 1.0, 0.99))]
+    out = search.progressive_many(index, queries, walks).orderBy("qid", "rank").collect()
+    for s, w in enumerate(walks):
+        got = {}
+        for r in out:
+            if r.setting == s:
+                got.setdefault(r.qid, ([], r.points_fetched, r.stop_reason))[0].append(r.id)
+                assert r.points_read >= r.points_fetched and r.blocks_read >= r.blocks_touched >= 1
+        assert got == {i: walk(x, np.arange(N), v, index.directions, w.k, w.cap, w.c, w.x_star) for i, v in enumerate(q)}
+
+
+def test_radius_counted_first(data, monkeypatch):
+    """Above the size that tops are kept for, a histogram's radius gives the same rows, ties included."""
+    x, q, _, queries, index = data
+    qs = search.sketch_queries(index, queries)
+    want = sorted((r.qid, r.id) for r in search.nearest_sketches(index, qs, 90).collect())
+    monkeypatch.setattr(search, "RADIUS_CUT", 50)
+    assert sorted((r.qid, r.id) for r in search.nearest_sketches(index, qs, 90).collect()) == want
+    dead = delete(index, queries.select(F.col("qid").alias("id")))
+    got = search.nearest_sketches(dead, qs, 90).collect()
+    assert len(got) == 90 * len(q) and not {r.id for r in got} & set(range(len(q)))
+
+
+def test_exact_in_rounds(data, monkeypatch):
+    import sketchnn.operators.exact as exact
+
+    _, _, base, queries, _ = data
+    want = sorted(tuple(r) for r in exact_knn(base, queries, 3).collect())
+    monkeypatch.setattr(exact, "QUERIES_AT_ONCE", 5)
+    assert sorted(tuple(r) for r in exact_knn(base, queries, 3).collect()) == want
 
 
 def test_boosted(spark, data):
