@@ -5,7 +5,7 @@ from pyspark.sql import functions as F
 from sketchnn.operators.baselines import bucket_tables as tables
 from sketchnn.operators.baselines.collision_count import collision_count, collision_counts, hash_table, plan_counts
 from sketchnn.operators.baselines.common import draw
-from sketchnn.operators.baselines.zorder_forest import zorder_forest
+from sketchnn.operators.baselines.zorder_forest import prefix_lengths, zorder_forest
 from sketchnn.operators.exact import exact_knn
 
 D, N = 16, 250
@@ -71,6 +71,31 @@ def test_collision_counts_against_loop(data):
     assert got == {k: n for k, n in want.items() if n}
 
 
+def test_counting_against_a_loop(data):
+    """Every query ends: levels go on until all buckets have merged."""
+    x, q, base, queries = data
+    for k, c in ((3, 4.0), (400, 9.0)):
+        plan = plan_counts(c)
+        a, share = draw(plan.hashes, D, 1.0, 7)
+        px, pq = x @ a.T, q @ a.T
+        lo, hi = min(px.min(), pq.min()), max(px.max(), pq.max())
+        top = int(np.ceil(np.log(hi - lo) / np.log(plan.step) - 1e-12))
+        off, limit = share * float(plan.step) ** top - lo, k + int(np.ceil(plan.beta * N))
+        got = {}
+        for r in collision_count(base, queries, k, D, c=c, n=N).collect():
+            got.setdefault((r.qid, r.points_fetched, r.level), []).append(r.id)
+        for i in range(len(q)):
+            dist, seen = np.sqrt(((x - q[i]) ** 2).sum(axis=1)), []
+            for level in range(top + 2):
+                size = float(plan.step) ** level
+                counts = (np.floor(np.floor(px + off) / size) == np.floor(np.floor(pq[i] + off) / size)).sum(axis=1)
+                seen += [j for j in range(N) if counts[j] >= plan.threshold and j not in seen]
+                if sum(dist[j] <= plan.step ** (level + 1) for j in seen) >= k or len(seen) >= limit:
+                    break
+            seen = seen[:limit]
+            assert sorted(got[i, len(seen), level], key=lambda j: (dist[j], j)) == sorted(seen, key=lambda j: (dist[j], j))[:k]
+
+
 def test_relaxing_never_needs_more_levels(data):
     _, _, base, queries = data
     full = {r.qid: r.level for r in collision_count(base, queries, 1, D, n=N).collect()}
@@ -80,8 +105,12 @@ def test_relaxing_never_needs_more_levels(data):
 
 def test_forest_neighbours_and_ratio_check(data, spark):
     _, _, base, queries = data
-    whole = zorder_forest(base, queries, 2, D, trees=2, n=N, budget=10 * N, bits=4)
-    assert {r.stop_reason for r in whole.collect()} <= {"radius", "budget"}
+    # Few hashes make long prefixes cheap, so some walks go on past the first rows; a budget of k ends others.
+    loose = zorder_forest(base, queries, 1, D, trees=6, n=N, hashes=2, width=0.25).collect()
+    assert {r.points_fetched for r in loose} != {1} and "radius" in {r.stop_reason for r in loose}
+    assert {r.stop_reason for r in zorder_forest(base, queries, 2, D, trees=2, n=N, hashes=2, width=0.25, budget=2).collect()} & {"budget"}
+    spread = {r.v: r.pairs for r in prefix_lengths(base, queries, D).collect()}
+    assert sum(spread.values()) == 4 * N * 8 and len(spread) > 12 and sum(p for v, p in spread.items() if v >= 19) > N
     for bad in (2.0, 3.0, 8.0):
         with pytest.raises(ValueError):
             zorder_forest(base, queries, 1, D, c=bad, n=N)

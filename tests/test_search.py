@@ -36,8 +36,12 @@ def test_waves_equal_the_loop(data, k, cap, c, p):
     x, q, _, queries, index = data
     x_star = chi2_inv(6, p)
     want = {i: walk(x, np.arange(N), v, index.directions, k, min(cap, N), c, x_star) for i, v in enumerate(q)}
+    held, _ = search._waves(index, queries, k, min(cap, N), x_star / (c * c))
+    walked = search._fetched(index, held, queries).persist()
+    run = lambda rows, how: search.progressive_window(rows, N, min(cap, N), c, x_star) if how == "window" else getattr(search, f"progressive_{how}")(rows, N, min(cap, N), k, c, x_star)
+    assert rows(search.progressive(index, queries, k, min(cap, N), c, x_star)) == want
     for replay in ("window", "fold", "kernel", "bins") if k == 1 else ("fold", "kernel", "bins"):
-        assert rows(search.progressive(index, queries, k, min(cap, N), c, x_star, replay)) == want, replay
+        assert rows(run(walked, replay)) == want, replay
 
 
 def test_all_stop_reasons_occur(data):
