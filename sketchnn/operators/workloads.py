@@ -170,7 +170,7 @@ def io_and_ratio_by_k(spark: SparkSession, sf_dir: str, name: str = "documents",
     return grid_measures(answers, truth, ("method", "k"), d, PAGE_WORDS[name])
 
 
-def medium_io_by_k(spark: SparkSession, sf_dir: str, rows: int = 10_000, ks: tuple[int, ...] = (1, 50, 100), trees: tuple[int, ...] = (10, 22, 34)) -> DataFrame:
+def medium_io_by_k(spark: SparkSession, sf_dir: str, rows: int = 10_000, ks: tuple[int, ...] = (1, 100), trees: tuple[int, ...] = (10, 34)) -> DataFrame:
     """The medium set: all methods, with the forest, whose full number of trees would not fit, read off a line through runs with fewer."""
     vectors, d = vector_set(spark, sf_dir, "embeddings")
     whole = materialize(features.amplified(vectors, max(1, rows // max(1, vectors.count()))), "amplified")
@@ -218,7 +218,7 @@ def ratio_by_fine_c(spark: SparkSession, sf_dir: str, name: str = "documents", c
     return grid_measures(out, truth, ("c_fine", "k"), d, PAGE_WORDS[name])
 
 
-def growth_by_n(spark: SparkSession, sf_dir: str, rows: int = 1_000_000, parts: int = 4, c: float = 4.0) -> DataFrame:
+def growth_by_n(spark: SparkSession, sf_dir: str, rows: int = 100_000, parts: int = 4, c: float = 4.0) -> DataFrame:
     """Pages and ratio of three methods on the same vectors amplified to a half, three quarters and all of ``rows`` (500M, 750M, 1000M in shape)."""
     vectors, d = vector_set(spark, sf_dir, "embeddings")
     times = max(parts, rows // max(1, vectors.count()) // parts * parts)
