@@ -11,7 +11,6 @@ is scored exactly, in integers.
 from __future__ import annotations
 
 from collections.abc import Iterator
-from concurrent.futures import ThreadPoolExecutor
 
 import numpy as np
 import pyarrow as pa
@@ -22,8 +21,6 @@ from sketchnn.plans.storage import fresh_path, materialize
 
 #: Queries are taken to the executors in blocks of about so many numbers, which every task that works on the block holds.
 QUERY_NUMBERS = 1 << 20
-#: Blocks under way at once, so that one's last tasks do not leave the cluster idle.
-BLOCKS_AT_ONCE = 4
 #: Longest vector whose products with others surely fit a long: by Cauchy-Schwarz they are at most its square.
 MOST_LENGTH = float(1 << 31)
 #: The longest vectors, so many at most, set each query's first bar.
@@ -158,39 +155,24 @@ def top_k(vectors: DataFrame, queries: DataFrame, k: int = 20) -> DataFrame:
     """(query_id, rank, vec_id, score): the ``k`` highest inner products of each query with all ``vectors``, ties to the smaller id.
 
     Both are tables of ``integer_vectors``. Rows with the query's own id are not among its
-    candidates; repeated query rows are answered each. Queries are laid out by length in
-    blocks of bounded size, several of which are under way at once, each against the whole
-    table, of which a block's task reads no more than its bars leave; a partition returns at most k rows a query, and only those at or above the
-    k-th best of the longest vectors. No queries or no vectors: an empty result.
-
-    Sending a block to every executor once moves fewer bytes than joining blocks with
-    pieces of the table would: those would move each query once for each piece.
+    candidates; repeated query rows are answered each. Queries are worked on in blocks of bounded size, each against the whole
+    table; a partition returns at most k rows a query, and only those at or above the k-th
+    best of the longest vectors. No queries or no vectors: an empty result.
     """
     spark, sc = vectors.sparkSession, vectors.sparkSession.sparkContext
     dims = (vectors.agg(F.max(F.octet_length("vec"))).first()[0] or 0) // 8
     dims = max(dims, (queries.agg(F.max(F.octet_length("vec"))).first()[0] or 0) // 8)
     path, empty = fresh_path(spark, "top-k"), spark.createDataFrame([], "query_id long, rank int, vec_id long, score long")
     empty.write.parquet(path)
-    total = queries.count() if dims else 0
-    if total:
+    if dims:
         turn, head = rotation(vectors, dims), max(1, dims // 4)
         down = [F.col("length").desc(), F.col("id")]
         placed = materialize(vectors.repartitionByRange(*down).sortWithinPartitions(*down), "by-length")
         seeds = placed.orderBy(*down).limit(SEED_ROWS).toArrow()
         seed_ids, seed_rows = seeds["id"].to_numpy(), _matrix(seeds["vec"].to_pylist(), dims)
-        size = max(1, QUERY_NUMBERS // dims)
-        blocks = -(-total // size)
-        # Ranges are cut by a sample, so each is cut again by place: no block is above the size asked for.
-        row = F.monotonically_increasing_id()
-        numbered = queries.select("id", "vec", "length").repartitionByRange(blocks, *down).sortWithinPartitions(*down)
-        block = F.concat_ws("-", F.shiftright(row, 33), F.floor(row.bitwiseAND(F.lit((1 << 33) - 1)) / size).cast("long"))
-        asked_path = fresh_path(spark, "asked")
-        numbered.select("id", "vec", block.alias("block")).write.partitionBy("block").parquet(asked_path)
-        asked = spark.read.schema("id long, vec binary, block string").parquet(asked_path)
-
-        def answer(name: str) -> None:
-            table = asked.filter(F.col("block") == name).select("id", "vec").toArrow()
-            ids, rows = table["id"].to_numpy(), _matrix(table["vec"].to_pylist(), dims)
+
+        def answer(block: list) -> None:
+            ids, rows = np.array([r["id"] for r in block]), _matrix([bytes(r["vec"]) for r in block], dims)
             bars = np.full(len(ids), -np.inf)
             for at in range(0, len(ids), 1024):
                 scores = (rows[at : at + 1024].astype(float) @ seed_rows.T.astype(float))
@@ -202,14 +184,17 @@ def top_k(vectors: DataFrame, queries: DataFrame, k: int = 20) -> DataFrame:
             found = placed.mapInArrow(_scan(shipped, dims, k, head), "query bigint, query_id bigint, vec_id bigint, score bigint")
             order = Window.partitionBy("query").orderBy(F.col("score").desc(), "vec_id")
             ranked = found.withColumn("rank", F.row_number().over(order)).filter(F.col("rank") <= k)
-            ranked.select("query_id", "rank", "vec_id", "score").write.parquet(f"{path}/block={name}")
-            shipped.unpersist()
-
-        # The driver holds the blocks' names (one for every QUERY_NUMBERS numbers) and the blocks under way.
-        names = [r["block"] for r in asked.select("block").distinct().collect()]
-        with ThreadPoolExecutor(min(BLOCKS_AT_ONCE, len(names))) as pool:
-            list(pool.map(answer, names))
-    return spark.read.schema(empty.schema).option("recursiveFileLookup", "true").parquet(path)
+            ranked.select("query_id", "rank", "vec_id", "score").write.mode("append").parquet(path)
+
+        block: list = []
+        for row in queries.select("id", "vec").toLocalIterator():
+            block.append(row)
+            if len(block) * dims >= QUERY_NUMBERS:
+                answer(block)
+                block = []
+        if block:
+            answer(block)
+    return spark.read.schema(empty.schema).parquet(path)
 
 
 def top_k_report(embeddings: DataFrame, k: int = 20, every: int = 20) -> DataFrame:
