@@ -5,8 +5,11 @@ all pairs of nodes whose fingerprints differ in RADIUS bits or fewer. But sets o
 similarity 0.8 differ in about ten bits of 64, and tables that cover so many would be
 thousands; so each node also has BANDS keys, each of ROWS minima: two nodes of similarity
 s share a key with probability 1 - (1 - s^ROWS)^BANDS, which at 0.8 leaves out 5 pairs in
-100 million. No candidate counts before its similarity is computed from the whole sets,
-and no bucket is capped.
+100 million. Texts that share only a passage meet in a bucket now and then, and of those
+there are as many pairs as texts squared; so each node also carries two bits of each of its
+minima, and a pair that differs in more of them than similar sets do (MOST_APART) goes no
+further. What is left is decided by the whole sets. No bucket is capped: one with more than
+BUCKET_NODES is dealt out again by the other bands.
 """
 
 from __future__ import annotations
@@ -27,6 +30,12 @@ WORDS = 5
 #: The least similarity, as a fraction of whole numbers, so that a pair on the line counts.
 AT_LEAST = (4, 5)
 BANDS, ROWS = 32, 4
+#: Of the 128 minima's bit pairs, similar sets differ in 19 (0.15 each); in more than so many with a probability of 1e-8.
+MOST_APART = 45
+#: Nodes of a bucket that are held against each other as they are.
+BUCKET_NODES = 4096
+#: How often an overfull bucket is dealt out again; the nodes of those still overfull are held against each other all the same.
+LEVELS = 3
 #: Differing bits that the covering tables reach.
 RADIUS = 4
 
@@ -35,22 +44,45 @@ _FLIPS, _FACTORS = (_RNG.integers(0, 1 << 64, BANDS * ROWS, np.uint64) for _ in
 _FACTORS |= np.uint64(1)
 
 
-def band_keys(hashes: np.ndarray) -> list[int]:
-    """Signed keys of a set's bands; an empty set has none."""
+def minima(hashes: np.ndarray) -> np.ndarray:
+    """The least of a set under each permutation; all ones for the empty set."""
+    least = np.full(BANDS * ROWS, np.iinfo(np.uint64).max)
+    room = np.empty((BANDS * ROWS, 256), np.uint64)  # small enough for a core's cache
+    for at in range(0, len(hashes), 256):
+        part = hashes[at : at + 256]
+        held = room[:, : len(part)]
+        np.bitwise_xor(part, _FLIPS[:, None], out=held)
+        np.multiply(held, _FACTORS[:, None], out=held)
+        np.minimum(least, held.min(axis=1), out=least)
+    return least
+
+
+def band_keys(least: np.ndarray) -> list[int]:
+    """Signed keys of the bands of a set's minima."""
     import xxhash
 
-    if not len(hashes):
-        return []
-    least = np.full(BANDS * ROWS, np.iinfo(np.uint64).max)
-    for at in range(0, len(hashes), 2048):
-        np.minimum(least, ((hashes[at : at + 2048] ^ _FLIPS[:, None]) * _FACTORS[:, None]).min(axis=1), out=least)
     return np.array([xxhash.xxh64_intdigest(r.tobytes(), i) for i, r in enumerate(least.reshape(BANDS, ROWS))], np.uint64).view(np.int64).tolist()
 
 
+def traits(least: np.ndarray) -> list[int]:
+    """The lowest two bits of each of the minima, 32 to a signed long."""
+    pairs = (least & np.uint64(3)).reshape(-1, 32) << np.arange(0, 64, 2, dtype=np.uint64)
+    return np.bitwise_or.reduce(pairs, axis=1).view(np.int64).tolist()
+
+
+def _traits_allow(one: str, other: str):
+    """Whether two nodes' traits differ in MOST_APART bit pairs at most."""
+    apart = F.lit(0)
+    for i in range(BANDS * ROWS // 32):
+        x = F.col(one)[i].bitwiseXOR(F.col(other)[i])
+        apart = apart + F.bit_count(x.bitwiseOR(F.shiftrightunsigned(x, 1)).bitwiseAND(F.lit(0x5555555555555555)))
+    return apart <= MOST_APART
+
+
 def _with_sets(df: DataFrame, words: int, bands: bool) -> DataFrame:
-    """``df`` with, for ``text``, ``node`` (hash of the set), ``size`` and either ``keys`` and ``fp`` or the set itself as ``shingles``. Map only."""
+    """``df`` with, for ``text``, ``node`` (hash of the set), ``size`` and either ``keys``, ``traits`` and ``fp`` or the set itself as ``shingles``. Map only."""
     kept = [c for c in df.columns if c != "text"]
-    last = ["keys", "fp"] if bands else ["shingles"]
+    last = ["keys", "traits", "fp"] if bands else ["shingles"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import xxhash
@@ -61,13 +93,17 @@ def _with_sets(df: DataFrame, words: int, bands: bool) -> DataFrame:
                 hashes = [shingle_hashes(t.as_py(), words) for t in b.column(b.schema.get_field_index("text"))]
                 sets = [np.unique(h) for h in hashes]
                 nodes = np.array([xxhash.xxh64_intdigest(s.tobytes(), 7) for s in sets], np.uint64).view(np.int64)
-                more = [pa.array([band_keys(s) if bands else s.view(np.int64) for s in sets], pa.list_(pa.int64()))]
-                if bands:
+                if not bands:
+                    more = [pa.array([s.view(np.int64) for s in sets], pa.list_(pa.int64()))]
+                else:
+                    least = [minima(s) for s in sets]
+                    more = [pa.array([band_keys(x) if len(s) else [] for x, s in zip(least, sets)], pa.list_(pa.int64()))]
+                    more.append(pa.array([traits(x) for x in least], pa.list_(pa.int64())))
                     more.append(pa.array(np.fromiter(map(majority, hashes), np.uint64, len(hashes)).view(np.int64)))
                 yield pa.RecordBatch.from_arrays([*[b.column(b.schema.get_field_index(c)) for c in kept], pa.array(nodes), pa.array([len(s) for s in sets], pa.int32()), *more], names=[*kept, "node", "size", *last])
 
     fields = "".join(f"`{f.name}` {f.dataType.simpleString()}, " for f in df.schema if f.name != "text")
-    return df.mapInArrow(run, f"{fields}node bigint, size int, {last[0]} array<bigint>" + (", fp bigint" if bands else ""))
+    return df.mapInArrow(run, f"{fields}node bigint, size int, {last[0]} array<bigint>" + (", traits array<bigint>, fp bigint" if bands else ""))
 
 
 def _sizes_allow(one: str, other: str):
@@ -97,6 +133,39 @@ def _within_radius(nodes: DataFrame) -> DataFrame:
     return alike.union(links.join(ends[0], "a").join(ends[1], "b").select("node", "head"))
 
 
+def _open(placed: DataFrame) -> DataFrame:
+    """Rows of ``placed(bucket, root, ..)`` in buckets of more than one root, and ``full``: whether there are over BUCKET_NODES."""
+    several = placed.groupBy("bucket").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.count(F.lit(1)).alias("n"))
+    return placed.join(several.filter("lo < hi").select("bucket", (F.col("n") > BUCKET_NODES).alias("full")), "bucket")
+
+
+def _crossed(placed: DataFrame, keys: DataFrame) -> DataFrame:
+    """(node, o_node): pairs of other roots in a bucket that may be similar by their sizes and traits.
+
+    Nodes of an overfull bucket are dealt out by their other bands, as similar ones share
+    more than one: all but one pair in a million at 0.8, and one in 80,000 of those that
+    must share a third. Others need not be compared, and shared passages leave few others.
+    """
+    held, todo = None, placed
+    for level in range(LEVELS + 1):
+        rows = materialize(_open(todo), "open")
+        ready = rows if level == LEVELS else rows.filter("not full")
+        held = ready if held is None else held.unionByName(ready)
+        full = rows.filter("full")
+        if level == LEVELS or full.isEmpty():
+            break
+        # A bucket's key is a hash of the bands that led to it: the same set of bands gives one key, whatever their order.
+        again = full.withColumn("bands", F.col("bands") if "bands" in full.columns else F.array("bucket")).join(keys, "node")
+        again = again.withColumn("band", F.explode(F.array_except("keys", "bands"))).withColumn("bands", F.array_sort(F.array_append("bands", F.col("band"))))
+        todo = again.withColumn("bucket", F.xxhash64("bands")).select("bucket", "node", "size", "traits", "root", "bands")
+        todo = todo.dropDuplicates(["bucket", "node"])
+        held = held if "bands" in held.columns else held.withColumn("bands", F.array("bucket"))
+    rest = held.select("bucket", "node", "size", "traits", "root")
+    other = rest.select("bucket", *[F.col(c).alias(f"o_{c}") for c in ("node", "size", "traits", "root")])
+    alike = (F.col("root") < F.col("o_root")) & _sizes_allow("size", "o_size") & _traits_allow("traits", "o_traits")
+    return rest.join(other, (rest["bucket"] == other["bucket"]) & alike).select("node", "o_node")
+
+
 def similar_documents(docs: DataFrame, words: int = WORDS) -> DataFrame:
     """doc_id, key columns, ``node``, and ``root``: the group of each row of ``docs(doc_id, text)``, all that pairs of similarity AT_LEAST reach.
 
@@ -107,24 +176,24 @@ def similar_documents(docs: DataFrame, words: int = WORDS) -> DataFrame:
     """
     narrow = docs.select("doc_id", *row_key(F.col("doc_id"), F.col("text")), "text")
     marked = materialize(_with_sets(narrow, words, True), "shingled")
-    nodes = materialize(marked.groupBy("node").agg(F.first("size").alias("size"), F.first("keys").alias("keys"), F.min("fp").alias("fp")), "nodes")
-    dealt = nodes.select("node", "size", F.explode("keys").alias("bucket"))
-    heads = dealt.groupBy("bucket").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct(F.xxhash64("bucket", "node"), "node", "size")).alias("h")).filter("n > 1")
-    hits = materialize(dealt.join(heads, "bucket").select("bucket", "node", "size", F.col("h.node").alias("head"), F.col("h.size").alias("head_size")), "buckets")
+    about = [F.first(c).alias(c) for c in ("size", "keys", "traits")]
+    nodes = materialize(marked.groupBy("node").agg(*about, F.min("fp").alias("fp")), "nodes")
+    dealt = nodes.select("node", "size", "traits", F.explode("keys").alias("bucket"))
+    lead = F.struct(F.xxhash64("bucket", "node"), "node", "size", "traits")
+    heads = dealt.groupBy("bucket").agg(F.count(F.lit(1)).alias("n"), F.min(lead).alias("head")).filter("n > 1").drop("n")
+    hits = materialize(dealt.join(heads, "bucket").select("bucket", "node", "size", "traits", "head"), "buckets")
     pair = lambda a, b: (F.least(a, b).alias("a"), F.greatest(a, b).alias("b"))
-    banded = hits.filter("node <> head").filter(_sizes_allow("size", "head_size")).select(*pair("node", "head"))
+    banded = hits.filter("node <> head.node").filter(_sizes_allow("size", "head.size") & _traits_allow("traits", "head.traits"))
+    banded = banded.select(*pair("node", "head.node"))
     stars = materialize(banded.union(_within_radius(nodes.select("node", "fp")).select(*pair("node", "head"))).distinct(), "pairs")
     links = materialize(_verified(stars, docs, marked, words), "similar")
     roots = materialize(component_roots(links), "roots")
-    placed = hits.join(roots, "node", "left").select("bucket", "node", "size", F.coalesce("root", "node").alias("root"))
-    open_ = placed.groupBy("bucket").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).filter("lo < hi").select("bucket")
-    rest = materialize(placed.join(open_, "bucket", "left_semi"), "open")
-    other = rest.select("bucket", *[F.col(c).alias(f"o_{c}") for c in ("node", "size", "root")])
-    crossed = rest.join(other, "bucket").filter((F.col("root") < F.col("o_root")) & _sizes_allow("size", "o_size"))
+    placed = hits.join(roots, "node", "left").select("bucket", "node", "size", "traits", F.coalesce("root", "node").alias("root"))
+    crossed = _crossed(placed, nodes.select("node", "keys"))
     crossed = materialize(crossed.select(*pair("node", "o_node")).distinct().join(stars, ["a", "b"], "left_anti"), "pairs")
     more = materialize(_verified(crossed, docs, marked, words), "similar")
     roots = component_roots(links.union(more)) if not more.isEmpty() else roots
-    return marked.drop("keys", "size", "fp").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    return marked.drop("keys", "size", "traits", "fp").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
 
 
 def keep_one(docs: DataFrame, words: int = WORDS) -> DataFrame:

@@ -1,5 +1,7 @@
 import random
 
+import numpy as np
+
 import corpus_pipeline
 from sketchnn.llm import similar
 from tests.llm.test_simhash import brute_components
@@ -53,3 +55,30 @@ def test_groups_and_edge_cases(spark):
     got = sorted(r.doc_id for r in similar.keep_one(spark.createDataFrame(rows, "doc_id long, text string")).collect())
     assert got == sorted(brute_kept(rows))
     assert 300 in got and 301 not in got
+
+
+def test_overfull_buckets_are_dealt_out(spark, monkeypatch):
+    """Texts that share half a passage, and near copies among them, with buckets of more than two dealt out by their other bands."""
+    monkeypatch.setattr(similar, "BUCKET_NODES", 2)
+    rng = random.Random(8)
+    word = lambda: "w" + str(rng.randrange(10**9))
+    shared, rows = [word() for _ in range(60)], []
+    for i in range(0, 160, 2):
+        text = shared + [word() for _ in range(rng.randint(20, 60))]
+        rows.append((i, " ".join(text)))
+        if i % 8 == 0:
+            rows.append((i + 1, " ".join([*text[: len(text) - 3], word()])))
+    got = sorted(r.doc_id for r in similar.keep_one(spark.createDataFrame(rows, "doc_id long, text string")).collect())
+    assert got == sorted(brute_kept(rows))
+    assert len(got) < len(rows)
+
+
+def test_traits_of_similar_sets():
+    """Sets of similarity 0.8 stay within MOST_APART, unlike ones don't."""
+    rng = np.random.default_rng(2)
+    bits = lambda s: [(x >> i) & 3 for x in similar.traits(similar.minima(s)) for i in range(0, 64, 2)]
+    spread = lambda a, b: sum(x != y for x, y in zip(bits(a), bits(b)))
+    for _ in range(20):
+        pool = rng.integers(0, 1 << 63, 2000).astype(np.uint64)
+        assert spread(pool[:900], pool[100:1000]) <= similar.MOST_APART
+        assert spread(pool[:900], pool[700:1600]) > similar.MOST_APART
