@@ -6,9 +6,9 @@ similarity 0.8 differ in about ten bits of 64, and tables that cover so many wou
 thousands; so each node also has BANDS keys, each of ROWS minima: two nodes of similarity
 s share a key with probability 1 - (1 - s^ROWS)^BANDS, which at 0.8 leaves out 5 pairs in
 100 million. Texts that share only a passage meet in a bucket now and then, and of those
-there are as many pairs as texts squared; so each node also carries two bits of each of its
-minima, and a pair that differs in more of them than similar sets do (MOST_APART) goes no
-further. What is left is decided by the whole sets. No bucket is capped: one with more than
+there are as many pairs as texts squared; so each node also carries two bits of each of
+TRAITS further minima, and a pair that differs in more of them than similar sets do
+(MOST_APART) goes no further. What is left is decided by the whole sets. No bucket is capped: one with more than
 BUCKET_NODES is dealt out again by the other bands.
 """
 
@@ -30,8 +30,10 @@ WORDS = 5
 #: The least similarity, as a fraction of whole numbers, so that a pair on the line counts.
 AT_LEAST = (4, 5)
 BANDS, ROWS = 32, 4
-#: Of the 128 minima's bit pairs, similar sets differ in 19 (0.15 each); in more than so many with a probability of 1e-8.
-MOST_APART = 45
+#: Minima of which a node carries two bits each.
+TRAITS = 512
+#: Sets of similarity 0.8 differ in 77 of them (0.15 each), in more than so many with a probability below 1e-7; most of similarity 0.69 do.
+MOST_APART = 121
 #: Nodes of a bucket that are held against each other as they are.
 BUCKET_NODES = 4096
 #: How often an overfull bucket is dealt out again; the nodes of those still overfull are held against each other all the same.
@@ -42,17 +44,19 @@ RADIUS = 4
 _RNG = np.random.default_rng(42)
 _FLIPS, _FACTORS = (_RNG.integers(0, 1 << 64, BANDS * ROWS, np.uint64) for _ in range(2))
 _FACTORS |= np.uint64(1)
+_FLIPS_32, _FACTORS_32 = (_RNG.integers(0, 1 << 32, TRAITS, np.uint32) for _ in range(2))
+_FACTORS_32 |= np.uint32(1)
 
 
-def minima(hashes: np.ndarray) -> np.ndarray:
+def minima(hashes: np.ndarray, flips: np.ndarray = _FLIPS, factors: np.ndarray = _FACTORS) -> np.ndarray:
     """The least of a set under each permutation; all ones for the empty set."""
-    least = np.full(BANDS * ROWS, np.iinfo(np.uint64).max)
-    room = np.empty((BANDS * ROWS, 256), np.uint64)  # small enough for a core's cache
+    least = np.full(len(flips), np.iinfo(flips.dtype).max, flips.dtype)
+    room = np.empty((len(flips), 256), flips.dtype)  # small enough for a core's cache
     for at in range(0, len(hashes), 256):
         part = hashes[at : at + 256]
         held = room[:, : len(part)]
-        np.bitwise_xor(part, _FLIPS[:, None], out=held)
-        np.multiply(held, _FACTORS[:, None], out=held)
+        np.bitwise_xor(part, flips[:, None], out=held)
+        np.multiply(held, factors[:, None], out=held)
         np.minimum(least, held.min(axis=1), out=least)
     return least
 
@@ -64,18 +68,19 @@ def band_keys(least: np.ndarray) -> list[int]:
     return np.array([xxhash.xxh64_intdigest(r.tobytes(), i) for i, r in enumerate(least.reshape(BANDS, ROWS))], np.uint64).view(np.int64).tolist()
 
 
-def traits(least: np.ndarray) -> list[int]:
-    """The lowest two bits of each of the minima, 32 to a signed long."""
-    pairs = (least & np.uint64(3)).reshape(-1, 32) << np.arange(0, 64, 2, dtype=np.uint64)
-    return np.bitwise_or.reduce(pairs, axis=1).view(np.int64).tolist()
+def traits(hashes: np.ndarray) -> list[int]:
+    """The lowest bit of each of TRAITS minima of a set, 64 to a signed long, then the next bit of each."""
+    least = minima((hashes >> np.uint64(32)).astype(np.uint32), _FLIPS_32, _FACTORS_32)
+    planes = np.stack([least & np.uint32(1), least >> np.uint32(1) & np.uint32(1)]).astype(np.uint8)
+    return np.packbits(planes, axis=1, bitorder="little").view(np.int64).ravel().tolist()
 
 
 def _traits_allow(one: str, other: str):
-    """Whether two nodes' traits differ in MOST_APART bit pairs at most."""
-    apart = F.lit(0)
-    for i in range(BANDS * ROWS // 32):
-        x = F.col(one)[i].bitwiseXOR(F.col(other)[i])
-        apart = apart + F.bit_count(x.bitwiseOR(F.shiftrightunsigned(x, 1)).bitwiseAND(F.lit(0x5555555555555555)))
+    """Whether two nodes' traits differ in MOST_APART minima at most. Kept short: the JVM compiles no long methods."""
+    words, apart = TRAITS // 64, F.lit(0)
+    for i in range(words):
+        low, high = (F.get(one, F.lit(j)).bitwiseXOR(F.get(other, F.lit(j))) for j in (i, words + i))
+        apart = apart + F.bit_count(low.bitwiseOR(high))
     return apart <= MOST_APART
 
 
@@ -96,9 +101,8 @@ def _with_sets(df: DataFrame, words: int, bands: bool) -> DataFrame:
                 if not bands:
                     more = [pa.array([s.view(np.int64) for s in sets], pa.list_(pa.int64()))]
                 else:
-                    least = [minima(s) for s in sets]
-                    more = [pa.array([band_keys(x) if len(s) else [] for x, s in zip(least, sets)], pa.list_(pa.int64()))]
-                    more.append(pa.array([traits(x) for x in least], pa.list_(pa.int64())))
+                    more = [pa.array([band_keys(minima(s)) if len(s) else [] for s in sets], pa.list_(pa.int64()))]
+                    more.append(pa.array([traits(s) for s in sets], pa.list_(pa.int64())))
                     more.append(pa.array(np.fromiter(map(majority, hashes), np.uint64, len(hashes)).view(np.int64)))
                 yield pa.RecordBatch.from_arrays([*[b.column(b.schema.get_field_index(c)) for c in kept], pa.array(nodes), pa.array([len(s) for s in sets], pa.int32()), *more], names=[*kept, "node", "size", *last])
 

@@ -76,8 +76,9 @@ def test_overfull_buckets_are_dealt_out(spark, monkeypatch):
 def test_traits_of_similar_sets():
     """Sets of similarity 0.8 stay within MOST_APART, unlike ones don't."""
     rng = np.random.default_rng(2)
-    bits = lambda s: [(x >> i) & 3 for x in similar.traits(similar.minima(s)) for i in range(0, 64, 2)]
-    spread = lambda a, b: sum(x != y for x, y in zip(bits(a), bits(b)))
+    bits = lambda s: [(x >> i) & 1 for x in similar.traits(s) for i in range(64)]
+    pairs = lambda s: list(zip(bits(s)[: similar.TRAITS], bits(s)[similar.TRAITS :]))
+    spread = lambda a, b: sum(x != y for x, y in zip(pairs(a), pairs(b)))
     for _ in range(20):
         pool = rng.integers(0, 1 << 63, 2000).astype(np.uint64)
         assert spread(pool[:900], pool[100:1000]) <= similar.MOST_APART
