@@ -27,23 +27,26 @@ def _small_star(edges: DataFrame) -> DataFrame:
     return siblings.union(least.select(F.col("c").alias("a"), F.col("m").alias("b"))).distinct()
 
 
+def _are_stars(edges: DataFrame) -> bool:
+    """Whether each node of ``edges`` (a > b, distinct) points at one other, which points at none: one grouped count."""
+    ends = edges.select(F.col("a").alias("node"), F.lit(1).alias("up"), F.lit(0).alias("down"))
+    ends = ends.union(edges.select("b", F.lit(0), F.lit(1)))
+    sums = ends.groupBy("node").agg(F.sum("up").alias("up"), F.max("down").alias("down"))
+    return sums.filter((F.col("up") > 1) | ((F.col("up") > 0) & (F.col("down") > 0))).isEmpty()
+
+
 def component_roots(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     """(node, root) for every node of ``edges(a long, b long)``; the root is the least node reachable.
 
     Loops and repeated edges change nothing; an empty table gives an empty result. Raises
     if ``max_rounds`` rounds are not enough (rounds grow with the logarithm of the nodes).
     """
-    def mark(df: DataFrame) -> tuple:
-        return tuple(df.agg(F.count(F.lit(1)), F.bit_xor(F.xxhash64("a", "b")), F.sum((F.xxhash64("b", "a") % 1_000_003).cast("long"))).first())
-
     loops = edges.filter("a = b").select(F.col("a").alias("node"))
     now = materialize(edges.filter("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "edges")
-    seen = mark(now)
     for _ in range(max_rounds):
-        now = materialize(_small_star(_large_star(now)), "edges")
-        if (after := mark(now)) == seen:
+        if _are_stars(now):
             break
-        seen = after
+        now = materialize(_small_star(_large_star(now)), "edges")
     else:
         raise RuntimeError(f"components did not settle in {max_rounds} rounds")
     roots = now.select(F.col("a").alias("node"), F.col("b").alias("root"))
