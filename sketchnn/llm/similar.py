@@ -115,11 +115,11 @@ def _sizes_allow(one: str, other: str):
     return F.least(one, other) * F.lit(q) >= F.greatest(one, other) * F.lit(p)
 
 
-def _verified(pairs: DataFrame, docs: DataFrame, marked: DataFrame, words: int) -> DataFrame:
-    """Those of ``pairs(a, b)`` whose sets are similar enough. Only texts of the pairs' nodes are read."""
+def _verified(pairs: DataFrame, docs: DataFrame, nodes: DataFrame, words: int) -> DataFrame:
+    """Those of ``pairs(a, b)`` whose sets are similar enough. Of each of the pairs' nodes one text is read, that of its ``row``."""
     asked = pairs.select(F.col("a").alias("node")).union(pairs.select(F.col("b").alias("node"))).distinct()
     keys = ["_k_id", "_k_hash", "_k_len"]
-    named = marked.join(asked, "node", "left_semi").groupBy("node").agg(F.min(F.struct(*keys)).alias("k")).select(*[F.col("k")[c].alias(c) for c in keys])
+    named = nodes.join(asked, "node", "left_semi").select(*[F.col("row")[c].alias(c) for c in keys])
     texts = docs.select(*row_key(F.col("doc_id"), F.col("text")), "text").join(named, keys, "left_semi").select("text")
     sets = materialize(_with_sets(texts, words, False).dropDuplicates(["node"]), "sets")
     left, right = (sets.select(F.col("node").alias(c), F.col("shingles").alias(f"s{c}")) for c in "ab")
@@ -181,21 +181,24 @@ def similar_documents(docs: DataFrame, words: int = WORDS) -> DataFrame:
     narrow = docs.select("doc_id", *row_key(F.col("doc_id"), F.col("text")), "text")
     marked = materialize(_with_sets(narrow, words, True), "shingled")
     about = [F.first(c).alias(c) for c in ("size", "keys", "traits")]
-    nodes = materialize(marked.groupBy("node").agg(*about, F.min("fp").alias("fp")), "nodes")
-    dealt = nodes.select("node", "size", "traits", F.explode("keys").alias("bucket"))
-    lead = F.struct(F.xxhash64("bucket", "node"), "node", "size", "traits")
-    heads = dealt.groupBy("bucket").agg(F.count(F.lit(1)).alias("n"), F.min(lead).alias("head")).filter("n > 1").drop("n")
-    hits = materialize(dealt.join(heads, "bucket").select("bucket", "node", "size", "traits", "head"), "buckets")
+    row = F.min(F.struct("_k_id", "_k_hash", "_k_len")).alias("row")
+    nodes = materialize(marked.groupBy("node").agg(*about, F.min("fp").alias("fp"), row), "nodes")
+    # A node has as many rows here as bands, most of them in buckets of its own: so they carry its name only.
+    dealt = nodes.select("node", F.explode("keys").alias("bucket"))
+    lead = F.min(F.struct(F.xxhash64("bucket", "node"), "node"))["node"].alias("head")
+    heads = dealt.groupBy("bucket").agg(F.count(F.lit(1)).alias("n"), lead).filter("n > 1").drop("n")
+    looks = nodes.select("node", "size", "traits")
+    hits = materialize(dealt.join(heads, "bucket").join(looks, "node"), "buckets")
     pair = lambda a, b: (F.least(a, b).alias("a"), F.greatest(a, b).alias("b"))
-    banded = hits.filter("node <> head.node").filter(_sizes_allow("size", "head.size") & _traits_allow("traits", "head.traits"))
-    banded = banded.select(*pair("node", "head.node"))
+    led = hits.filter("node <> head").drop("bucket").distinct().join(looks.toDF("head", "h_size", "h_traits"), "head")
+    banded = led.filter(_sizes_allow("size", "h_size") & _traits_allow("traits", "h_traits")).select(*pair("node", "head"))
     stars = materialize(banded.union(_within_radius(nodes.select("node", "fp")).select(*pair("node", "head"))).distinct(), "pairs")
-    links = materialize(_verified(stars, docs, marked, words), "similar")
+    links = materialize(_verified(stars, docs, nodes, words), "similar")
     roots = materialize(component_roots(links), "roots")
     placed = hits.join(roots, "node", "left").select("bucket", "node", "size", "traits", F.coalesce("root", "node").alias("root"))
     crossed = _crossed(placed, nodes.select("node", "keys"))
     crossed = materialize(crossed.select(*pair("node", "o_node")).distinct().join(stars, ["a", "b"], "left_anti"), "pairs")
-    more = materialize(_verified(crossed, docs, marked, words), "similar")
+    more = materialize(_verified(crossed, docs, nodes, words), "similar")
     roots = component_roots(links.union(more)) if not more.isEmpty() else roots
     return marked.drop("keys", "size", "traits", "fp").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
 
