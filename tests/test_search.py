@@ -139,6 +139,20 @@ def test_join_of_blocks(spark, data):
         search.ann_join(index, left, 1, search.confident)
 
 
+@pytest.mark.parametrize("held", [0, 1000])
+def test_join_without_pairs(spark, data, monkeypatch, held):
+    """No pair of a query and a row is written where a task can hold the index's rows; either way gives the loop's answers."""
+    x, _, base, _, index = data
+    monkeypatch.setattr(search, "MOST_HELD", held)
+    written, write = [], search.materialize
+    monkeypatch.setattr(search, "materialize", lambda df, name, *more: written.append(name) or write(df, name, *more))
+    left = base.select(F.col("id").alias("qid"), F.col("vec").alias("qvec"))
+    for method, (c, x_star) in {search.capped: (4.0, np.inf), search.dual_stop: (4.0, index.plan.x_star)}.items():
+        got = rows(search.ann_join(index, left, 3, method, rows_per_block=5))
+        assert got == {i: walk(x, np.arange(N), v, index.directions, 3, index.plan.cap + 2, c, x_star) for i, v in enumerate(x)}
+    assert ("candidates" in written) == (held == 0)
+
+
 def test_many_settings_at_once(data):
     x, q, _, queries, index = data
     walks = [search.Walk(k, cap, c, chi2_inv(6, p)) for k, cap, c, p in ((1, 20, 4.0, 0.18), (3, 50, 1.5, 0.3), (10, 300, 1.0, 0.6), (1, 300, 1.0, 0.99))]
