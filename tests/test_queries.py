@@ -1,5 +1,6 @@
 """Queries of the registry against their SQL, on the smallest of the given tables."""
 
+import math
 import pathlib
 
 import duckdb
@@ -26,3 +27,11 @@ def against_sql(spark, name):
 def test_equals_sql(spark, name):
     got, want = against_sql(spark, name)
     assert got and got == want
+
+
+@pytest.mark.skipif(not SF.exists(), reason="needs the given tables")
+def test_parameters_follow_the_table(spark):
+    """The competitors' needs are those of the embeddings, not of a made-up million."""
+    n = spark.read.parquet(f"{SF}/embeddings.parquet").select("embedding").distinct().count()
+    got = {r.parameter: r.value for r in queries()["parameter_examples"](spark, str(SF)).collect()}
+    assert got["forest_trees"] == math.ceil(math.sqrt(n * 64 / 1024)) and got["jl_dims"] == math.ceil(4 * math.log(n) / 0.36) and got["scan_share"] == 0.0625
