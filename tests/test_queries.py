@@ -23,7 +23,7 @@ def against_sql(spark, name):
 
 
 @pytest.mark.skipif(not SF.exists(), reason="needs the given tables")
-@pytest.mark.parametrize("name", ["near_duplicate_documents", "ann_join_k3", "ann_self_join_k3", "hard_set_scan", "index_size_published", "comparison_table", "dims_growth", "planner_table_function", "planner_grid"])
+@pytest.mark.parametrize("name", ["near_duplicate_documents", "ann_join_k3", "ann_self_join_k3", "toy_example_trace", "hard_set_scan", "index_size_published", "comparison_table", "dims_growth", "planner_table_function", "planner_grid"])
 def test_equals_sql(spark, name):
     got, want = against_sql(spark, name)
     assert got and got == want
