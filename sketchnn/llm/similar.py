@@ -8,7 +8,9 @@ s share a key with probability 1 - (1 - s^ROWS)^BANDS, which at 0.8 leaves out 5
 100 million. Texts that share only a passage meet in a bucket now and then, and of those
 there are as many pairs as texts squared; so each node also carries two bits of each of
 TRAITS further minima, and a pair that differs in more of them than similar sets do
-(MOST_APART) goes no further. What is left is decided by the whole sets. No bucket is capped: one with more than
+(MOST_APART) goes no further. Nor does one whose sets' heads, rarest shingle first, have nothing in common:
+so many shingles as similar sets may have apart, and one more, must meet, which loses no pair. A large family of
+texts just below 0.8 differs in its rare ones. What is left is decided by the whole sets. No bucket is capped: one with more than
 BUCKET_NODES is dealt out again by the other bands.
 """
 
@@ -38,6 +40,8 @@ MOST_APART = 121
 BUCKET_NODES = 4096
 #: How often an overfull bucket is dealt out again; the nodes of those still overfull are held against each other all the same.
 LEVELS = 3
+#: Counters of how many sets hold a shingle, by its hash: they only order a set's shingles, so any number of shingles may share one.
+COUNTERS = 1 << 20
 #: Differing bits that the covering tables reach.
 RADIUS = 4
 
@@ -115,19 +119,63 @@ def _sizes_allow(one: str, other: str):
     return F.least(one, other) * F.lit(q) >= F.greatest(one, other) * F.lit(p)
 
 
-def _verified(pairs: DataFrame, docs: DataFrame, nodes: DataFrame, words: int) -> DataFrame:
-    """Those of ``pairs(a, b)`` whose sets are similar enough. Of each of the pairs' nodes one text is read, that of its ``row``."""
-    asked = pairs.select(F.col("a").alias("node")).union(pairs.select(F.col("b").alias("node"))).distinct()
+def _sets(of: DataFrame, docs: DataFrame, nodes: DataFrame, words: int) -> DataFrame:
+    """(node, size, shingles) of each of ``of(node)``. Of each one text is read, that of its ``row``."""
     keys = ["_k_id", "_k_hash", "_k_len"]
-    named = nodes.join(asked, "node", "left_semi").select(*[F.col("row")[c].alias(c) for c in keys])
+    named = nodes.join(of.distinct(), "node", "left_semi").select(*[F.col("row")[c].alias(c) for c in keys])
     texts = docs.select(*row_key(F.col("doc_id"), F.col("text")), "text").join(named, keys, "left_semi").select("text")
-    sets = materialize(_with_sets(texts, words, False).dropDuplicates(["node"]), "sets")
+    return materialize(_with_sets(texts, words, False).dropDuplicates(["node"]), "sets")
+
+
+def _ends(pairs: DataFrame) -> DataFrame:
+    return pairs.select(F.col("a").alias("node")).union(pairs.select(F.col("b").alias("node")))
+
+
+def _verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
+    """Those of ``pairs(a, b)`` whose sets are similar enough."""
     left, right = (sets.select(F.col("node").alias(c), F.col("shingles").alias(f"s{c}")) for c in "ab")
     p, q = AT_LEAST
     both = F.size(F.array_intersect("sa", "sb"))
     return pairs.join(left, "a").join(right, "b").filter(both * (p + q) >= (F.size("sa") + F.size("sb")) * p).select("a", "b")
 
 
+def _heads(sets: DataFrame) -> DataFrame:
+    """(node, rare): the rarest shingles of each of ``sets(node, shingles)``, rarest first: as many as a similar set need not have, and one more."""
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = np.zeros(COUNTERS, np.int64)
+        for b in batches:
+            at = b.column(0).flatten().to_numpy().view(np.uint64) % np.uint64(COUNTERS)
+            held += np.bincount(at.astype(np.int64), minlength=COUNTERS)
+        at = np.flatnonzero(held)
+        yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(held[at])], names=["at", "n"])
+
+    # At most COUNTERS rows of two numbers, however many sets there are.
+    counted = sets.select("shingles").mapInArrow(count, "at bigint, n bigint").groupBy("at").agg(F.sum("n").alias("n")).toArrow()
+    held = np.zeros(COUNTERS, np.int64)
+    held[counted["at"].to_numpy()] = counted["n"].to_numpy()
+    shared = sets.sparkSession.sparkContext.broadcast(held)
+    p, q = AT_LEAST
+
+    def head(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            rare = []
+            for s in b.column(1):
+                own = s.values.to_numpy()
+                order = np.lexsort((own, shared.value[(own.view(np.uint64) % np.uint64(COUNTERS)).astype(np.int64)]))
+                rare.append(own[order[: len(own) - -(-len(own) * p // q) + 1]])
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(rare, pa.list_(pa.int64()))], names=["node", "rare"])
+
+    return sets.select("node", "shingles").mapInArrow(head, "node bigint, rare array<bigint>")
+
+
+def _heads_meet(one: str, other: str, size: str, o_size: str):
+    """Whether two sets' heads have a shingle in common, as they must where the sets have as many in common as AT_LEAST asks for."""
+    p, q = AT_LEAST
+    common = F.floor(((F.col(size) + F.col(o_size)) * p + (p + q - 1)) / (p + q)).cast("int")
+    head = lambda rare, n: F.slice(rare, F.lit(1), F.greatest(F.col(n) - common + 1, F.lit(0)))
+    return F.arrays_overlap(head(one, size), head(other, o_size))
+
+
 def _within_radius(nodes: DataFrame) -> DataFrame:
     """(node, head): pairs that join all of ``nodes(node, fp)`` whose fingerprints the covering tables link. A fingerprint's nodes are joined by its least one."""
     heads = materialize(nodes.groupBy("fp").agg(F.min("node").alias("head")), "marks")
@@ -143,8 +191,8 @@ def _open(placed: DataFrame) -> DataFrame:
     return placed.join(several.filter("lo < hi").select("bucket", (F.col("n") > BUCKET_NODES).alias("full")), "bucket")
 
 
-def _crossed(placed: DataFrame, keys: DataFrame) -> DataFrame:
-    """(node, o_node): pairs of other roots in a bucket that may be similar by their sizes and traits.
+def _crossed(placed: DataFrame, keys: DataFrame, heads: DataFrame) -> DataFrame:
+    """(node, o_node): pairs of other roots in a bucket that may be similar by their sizes, traits and heads.
 
     Nodes of an overfull bucket are dealt out by their other bands, as similar ones share
     more than one: all but one pair in a million at 0.8, and one in 80,000 of those that
@@ -164,9 +212,9 @@ def _crossed(placed: DataFrame, keys: DataFrame) -> DataFrame:
         todo = again.withColumn("bucket", F.xxhash64("bands")).select("bucket", "node", "size", "traits", "root", "bands")
         todo = todo.dropDuplicates(["bucket", "node"])
         held = held if "bands" in held.columns else held.withColumn("bands", F.array("bucket"))
-    rest = held.select("bucket", "node", "size", "traits", "root")
-    other = rest.select("bucket", *[F.col(c).alias(f"o_{c}") for c in ("node", "size", "traits", "root")])
-    alike = (F.col("root") < F.col("o_root")) & _sizes_allow("size", "o_size") & _traits_allow("traits", "o_traits")
+    rest = held.select("bucket", "node", "size", "traits", "root").join(heads, "node")
+    other = rest.select("bucket", *[F.col(c).alias(f"o_{c}") for c in ("node", "size", "traits", "root", "rare")])
+    alike = (F.col("root") < F.col("o_root")) & _sizes_allow("size", "o_size") & _traits_allow("traits", "o_traits") & _heads_meet("rare", "o_rare", "size", "o_size")
     return rest.join(other, (rest["bucket"] == other["bucket"]) & alike).select("node", "o_node")
 
 
@@ -193,12 +241,14 @@ def similar_documents(docs: DataFrame, words: int = WORDS) -> DataFrame:
     led = hits.filter("node <> head").drop("bucket").distinct().join(looks.toDF("head", "h_size", "h_traits"), "head")
     banded = led.filter(_sizes_allow("size", "h_size") & _traits_allow("traits", "h_traits")).select(*pair("node", "head"))
     stars = materialize(banded.union(_within_radius(nodes.select("node", "fp")).select(*pair("node", "head"))).distinct(), "pairs")
-    links = materialize(_verified(stars, docs, nodes, words), "similar")
+    links = materialize(_verified(stars, _sets(_ends(stars), docs, nodes, words)), "similar")
     roots = materialize(component_roots(links), "roots")
     placed = hits.join(roots, "node", "left").select("bucket", "node", "size", "traits", F.coalesce("root", "node").alias("root"))
-    crossed = _crossed(placed, nodes.select("node", "keys"))
+    placed = materialize(_open(placed).drop("full"), "placed")
+    sets = _sets(placed.select("node"), docs, nodes, words)
+    crossed = _crossed(placed, nodes.select("node", "keys"), materialize(_heads(sets), "heads"))
     crossed = materialize(crossed.select(*pair("node", "o_node")).distinct().join(stars, ["a", "b"], "left_anti"), "pairs")
-    more = materialize(_verified(crossed, docs, nodes, words), "similar")
+    more = materialize(_verified(crossed, sets), "similar")
     roots = component_roots(links.union(more)) if not more.isEmpty() else roots
     return marked.drop("keys", "size", "traits", "fp").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
 

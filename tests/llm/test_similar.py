@@ -1,6 +1,7 @@
 import random
 
 import numpy as np
+from pyspark.sql import functions as F
 
 import corpus_pipeline
 from sketchnn.llm import similar
@@ -83,3 +84,24 @@ def test_traits_of_similar_sets():
         pool = rng.integers(0, 1 << 63, 2000).astype(np.uint64)
         assert spread(pool[:900], pool[100:1000]) <= similar.MOST_APART
         assert spread(pool[:900], pool[700:1600]) > similar.MOST_APART
+
+
+def test_heads_lose_no_pair(spark):
+    """Heads of sets as similar as asked for always meet, whatever their sizes; those of a family whose members differ in shingles of their own do not."""
+    rng = np.random.default_rng(3)
+    base = rng.integers(-(1 << 63), 1 << 63, 120, np.int64)
+    sets = [np.unique(np.concatenate([rng.permutation(base)[: int(rng.integers(90, 121))], rng.integers(0, 99, int(rng.integers(0, 12)), np.int64)])) for _ in range(60)]
+    sets += [np.array([i], np.int64) for i in (1, 1, 2)]
+    family = [np.unique(np.concatenate([base[:100], rng.integers(1 << 40, 1 << 60, 15, np.int64)])) for _ in range(40)]
+    for group, own in ((sets, False), (family, True)):
+        rows = spark.createDataFrame([(i, len(s), s.tolist()) for i, s in enumerate(group)], "node long, size int, shingles array<bigint>")
+        held = rows.select("node", "size").join(similar._heads(rows), "node")
+        other = held.toDF("o_node", "o_size", "o_rare")
+        met = {(r.node, r.o_node) for r in held.join(other, F.expr("node < o_node")).filter(similar._heads_meet("rare", "o_rare", "size", "o_size")).select("node", "o_node").collect()}
+        alike = set()
+        for i, a in enumerate(group):
+            for j in range(i + 1, len(group)):
+                both = len(np.intersect1d(a, group[j]))
+                if 5 * both >= 4 * (len(a) + len(group[j]) - both):
+                    alike.add((i, j))
+        assert alike <= met and (not met if own else len(alike) > 50)
