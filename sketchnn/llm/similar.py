@@ -38,6 +38,8 @@ TRAITS = 512
 MOST_APART = 121
 #: Nodes of a bucket that are held against each other as they are.
 BUCKET_NODES = 4096
+#: Nodes of a bucket up to which its pairs are rows of a join, a few for each node; those of larger ones are counted in one task, which gives the similar ones only.
+PAIRED_NODES = 16
 #: How often an overfull bucket is dealt out again; the nodes of those still overfull are held against each other all the same.
 LEVELS = 3
 #: Counters of how many sets hold a shingle, by its hash: they only order a set's shingles, so any number of shingles may share one.
@@ -191,8 +193,39 @@ def _open(placed: DataFrame) -> DataFrame:
     return placed.join(several.filter("lo < hi").select("bucket", (F.col("n") > BUCKET_NODES).alias("full")), "bucket")
 
 
-def _crossed(placed: DataFrame, keys: DataFrame, heads: DataFrame) -> DataFrame:
-    """(node, o_node): pairs of other roots in a bucket that may be similar by their sizes, traits and heads.
+def _similar_within(rows: DataFrame) -> DataFrame:
+    """(node, o_node): pairs of other roots in a bucket of ``rows(bucket, node, root, shingles)`` that are similar, by products of the bucket's sets as 0 and 1: each pair is compared whole, and only similar ones are rows."""
+    p, q = AT_LEAST
+
+    def run(table: pa.Table) -> pa.Table:
+        table = table.combine_chunks()
+        node, root, sets = table["node"].to_numpy(), table["root"].to_numpy(), table["shingles"].combine_chunks()
+        size = np.diff(sets.offsets.to_numpy()).astype(np.int64)
+        _, column, times = np.unique(sets.flatten().to_numpy(), return_inverse=True, return_counts=True)
+        owner, shared = np.repeat(np.arange(len(node)), size), times[column] > 1
+        owner, column = owner[shared], (np.cumsum(times > 1) - 1)[column[shared]]
+        by_column = np.argsort(column, kind="stable")
+        owner, column, width = owner[by_column], column[by_column], int((times > 1).sum())
+        one, other = [], []
+        for at in range(0, len(node), 1024):
+            mine = slice(at, at + 1024)
+            both = np.zeros((len(node[mine]), len(node)), np.float32)
+            for first in range(0, width, 2048):
+                part = slice(*np.searchsorted(column, (first, first + 2048)))
+                held = np.zeros((len(node), 2048), np.float32)
+                held[owner[part], column[part] - first] = 1
+                both += held[mine] @ held.T
+            alike = (both.astype(np.int64) * (p + q) >= (size[mine, None] + size[None, :]) * p) & (root[mine, None] < root[None, :])
+            i, j = np.nonzero(alike)
+            one.append(node[i + at])
+            other.append(node[j])
+        return pa.table({"node": np.concatenate(one), "o_node": np.concatenate(other)})
+
+    return rows.groupBy("bucket").applyInArrow(run, "node bigint, o_node bigint")
+
+
+def _crossed(placed: DataFrame, keys: DataFrame, heads: DataFrame, sets: DataFrame) -> DataFrame:
+    """(node, o_node): pairs of other roots in a bucket that may be similar by their sizes, traits and heads, or in one of over PAIRED_NODES are.
 
     Nodes of an overfull bucket are dealt out by their other bands, as similar ones share
     more than one: all but one pair in a million at 0.8, and one in 80,000 of those that
@@ -212,10 +245,13 @@ def _crossed(placed: DataFrame, keys: DataFrame, heads: DataFrame) -> DataFrame:
         todo = again.withColumn("bucket", F.xxhash64("bands")).select("bucket", "node", "size", "traits", "root", "bands")
         todo = todo.dropDuplicates(["bucket", "node"])
         held = held if "bands" in held.columns else held.withColumn("bands", F.array("bucket"))
-    rest = held.select("bucket", "node", "size", "traits", "root").join(heads, "node")
+    counted = held.groupBy("bucket").agg((F.count(F.lit(1)) > PAIRED_NODES).alias("large"))
+    held = held.join(counted, "bucket")
+    within = _similar_within(held.filter("large").select("bucket", "node", "root").join(sets.select("node", "shingles"), "node"))
+    rest = held.filter("not large").select("bucket", "node", "size", "traits", "root").join(heads, "node")
     other = rest.select("bucket", *[F.col(c).alias(f"o_{c}") for c in ("node", "size", "traits", "root", "rare")])
     alike = (F.col("root") < F.col("o_root")) & _sizes_allow("size", "o_size") & _traits_allow("traits", "o_traits") & _heads_meet("rare", "o_rare", "size", "o_size")
-    return rest.join(other, (rest["bucket"] == other["bucket"]) & alike).select("node", "o_node")
+    return rest.join(other, (rest["bucket"] == other["bucket"]) & alike).select("node", "o_node").unionByName(materialize(within, "within"))
 
 
 def similar_documents(docs: DataFrame, words: int = WORDS) -> DataFrame:
@@ -246,7 +282,7 @@ def similar_documents(docs: DataFrame, words: int = WORDS) -> DataFrame:
     placed = hits.join(roots, "node", "left").select("bucket", "node", "size", "traits", F.coalesce("root", "node").alias("root"))
     placed = materialize(_open(placed).drop("full"), "placed")
     sets = _sets(placed.select("node"), docs, nodes, words)
-    crossed = _crossed(placed, nodes.select("node", "keys"), materialize(_heads(sets), "heads"))
+    crossed = _crossed(placed, nodes.select("node", "keys"), materialize(_heads(sets), "heads"), sets)
     crossed = materialize(crossed.select(*pair("node", "o_node")).distinct().join(stars, ["a", "b"], "left_anti"), "pairs")
     more = materialize(_verified(crossed, sets), "similar")
     roots = component_roots(links.union(more)) if not more.isEmpty() else roots

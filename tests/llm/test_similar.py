@@ -105,3 +105,19 @@ def test_heads_lose_no_pair(spark):
                 if 5 * both >= 4 * (len(a) + len(group[j]) - both):
                     alike.add((i, j))
         assert alike <= met and (not met if own else len(alike) > 50)
+
+
+def test_large_bucket_gives_similar_pairs_only(spark):
+    """A bucket of 1,100 sets, most of them just below the bound: the rows are the similar pairs of other roots, and no others."""
+    rng = np.random.default_rng(4)
+    base = rng.integers(-(1 << 63), 1 << 63, 40, np.int64)
+    group = [np.unique(np.concatenate([rng.permutation(base)[: int(rng.integers(30, 36))], rng.integers(0, 1 << 40, 2, np.int64)])) for _ in range(1100)]
+    rows = spark.createDataFrame([(7, i, i // 2, s.tolist()) for i, s in enumerate(group)], "bucket long, node long, root long, shingles array<bigint>")
+    got = sorted((r.node, r.o_node) for r in similar._similar_within(rows).collect())
+    want, plain = [], [set(s.tolist()) for s in group]
+    for i, a in enumerate(plain):
+        for j in range(i + 1, len(plain)):
+            both = len(a & plain[j])
+            if i // 2 != j // 2 and 5 * both >= 4 * (len(a) + len(plain[j]) - both):
+                want.append((i, j))
+    assert got == want and 0 < len(got) < 1100 * 1099 // 4
